@@ -466,7 +466,7 @@ def _apply(length: int):
 def remove_repeated_substrings(docs: DataFrame, length: int = LENGTH, doc_id: str = "doc_id", text: str = "text", gram: int = GRAM) -> DataFrame:
     """KEPT of every row: its bytes, the removed spans, the bytes that stay."""
     spark = docs.sparkSession
-    n = 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    n = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))  # messages between buckets number n * n at most
     gram = min(gram, length)
     keyed = _keyed(docs, doc_id, text)
 
