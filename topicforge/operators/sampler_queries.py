@@ -231,13 +231,13 @@ _SUMS = {
 
 
 def _mass_sql(names) -> str:
-    return _CELLS + "SELECT s.doc, s.word, " + ", ".join(f"round({_SUMS[n]}, 6) AS {n}" for n in names) + " " + _GRID.format(src="cells") + " GROUP BY s.doc, s.word"
+    return _CELLS + "SELECT s.doc, s.word, " + ", ".join(f"round({_SUMS[n]}, 8) AS {n}" for n in names) + " " + _GRID.format(src="cells") + " GROUP BY s.doc, s.word"
 
 
 def _mass(names, fn):
     def run(s, d):
         st, v = labelled(s, d, basic())
-        return fn(st, basic(), v).select("doc", "word", *[F.round(n, 6).alias(n) for n in names])
+        return fn(st, basic(), v).select("doc", "word", *[F.round(n, 8).alias(n) for n in names])
 
     return run
 
@@ -251,7 +251,7 @@ query("stale_alias_masses", _mass_sql(_TERMS))(_mass(_TERMS, frozen.two_term_mas
 def tree_masses(s, d):
     """The second term as a word's sum tree holds it, and the dense sum: exact part by document, rest by word."""
     st, v = labelled(s, d, basic())
-    return frozen.two_term_masses(st, basic(), v).select("doc", "word", F.round("rest", 6).alias("rest"), F.round(F.col("exact") + F.col("rest"), 6).alias("dense"))
+    return frozen.two_term_masses(st, basic(), v).select("doc", "word", F.round("rest", 8).alias("rest"), F.round(F.col("exact") + F.col("rest"), 8).alias("dense"))
 
 
 _T = f"((s.z + 1) % {K})"

@@ -63,12 +63,12 @@ def frozen_em(state: DataFrame, params: LdaParams, v: int, sweeps: int, keep) ->
 
 def bucket_masses(state: DataFrame, params: LdaParams, v: int) -> DataFrame:
     """(doc, word, smooth, in_doc, in_word, dense): the three masses of each distinct cell and the dense sum they add up to."""
-    return _masses(state, params, v).select("doc", "word", *[F.round(c, 9).alias(c) for c in ("smooth", "in_doc", "in_word", "dense")])
+    return _masses(state, params, v).select("doc", "word", *[F.col(c) for c in ("smooth", "in_doc", "in_word", "dense")])
 
 
 def two_term_masses(state: DataFrame, params: LdaParams, v: int) -> DataFrame:
     """(doc, word, exact, rest, dense): the term over the document's topics and the term that a table or a tree serves."""
-    return _masses(state, params, v).select("doc", "word", *[F.round(c, 9).alias(c) for c in ("exact", "rest", "dense")])
+    return _masses(state, params, v).select("doc", "word", *[F.col(c) for c in ("exact", "rest", "dense")])
 
 
 def _masses(state: DataFrame, params: LdaParams, v: int) -> DataFrame:
