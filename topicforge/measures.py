@@ -24,9 +24,9 @@ def ln_gamma(x: pd.Series) -> pd.Series:
 
 def rising(counts: DataFrame, value: str, add: Column) -> DataFrame:
     """counts with `rise` = ln gamma(value + add) - ln gamma(add), evaluated on the distinct pairs only."""
-    pairs = counts.select(F.col(value).alias("_v"), add.alias("_a")).distinct()
-    table = pairs.select("_v", "_a", (ln_gamma(F.col("_v") + F.col("_a")) - ln_gamma(F.col("_a"))).alias("rise"))
-    return counts.withColumn("_a", add).join(table, (F.col(value) == F.col("_v")) & (F.col("_a") == table["_a"])).drop("_v", "_a")
+    pairs = counts.select(F.col(value).alias("_v"), add.alias("_b")).distinct()
+    table = pairs.select("_v", "_b", (ln_gamma(F.col("_v") + F.col("_b")) - ln_gamma(F.col("_b"))).alias("rise"))
+    return counts.withColumn("_a", add).join(table, (F.col(value) == F.col("_v")) & (F.col("_a") == F.col("_b"))).drop("_v", "_a", "_b")
 
 
 def _alpha_of(params: LdaParams, topic: str = "topic") -> Column:

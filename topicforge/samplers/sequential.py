@@ -11,8 +11,6 @@ make, so that the access analysis can be checked against what was done.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -249,7 +247,7 @@ def _exact(state: DataFrame, kernel, by: str, params: LdaParams, v: int, sweeps:
             kernel(c, rng, order, **options)
         return _table(c, col["word"], col["wpos"])
 
-    return state.groupBy(F.lit(0)).applyInArrow(run, OUT)
+    return state.withColumn("_all", F.lit(0)).groupBy("_all").applyInArrow(run, OUT)
 
 
 def _sliced(state: DataFrame, counts: DataFrame, kernel, by: str, params: LdaParams, v: int, slices: int, sweep: int, options: dict) -> DataFrame:
@@ -289,7 +287,3 @@ def tune_m(state: DataFrame, params: LdaParams, v: int, choices: tuple[int, ...]
 
     got = {m: log_joint(run_sampler(state, "cycle_mh", params, v, sweeps, m=m), params, v) for m in choices}
     return max(got, key=got.get), got
-
-
-def batches_of(it: Iterator[pa.RecordBatch]) -> pa.Table:
-    return pa.Table.from_batches(list(it))
