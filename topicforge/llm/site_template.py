@@ -26,6 +26,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from topicforge.plans.lineage import cut
+
 # Kinds of elements of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript iframe xmp noembed noframes".split())
@@ -254,10 +256,12 @@ def extract_main_text(
 ) -> DataFrame:
     """page_id, url, text, n_blocks, n_template (blocks that went as template)."""
     parsed = parse_pages(pages, page_id, url, html)
-    templates = site_templates(parsed, min_pages, share)
+    # the hashes are few bytes a page and kept; the texts are not, they come from a second parse below
+    seen = cut(parsed.select("key", "host", "nodes"))
+    templates = cut(site_templates(seen, min_pages, share))
     # a template of a large host recurs in very many pages: both sides are salted, the templates' being small
     salted = templates.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    nodes = parsed.select("key", "host", F.explode("nodes").alias("node")).withColumn("salt", F.pmod("key", F.lit(salts)).cast("int"))
+    nodes = seen.select("key", "host", F.explode("nodes").alias("node")).withColumn("salt", F.pmod("key", F.lit(salts)).cast("int"))
     gone = nodes.join(salted, ["host", "node", "salt"]).groupBy("key").agg(F.collect_set("node").alias("gone"))
     joined = parsed.select("key", "page_id", "url", "payload").join(gone.hint("shuffle_hash"), "key", "left")
 
