@@ -44,7 +44,7 @@ _PART = np.zeros(256, bool)
 _PART[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 
 
-def repeats_for(recall: float = 0.95, edited: float = 0.1, places: int = PLACES) -> int:
+def repeats_for(recall: float = 0.95, edited: float = 0.15, places: int = PLACES) -> int:
     return max(1, math.ceil(math.log(1 - recall) / math.log(1 - (1 - edited) ** (2 * places))))
 
 
@@ -100,11 +100,10 @@ class ItemIndex:
                 for r in range(repeats):
                     self._add_walk(members, low, r * low // (2 * repeats) if low >= 8 else 0, min(places, low), rng)
             low = high
-        self.openings = np.zeros(len(self.vocabulary) + 1, U64)
+        # which walks a word may open, as bits, 64 walks a table
+        self.openings = [np.zeros(len(self.vocabulary) + 1, U64) for _ in range(-(-len(self.walks) // 64))]
         for number, (_, _, _, allowed, _) in enumerate(self.walks):
-            self.openings[allowed[0]] |= U64(1 << number)
-        if len(self.walks) > 64:
-            raise ValueError("one word of bits holds 64 walks; lower the recall or split the items by size")
+            self.openings[number // 64][allowed[0]] |= U64(1 << number % 64)
 
     def _add_walk(self, members: np.ndarray, size: int, offset: int, places: int, rng: np.random.Generator) -> None:
         room = max(1, size - offset)
@@ -144,9 +143,9 @@ class ItemIndex:
         """(item, first word of its window): windows whose key under some walk is the item's."""
         found: set[tuple[int, int]] = set()
         n = len(words)
-        opening = self.openings[words]  # which walks a word may open, as bits
+        opening = [table[words] for table in self.openings]
         for number, (offset, picks, bits, allowed, keys) in enumerate(self.walks):
-            start = np.flatnonzero(opening & U64(1 << number)).astype(np.int32)
+            start = np.flatnonzero(opening[number // 64] & U64(1 << number % 64)).astype(np.int32)
             at, here = start, words[start]
             got: list[np.ndarray] = [here.astype(np.int64)]
             k = 1
@@ -208,7 +207,7 @@ def _blocks(benchmark: DataFrame, item_id: str, text: str) -> list[DataFrame]:
 
 
 def find_contamination(
-    docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, recall: float = 0.95, edited: float = 0.1, doc_id: str = "doc_id", text: str = "text"
+    docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, recall: float = 0.95, edited: float = 0.15, doc_id: str = "doc_id", text: str = "text"
 ) -> DataFrame:
     """MATCHED: one row for each document row and item that occurs in it, at its best place; no shuffle."""
     repeats = repeats_for(recall, edited)
@@ -249,7 +248,7 @@ def _leak_test(shared):
     return leaks
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, recall: float = 0.95, edited: float = 0.1) -> DataFrame:
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, recall: float = 0.95, edited: float = 0.15) -> DataFrame:
     """docs, all columns, without the rows in which an item occurs; each row is judged where it is read."""
     for block in _blocks(benchmark, "item_id", "text"):
         index = ItemIndex([(r["item_id"], r["text"]) for r in block.collect()], similarity, repeats_for(recall, edited))
