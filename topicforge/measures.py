@@ -235,13 +235,13 @@ def word_topic_entropy(state: DataFrame) -> DataFrame:
     """(word, kw, entropy) of each word's topics."""
     counts = word_topic_counts(state)
     p = F.col("cnt") / F.sum("cnt").over(Window.partitionBy("word"))
-    return counts.withColumn("p", p).groupBy("word").agg(F.count(F.lit(1)).alias("kw"), F.round(-F.sum(F.col("p") * F.log("p")), 9).alias("entropy"))
+    return counts.withColumn("p", p).groupBy("word").agg(F.count(F.lit(1)).alias("kw"), (-F.sum(F.col("p") * F.log("p"))).alias("entropy"))
 
 
 def doc_topic_entropy(state: DataFrame) -> DataFrame:
     counts = doc_topic_counts(state)
     p = F.col("cnt") / F.sum("cnt").over(Window.partitionBy("doc"))
-    return counts.withColumn("p", p).groupBy("doc").agg(F.round(-F.sum(F.col("p") * F.log("p")), 9).alias("entropy"))
+    return counts.withColumn("p", p).groupBy("doc").agg((-F.sum(F.col("p") * F.log("p"))).alias("entropy"))
 
 
 def speedup(runs: DataFrame) -> DataFrame:

@@ -255,13 +255,13 @@ def _sliced(state: DataFrame, counts: DataFrame, kernel, by: str, params: LdaPar
     key = F.pmod(F.xxhash64(by), F.lit(slices)).cast("int")
     cut_state = state.withColumn("slice", key)
     words = cut_state.select("slice", "word").distinct()
-    need = words.join(counts, "word")
+    need = words.join(counts, "word").select(F.col("slice").alias("part"), F.col("word").alias("base_word"), F.col("z").alias("base_z"), F.col("n").alias("base_n"))
 
     def run(tokens: pa.Table, base: pa.Table) -> pa.Table:
         col = {x: tokens[x].to_numpy() for x in ("doc", "pos", "word", "wpos", "z")}
         names, at = np.unique(col["word"], return_inverse=True)
         cw = np.zeros((len(names), params.k))
-        cw[np.searchsorted(names, base["word"].to_numpy()), base["z"].to_numpy()] = base["n"].to_numpy()
+        cw[np.searchsorted(names, base["base_word"].to_numpy()), base["base_z"].to_numpy()] = base["base_n"].to_numpy()
         c = Corpus(col["doc"], col["pos"], col["word"], col["z"].astype(np.int64), params, v, cw, totals)
         kernel(c, np.random.default_rng([params.seed, 8, sweep, int(tokens["slice"][0].as_py())]), visit_order(c, by), **options)
         return _table(c, col["word"], col["wpos"])
@@ -269,7 +269,7 @@ def _sliced(state: DataFrame, counts: DataFrame, kernel, by: str, params: LdaPar
     totals = np.zeros(params.k)
     for r in counts.groupBy("z").agg(F.sum("n").alias("n")).collect():
         totals[r["z"]] = r["n"]
-    return cut_state.groupBy("slice").cogroup(need.groupBy("slice")).applyInArrow(run, OUT)
+    return cut_state.groupBy("slice").cogroup(need.groupBy("part")).applyInArrow(run, OUT)
 
 
 def counters(doc, pos, word, z, name: str, params: LdaParams, v: int, **options) -> dict[str, float]:

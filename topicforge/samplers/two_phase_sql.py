@@ -52,23 +52,25 @@ class Chain:
         member = "wpos" if side == "word" else "pos"
         lengths = self._add(f"SELECT {side} AS k, count(*)::DOUBLE AS n FROM {self.state} GROUP BY ALL")
         smooth = p.k * p.beta if side == "word" else p.alpha_sum
-        picks, joins = [], []
+        key = lambda kind, i: u(f"{kind}{side}", p.seed, it, "s.doc", "s.pos", i + 1)
+        places = ", ".join(f"floor({key('pos', i)} * l.n)::BIGINT AS at{i + 1}" for i in range(p.m))
+        # one member a step, each an equi join, so that no planner multiplies members with each other
+        rows = self._add(f"SELECT s.doc, s.pos, s.word, s.wpos, s.z, l.n, {places} FROM {self.state} s JOIN {lengths} l ON l.k = s.{side}")
+        members = self._add(f"SELECT {side} AS k, {member}::BIGINT AS at, z AS mz FROM {self.state}")
         for i in range(p.m):
-            key = lambda kind: u(f"{kind}{side}", p.seed, it, "s.doc", "s.pos", i + 1)  # noqa: B023, E731
-            joins.append(f"JOIN {self.state} m{i} ON m{i}.{side} = s.{side} AND m{i}.{member} = floor({key('pos')} * l.n)::BIGINT")
             if side == "word" or p.symmetric:
-                other = f"floor({key('uni')} * {float(p.k)}::DOUBLE)::INT"
+                other = f"floor({key('uni', i)} * {float(p.k)}::DOUBLE)::INT"
             else:
-                total, upto, steps = 0.0, [], []
+                total, upto = 0.0, []
                 for a in p.alpha_vector:
                     total += a
                     upto.append(total)
-                steps = [f"CASE WHEN {c!r}::DOUBLE <= {key('uni')} * {total!r}::DOUBLE THEN 1 ELSE 0 END" for c in upto[:-1]]
-                other = "(" + " + ".join(steps) + ")::INT"
-            picks.append(f"CASE WHEN {key('mix')} < l.n / (l.n + {smooth!r}::DOUBLE) THEN m{i}.z ELSE {other} END AS p{i + 1}")
-        self.state = self._add(
-            f"SELECT s.doc, s.pos, s.word, s.wpos, s.z, {', '.join(picks)} FROM {self.state} s JOIN {lengths} l ON l.k = s.{side} {' '.join(joins)}"
-        )
+                other = "(" + " + ".join(f"CASE WHEN {c!r}::DOUBLE <= {key('uni', i)} * {total!r}::DOUBLE THEN 1 ELSE 0 END" for c in upto[:-1]) + ")::INT"
+            rows = self._add(
+                f"SELECT s.*, CASE WHEN {key('mix', i)} < s.n / (s.n + {smooth!r}::DOUBLE) THEN m.mz ELSE {other} END AS p{i + 1} "
+                f"FROM {rows} s JOIN {members} m ON m.k = s.{side} AND m.at = s.at{i + 1}"
+            )
+        self.state = self._add(f"SELECT doc, pos, word, wpos, z, {', '.join(f'p{i + 1}' for i in range(p.m))} FROM {rows}")
 
     def bootstrap(self) -> "Chain":
         self.draw("doc" if self.p.start == "word" else "word", 0)

@@ -76,16 +76,30 @@ def from_bow(bow: DataFrame, word: str = "word") -> DataFrame:
     return bow.filter("count > 0").select("doc", word, F.explode(F.sequence(F.lit(1).cast("long"), F.col("count"))).alias("_n")).drop("_n")
 
 
+def _frequency_classes(counts: DataFrame) -> DataFrame:
+    """(freq, terms, above, tokens_above): how many terms have each frequency, and what the more frequent ones add up to.
+
+    One row for each distinct frequency, however many terms there are.
+    """
+    per = counts.groupBy("freq").agg(F.count(F.lit(1)).alias("terms"))
+    above = Window.orderBy(F.col("freq").desc()).rowsBetween(Window.unboundedPreceding, -1)
+    zero = F.lit(0).cast("long")
+    return per.select(
+        "freq", "terms", F.coalesce(F.sum("terms").over(above), zero).alias("above"), F.coalesce(F.sum(F.col("terms") * F.col("freq")).over(above), zero).alias("tokens_above")
+    )
+
+
 def build_vocab(tokens: DataFrame, min_count: int = 1, max_size: int = 1_000_000) -> DataFrame:
     """(word, term, freq): ids dense from 0 in falling order of frequency, ties by term.
 
-    Only the distinct terms that pass are ranked, max_size rows at most: orderBy
-    and limit cut before the one-task window numbers them.
+    The frequency at which max_size is reached comes from the frequency classes,
+    so that only max_size terms, and those as frequent as the last, are sorted.
     """
     counts = tokens.groupBy("term").agg(F.count(F.lit(1)).alias("freq")).filter(F.col("freq") >= min_count)
-    order = [F.col("freq").desc(), F.col("term")]
-    kept = counts.orderBy(*order).limit(max_size)
-    return kept.select((F.row_number().over(Window.orderBy(*order)) - 1).cast("int").alias("word"), "term", "freq")
+    least = _frequency_classes(counts).filter(F.col("above") < max_size).agg(F.min("freq")).first()[0]
+    order = Window.orderBy(F.col("freq").desc(), "term")
+    ranked = counts.filter(F.col("freq") >= (least or 0)).select((F.row_number().over(order) - 1).cast("int").alias("word"), "term", "freq")
+    return ranked.filter(F.col("word") < max_size)
 
 
 def drop_stopwords(tokens: DataFrame, top_n: int) -> DataFrame:
@@ -99,18 +113,19 @@ def encode(tokens: DataFrame, vocab: DataFrame) -> DataFrame:
     return tokens.join(vocab.select("term", "word"), "term").select("doc", "pos", "word")
 
 
-def index_positions(tokens: DataFrame) -> DataFrame:
+def index_positions(tokens: DataFrame, slices: int | None = None) -> DataFrame:
     """(doc, pos, word, wpos), both positions dense, by two-level prefix counts on the word side.
 
     A word's tokens are counted per slice of documents first, so a very frequent
     word is numbered by many tasks and not by one window.
     """
-    slices = 64
+    slices = slices or max(64, int(tokens.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     dense = tokens.withColumn("pos", (F.row_number().over(Window.partitionBy("doc").orderBy("pos")) - 1).cast("int"))
     bound = dense.agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).first()
     lo, hi = (bound["lo"] or 0), (bound["hi"] or 0)
-    width = max(1, -(-(hi - lo + 1) // slices))
-    part = F.floor((F.col("doc") - F.lit(lo)) / F.lit(width)).cast("int")
+    width = max(1.0, (hi - lo + 1) / slices)
+    # in doubles: ids may be hashes, whose differences pass a long; rounding keeps the order of slices
+    part = F.floor((F.col("doc").cast("double") - F.lit(float(lo))) / F.lit(width)).cast("int")
     dense = dense.withColumn("part", part)
     counted = dense.groupBy("word", "part").agg(F.count(F.lit(1)).alias("n"))
     before = F.coalesce(F.sum("n").over(Window.partitionBy("word").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
@@ -143,12 +158,14 @@ def zipf_profile(freqs: DataFrame, term: str = "term") -> DataFrame:
 
 
 def head_coverage(freqs: DataFrame, share: float = 0.8, line: int = 64, term: str = "term") -> DataFrame:
-    """One row: how many of the most frequent words hold that share of all tokens, and the bytes of a cache line for each."""
-    order = Window.orderBy(F.col("freq").desc(), term)
-    before = F.coalesce(F.sum("freq").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    marked = freqs.select("freq", before.alias("before"), F.sum("freq").over(Window.partitionBy()).alias("total"))
-    head = marked.filter(F.col("before") < F.col("total") * F.lit(share))
-    return head.agg(F.count(F.lit(1)).alias("words"), F.sum("freq").alias("tokens"), (F.count(F.lit(1)) * line).alias("bytes"))
+    """One row: how many of the most frequent words hold that share of all tokens, and the bytes of a cache line for each.
+
+    Words of one frequency are alike, so frequency classes decide it.
+    """
+    total = F.sum(F.col("terms") * F.col("freq")).over(Window.partitionBy())
+    need = F.ceil((total * F.lit(share) - F.col("tokens_above")) / F.col("freq")).cast("long")
+    head = _frequency_classes(freqs).select("freq", F.greatest(F.lit(0).cast("long"), F.least("terms", need)).alias("n"))
+    return head.agg(F.sum("n").alias("words"), F.sum(F.col("n") * F.col("freq")).alias("tokens"), (F.sum("n") * line).alias("bytes"))
 
 
 def subset_docs(tokens: DataFrame, frac: float, seed: int = 42) -> DataFrame:
