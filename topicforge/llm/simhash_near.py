@@ -16,7 +16,8 @@ rows are spread over 4 x 256 finer entries, exactly.
 Defined results: a null text or one without words has fingerprint 0, which links
 like any other; fewer than three words are one shingle; repeated rows each give
 a row; an empty table gives an empty table; further columns are ignored.  A null
-doc_id sorts after all ids, so it names a component only where it is alone.
+doc_id joins the component of an id with the same fingerprint; fingerprints that
+only null ids have form components of their own, named null.
 """
 
 from __future__ import annotations
