@@ -173,14 +173,14 @@ def acceptance_rates(s, d):
 
 @query("cache_miss_table")
 def cache_miss_table(s, d):
-    """Share of random count accesses that miss a cache of 8 KB, by sampler, on a trained small corpus."""
+    """Share of random count accesses that miss a cache of eight topic vectors, by sampler, on a trained small corpus."""
     import numpy as np
 
     p = LdaParams(k=64, iterations=3)
     model = train(small_corpus(s, d), p, EngineOptions(strategy="kernel"))
     pdf = model.state.select("doc", "word", "z", F.element_at("prop", 1).alias("p")).toPandas()  # the fixture's tokens
     cols = [pdf[x].to_numpy(np.int64) for x in ("doc", "word", "z", "p")]
-    rows = [(name, round(simulate_cache(address_trace(name, *cols, p.k), 8 << 10), 4)) for name in ("cycle_mh", "tree_gibbs", "two_phase")]
+    rows = [(name, round(simulate_cache(address_trace(name, *cols, p.k), 8 * 4 * p.k), 4)) for name in ("cycle_mh", "tree_gibbs", "two_phase")]
     return s.createDataFrame(rows, "method string, miss double")
 
 
