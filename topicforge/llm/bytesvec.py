@@ -1,6 +1,6 @@
 """Vectorised scans over the UTF-8 bytes of whole Arrow string columns.
 
-Texts are handled in chunks of a few megabytes, so the memory of a Python
+Texts are handled in chunks of a megabyte, so the memory of a Python
 worker is bounded by the chunk limit or by the longest single text.
 """
 
@@ -13,7 +13,7 @@ import numpy as np
 import pyarrow as pa
 
 U64 = np.uint64
-CHUNK_BYTES = 4 << 20
+CHUNK_BYTES = 1 << 20
 
 _BASE = 0x9E3779B97F4A7C15
 _BASE_INV = pow(_BASE, -1, 1 << 64)

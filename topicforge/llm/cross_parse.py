@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 CHARS = 60_000
 ROWS = 120
 SEGMENT = 256
-LANES_CHARS = 1 << 20
+LANES_CHARS = 1 << 19
 
 _NOT_LETTERS = re.compile(r"[\W\d_]+")
 

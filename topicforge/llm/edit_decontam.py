@@ -241,8 +241,10 @@ def _leak_test(shared):
     def leaks(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in batches:
             out = np.zeros(len(texts), bool)
-            for chunk in text_chunks(pa.array(texts, pa.string(), from_pandas=True)):
-                out[[m[0] for m in shared.value.matches(chunk)]] = True
+            for first in range(0, len(texts), 512):  # no second copy of a whole batch
+                part = pa.array(texts.iloc[first : first + 512], pa.string(), from_pandas=True)
+                for chunk in text_chunks(part):
+                    out[[first + m[0] for m in shared.value.matches(chunk)]] = True
             yield pd.Series(out)
 
     return leaks

@@ -51,7 +51,7 @@ LENGTH = 100
 GRAM = 24
 #: Different runs of one anchor, in a batch or in all, beyond which it is dealt out by windows.
 MANY_RUNS = 512
-SEGMENT = 1 << 22
+SEGMENT = 1 << 20
 SORT_BYTES = 1 << 21
 NO_ID = (1 << 63) - 1
 
