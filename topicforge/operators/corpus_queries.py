@@ -118,12 +118,11 @@ query("initial_topics", f"WITH {BASKETS} SELECT doc, pos, floor({u_sql('init', 4
     lambda s, d: c.baskets(s, d).select("doc", "pos", dice(md5_uniform("init", 42, *_D), 8).alias("z"))
 )
 
-WEIGHTS = "w AS (SELECT l_partkey AS item, l_suppkey AS topic, count(*) AS weight FROM lineitem WHERE l_partkey <= 100 GROUP BY ALL)"
+WEIGHTS = "w AS (SELECT l_partkey AS item, l_suppkey AS topic, count(*) AS weight FROM lineitem GROUP BY ALL)"
 
 
 def _weights(s, d):
-    items = c.table(s, d, "lineitem").filter("l_partkey <= 100")
-    return items.groupBy(F.col("l_partkey").alias("item"), F.col("l_suppkey").alias("topic")).agg(F.count(F.lit(1)).alias("weight"))
+    return c.table(s, d, "lineitem").groupBy(F.col("l_partkey").alias("item"), F.col("l_suppkey").alias("topic")).agg(F.count(F.lit(1)).alias("weight"))
 
 
 @query(

@@ -11,7 +11,7 @@ from topicforge.cache_sim import address_trace, simulate_cache
 from topicforge.functions.draws import md5_uniform_sql as u_sql
 from topicforge.model import TopicModel, train
 from topicforge.operators.corpus_queries import ST0, page_tokens, tokens
-from topicforge.operators.sampler_queries import A, B, COUNTS, K, KERNEL, _LL, basic, labelled, small_corpus, started
+from topicforge.operators.sampler_queries import A, B, COUNTS, K, KERNEL, _LL, basic, document_corpus, labelled, started
 from topicforge.params import EngineOptions, LdaParams
 from topicforge.plans import matrix as mx
 from topicforge.plans import partition as pt
@@ -173,15 +173,24 @@ def acceptance_rates(s, d):
 
 @query("cache_miss_table")
 def cache_miss_table(s, d):
-    """Share of random count accesses that miss a cache of eight topic vectors, by sampler, on a trained small corpus."""
-    import numpy as np
+    """Share of random count accesses that miss a cache of eight topic vectors, by sampler, on a model of all documents.
+
+    Each slice of documents replays its addresses on a cache of its own, as each worker would.
+    """
+    import pyarrow as pa
+
+    p = LdaParams(k=64, iterations=2)
+    model = train(document_corpus(s, d), p, EngineOptions(strategy="kernel", trace_every=100))
+    names = ("cycle_mh", "tree_gibbs", "two_phase")
 
-    p = LdaParams(k=64, iterations=3)
-    model = train(small_corpus(s, d), p, EngineOptions(strategy="kernel"))
-    pdf = model.state.select("doc", "word", "z", F.element_at("prop", 1).alias("p")).toPandas()  # the fixture's tokens
-    cols = [pdf[x].to_numpy(np.int64) for x in ("doc", "word", "z", "p")]
-    rows = [(name, round(simulate_cache(address_trace(name, *cols, p.k), 8 * 4 * p.k), 4)) for name in ("cycle_mh", "tree_gibbs", "two_phase")]
-    return s.createDataFrame(rows, "method string, miss double")
+    def replay(table: pa.Table) -> pa.Table:
+        cols = [table[x].to_numpy().astype("int64") for x in ("doc", "word", "z", "p")]
+        got = [(n, len(a), simulate_cache(a, 8 * 4 * p.k) * len(a)) for n in names for a in (address_trace(n, *cols, p.k),)]
+        return pa.table({"method": [g[0] for g in got], "accesses": pa.array([g[1] for g in got], pa.int64()), "missed": pa.array([g[2] for g in got], pa.float64())})
+
+    rows = model.state.select("doc", "word", "z", F.element_at("prop", 1).alias("p"), F.pmod(F.xxhash64("doc"), F.lit(16)).alias("slice"))
+    each = rows.groupBy("slice").applyInArrow(replay, "method string, accesses long, missed double")
+    return each.groupBy("method").agg(F.round(F.sum("missed") / F.sum("accesses"), 4).alias("miss"))
 
 
 # ---- accuracy and the model surface ----------------------------------------------------
@@ -204,16 +213,7 @@ query(
     SELECT a.z AS a, b.z AS b, round(sum(a.c * b.c) / (na.n * nb.n), 9) AS cosine FROM x a JOIN x b ON a.word = b.word AND a.z < b.z JOIN n na ON na.z = a.z JOIN n nb ON nb.z = b.z GROUP BY a.z, b.z, na.n, nb.n""",
 )(model_of(lambda m: m.topic_similarity()))
 
-_PARTS = f"{ST0}, fresh AS (SELECT doc, pos, word FROM st WHERE doc % 10 = 0), size AS (SELECT count(DISTINCT word)::DOUBLE AS v FROM tok), cw AS (SELECT word, z, count(*) AS c FROM st GROUP BY ALL), ck AS (SELECT z, count(*) AS c FROM st GROUP BY ALL), topics AS (SELECT unnest(range({K}))::INT AS topic)"
-query(
-    "fold_in",
-    f"""WITH {_PARTS}, g AS (SELECT f.doc, f.pos, f.word, t.topic, (0 + {A}::DOUBLE) * ((coalesce(cw.c, 0) + {B}::DOUBLE) / (ck.c + v * {B}::DOUBLE)) AS w
-      FROM fresh f CROSS JOIN topics t CROSS JOIN size LEFT JOIN cw ON cw.word = f.word AND cw.z = t.topic JOIN ck ON ck.z = t.topic),
-    x AS (SELECT *, sum(w) OVER (PARTITION BY doc, pos ORDER BY topic ROWS UNBOUNDED PRECEDING) AS upto FROM g), n AS (SELECT doc, pos, max(upto) AS total FROM x GROUP BY ALL)
-    SELECT x.doc, x.pos, x.word, min(topic)::INT AS z FROM x JOIN n USING (doc, pos) WHERE upto > {u_sql('gibbs', 42, 1, 'x.doc', 'x.pos', 0)} * total GROUP BY ALL""",
-)(on_labels(lambda st, p, v: TopicModel(st, p, v).fold_in(st.filter("doc % 10 = 0"))))
-
-_DOC_LABELS = f"dtok AS (SELECT doc_id::BIGINT AS doc, unnest(x) AS term, unnest(range(len(x)))::INT AS pos, lang FROM (SELECT doc_id, lang, regexp_extract_all(lower(text), '[a-z]+') AS x FROM documents)), dst AS (SELECT doc, lang, floor({u_sql('init', 42, 'doc', 'pos')} * {float(K)}::DOUBLE)::INT AS z FROM dtok)"
+_DOC_LABELS = f"dtok AS (SELECT doc_id::BIGINT AS doc, unnest(x) AS term, unnest(range(len(x)))::INT AS pos, lang FROM (SELECT doc_id, lang, regexp_extract_all(lower(text), '[a-z]+') AS x FROM documents)), dst AS MATERIALIZED (SELECT doc, pos, term, lang, floor({u_sql('init', 42, 'doc', 'pos')} * {float(K)}::DOUBLE)::INT AS z FROM dtok)"
 
 
 def _document_labels(s, d):
@@ -222,6 +222,24 @@ def _document_labels(s, d):
     return tokens(s, d).withColumn("z", dice(md5_uniform("init", 42, "doc", "pos"), K))
 
 
+_FRESH = "fresh AS (SELECT item_id::BIGINT AS doc, unnest(range(len(x)))::INT AS pos, unnest(x) AS word FROM (SELECT item_id, regexp_extract_all(lower(text), '[a-z]+') AS x FROM benchmark))"
+_PARTS = f"{_DOC_LABELS}, {_FRESH}, size AS (SELECT count(DISTINCT term)::DOUBLE AS v FROM dst), cw AS (SELECT term AS word, z, count(*) AS c FROM dst GROUP BY ALL), known AS (SELECT f.* FROM fresh f WHERE word IN (SELECT word FROM cw)), ck AS (SELECT z, count(*) AS c FROM dst GROUP BY ALL), topics AS (SELECT unnest(range({K}))::INT AS topic)"
+
+
+@query(
+    "fold_in",
+    f"""WITH {_PARTS}, g AS (SELECT f.doc, f.pos, f.word, t.topic, (0 + {A}::DOUBLE) * ((coalesce(cw.c, 0) + {B}::DOUBLE) / (ck.c + v * {B}::DOUBLE)) AS w
+      FROM known f CROSS JOIN topics t CROSS JOIN size LEFT JOIN cw ON cw.word = f.word AND cw.z = t.topic JOIN ck ON ck.z = t.topic),
+    x AS (SELECT *, sum(w) OVER (PARTITION BY doc, pos ORDER BY topic ROWS UNBOUNDED PRECEDING) AS upto FROM g), n AS (SELECT doc, pos, max(upto) AS total FROM x GROUP BY ALL)
+    SELECT x.doc, x.pos, x.word, min(topic)::INT AS z FROM x JOIN n USING (doc, pos) WHERE upto > {u_sql('gibbs', 42, 1, 'x.doc', 'x.pos', 0)} * total GROUP BY ALL""",
+)
+def fold_in(s, d):
+    """Benchmark items folded into topics of the documents' terms; unseen terms go."""
+    state = cut(_document_labels(s, d).withColumnRenamed("term", "word"))
+    fresh = c.tokenize(c.table(s, d, "benchmark"), "item_id", "text").withColumnRenamed("term", "word")
+    return TopicModel(state, basic(), tp.distinct_words(state)).fold_in(fresh)
+
+
 query(
     "topic_language_purity",
     f"""WITH {_DOC_LABELS}, top AS (SELECT doc, any_value(lang) AS label, arg_max(z, struct_pack(c := c, t := -z)) AS topic FROM (SELECT doc, lang, z, count(*) AS c FROM dst GROUP BY ALL) GROUP BY doc),
@@ -322,7 +340,7 @@ FAST = EngineOptions(strategy="kernel", trace_every=1)
 @query("workload_proposals")
 def workload_proposals(s, d):
     """Likelihood by iteration with 1, 2 and 4 proposals: more proposals get further in as many iterations."""
-    tok = small_corpus(s, d, 200)
+    tok = document_corpus(s, d)
     return s.createDataFrame([r for m in (1, 2, 4) for r in _curve(s, f"m={m}", train(tok, LdaParams(k=10, m=m, iterations=4), FAST).trace)], CURVE)
 
 
@@ -334,7 +352,7 @@ def run_baseline(s, tok, name: str, p: LdaParams, sweeps: int, **options) -> lis
         if name == "frozen_em":
             state = cut(frozen.frozen_em_sweep(state, p, v, it))
         else:
-            state = cut(sequential.run_sampler(state, name, p.but(seed=p.seed + it), v, 1, **options))
+            state = cut(sequential.run_sampler(state, name, p.but(seed=p.seed + it), v, 1, "partitioned", slices=8, **options))
         spent = time.monotonic() - began
         rows.append((name, it, spent, ms.log_joint(state, p, v), n / spent))
     return rows
@@ -342,8 +360,8 @@ def run_baseline(s, tok, name: str, p: LdaParams, sweeps: int, **options) -> lis
 
 @query("workload_convergence")
 def workload_convergence(s, d):
-    """Likelihood by iteration and time of the sampler with 2 proposals, the main baseline with 4, and the tree sampler."""
-    tok, p = small_corpus(s, d), LdaParams(k=10, m=2, iterations=3)
+    """Likelihood by iteration and time of the sampler with 2 proposals, the main baseline with 4, and the tree sampler, both partitioned."""
+    tok, p = document_corpus(s, d), LdaParams(k=10, m=2, iterations=3)
     rows = _curve(s, "two_phase", train(tok, p, FAST).trace)
     rows += run_baseline(s, tok, "cycle_mh", p, 3, m=4) + run_baseline(s, tok, "tree_gibbs", p, 3)
     return s.createDataFrame(rows, CURVE)
@@ -352,7 +370,7 @@ def workload_convergence(s, d):
 @query("workload_ablation")
 def workload_ablation(s, d):
     """The ladder from the main baseline to the sampler, one proposal each."""
-    tok, p = small_corpus(s, d), LdaParams(k=10, iterations=3)
+    tok, p = document_corpus(s, d), LdaParams(k=10, iterations=3)
     rows = []
     for step, options in sequential.LADDER.items():
         rows += [(step, *r[1:]) for r in run_baseline(s, tok, "cycle_mh", p, 3, **options)]
@@ -362,14 +380,14 @@ def workload_ablation(s, d):
 @query("workload_delay")
 def workload_delay(s, d):
     """Exact samplers with delayed and with instant counts."""
-    tok, p = small_corpus(s, d), LdaParams(k=8, iterations=3)
+    tok, p = document_corpus(s, d), LdaParams(k=8, iterations=3)
     return s.createDataFrame(run_baseline(s, tok, "frozen_em", p, 3) + run_baseline(s, tok, "collapsed_gibbs", p, 3), CURVE)
 
 
 @query("workload_short_documents")
 def workload_short_documents(s, d):
     """Turns of conversations as short documents."""
-    turns = c.table(s, d, "conversations").select(F.xxhash64("conv_id", "turn", "role").alias("doc"), "text")
+    turns = c.table(s, d, "conversations").select((F.col("conv_id") * 100_000 + F.col("turn")).alias("doc"), "text")
     tok = c.tokenize(turns, "doc", "text")
     tok = cut(c.index_positions(c.encode(tok, c.build_vocab(tok, 5))))
     return s.createDataFrame(_curve(s, "turns", train(tok, LdaParams(k=20, m=2, iterations=2), FAST).trace), CURVE)
@@ -377,8 +395,8 @@ def workload_short_documents(s, d):
 
 @query("workload_pages")
 def workload_pages(s, d):
-    """A subset of the crawl's pages, many topics, beta 0.001."""
-    tok = c.subset_docs(page_tokens(s, d), 0.5)
+    """All pages, many topics, beta 0.001."""
+    tok = page_tokens(s, d)
     tok = cut(c.index_positions(c.encode(tok, c.build_vocab(tok, 3))))
     return s.createDataFrame(_curve(s, "pages", train(tok, LdaParams(k=1000, beta=0.001, m=1, iterations=2), FAST).trace), CURVE)
 
@@ -409,15 +427,21 @@ def workload_slices(s, d):
 
 @query("access_counted")
 def access_counted(s, d):
-    """Topics read and random accesses a token, as counted in the kernels during one sweep."""
-    tok, p = small_corpus(s, d, 20), basic()
-    pdf = tp.init_state(tok, p).select("doc", "pos", "word", "z").toPandas()  # the fixture's tokens
-    v = int(pdf["word"].nunique())
-    rows = []
-    for name in sequential.SWEEPS:
-        got = sequential.counters(*(pdf[x].to_numpy("int64") for x in ("doc", "pos", "word", "z")), name, p, v)
-        rows.append((name, got["sequential"], got["random"]))
-    return s.createDataFrame(rows, "method string, sequential double, random double")
+    """Topics read and random accesses a token, as counted in the kernels during one sweep of every slice of baskets."""
+    import pyarrow as pa
+
+    p = basic()
+    state, v = labelled(s, d, p)
+
+    def count(table: pa.Table) -> pa.Table:
+        cols = [table[x].to_numpy().astype("int64") for x in ("doc", "pos", "word", "z")]
+        got = {n: sequential.counters(*cols, n, p, v) for n in sequential.SWEEPS}
+        n = len(cols[0])
+        return pa.table({"method": list(got), "tokens": pa.array([n] * len(got), pa.int64()), "a": [g["sequential"] * n for g in got.values()], "b": [g["random"] * n for g in got.values()]})
+
+    rows = state.select("doc", "pos", "word", "z", F.pmod(F.xxhash64("doc"), F.lit(8)).alias("slice"))
+    each = rows.groupBy("slice").applyInArrow(count, "method string, tokens long, a double, b double")
+    return each.groupBy("method").agg(F.round(F.sum("a") / F.sum("tokens"), 4).alias("sequential"), F.round(F.sum("b") / F.sum("tokens"), 4).alias("random"))
 
 
 @query("planted_recovery")

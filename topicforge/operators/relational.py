@@ -105,7 +105,7 @@ def bucketed_state(s, d):
     return kept.join(kept.groupBy("word").agg(count("freq")), "word").groupBy("z").agg(F.sum("freq").alias("weight"))
 
 
-@query("bow_source")
+@query("bow_source", f"WITH {BASKETS} SELECT doc, word, count(*) AS count FROM tok GROUP BY ALL")
 def bow_source(s, d):
     """Triplets written as text and read through the data source."""
     import os
@@ -113,11 +113,12 @@ def bow_source(s, d):
 
     from topicforge.sources.bow import TripletSource
 
-    rows = c.to_bow(c.baskets(s, d).filter("doc <= 200")).orderBy("doc", "word").collect()  # a fixture
+    bow = c.to_bow(c.baskets(s, d))
+    about = bow.agg(F.countDistinct("doc").alias("d"), F.countDistinct("word").alias("w"), F.count(F.lit(1)).alias("n")).first()
     path = os.path.join(tempfile.mkdtemp(), "triplets.txt")
     with open(path, "w") as f:
-        f.write(f"{len({r['doc'] for r in rows})}\n{len({r['word'] for r in rows})}\n{len(rows)}\n")
-        f.writelines(f"{r['doc']} {r['word']} {r['count']}\n" for r in rows)
+        f.write(f"{about['d']}\n{about['w']}\n{about['n']}\n")
+        f.writelines(f"{r['doc']} {r['word']} {r['count']}\n" for r in bow.toLocalIterator())
     s.dataSource.register(TripletSource)
     return s.read.format("triplets").option("path", path).load()
 

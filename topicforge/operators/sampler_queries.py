@@ -299,23 +299,21 @@ for _name, _simple in (("cycle_delayed_sweep", False), ("cycle_delayed_simple_sw
         lambda s, d, simple=_simple: (lambda st: frozen.cycle_delayed_sweep(st[0], basic(), st[1], simple=simple).select("doc", "pos", "word", "z"))(labelled(s, d, basic()))
     )
 
-# ---- sequential baselines, on a part of the documents as fixtures ---------------------
+# ---- sequential baselines, on all order baskets ---------------------------------------
 
 
-def small_corpus(s, d, n: int = 60):
-    """Documents' tokens with the vocabulary's head and singletons left out; n documents are the fixture of the sequential samplers."""
-    docs = c.table(s, d, "documents").orderBy("doc_id").limit(n)
-    tokens = c.tokenize(docs, "doc_id", "text")
-    tokens = c.drop_stopwords(tokens.select("doc", "pos", "term"), 50)
-    return cut(c.index_positions(c.encode(tokens, c.build_vocab(tokens, 3))))
+def document_corpus(s, d):
+    """All documents' tokens without the 100 most frequent and the rare terms."""
+    tokens = c.tokenize(c.table(s, d, "documents"), "doc_id", "text").select("doc", "pos", "term")
+    tokens = c.drop_stopwords(tokens, 100)
+    return cut(c.index_positions(c.encode(tokens, c.build_vocab(tokens, 5))))
 
 
 def _baseline(name: str, mode: str = "exact", **options):
     def run(s, d):
-        tokens = small_corpus(s, d)
         p = basic()
-        v = tp.distinct_words(tokens)
-        return sequential.run_sampler(tp.init_state(tokens, p), name, p, v, 2, mode, **options).select("doc", "pos", "word", "z")
+        state, v = labelled(s, d, p)
+        return sequential.run_sampler(state, name, p, v, 1, mode, **options).select("doc", "pos", "word", "z")
 
     return run
 
@@ -330,15 +328,14 @@ query("stale_alias_delayed")(_baseline("stale_alias", delay=True))
 
 @query("mllib_lda_topics")
 def mllib_lda_topics(s, d):
-    """An outside reference of another family: variational inference on the same small corpus."""
+    """An outside reference of another family: variational inference on all documents."""
     from pyspark.ml.clustering import LDA
-    from pyspark.ml.functions import array_to_vector
+    from pyspark.ml.feature import CountVectorizer
 
-    tokens = small_corpus(s, d, 200)
-    v = tokens.agg(F.max("word")).first()[0] + 1
-    held = tokens.groupBy("doc", "word").agg(F.count(F.lit(1)).alias("n")).groupBy("doc").agg(F.map_from_entries(F.collect_list(F.struct("word", "n"))).alias("m"))
-    dense = F.transform(F.sequence(F.lit(0), F.lit(v - 1)), lambda i: F.coalesce(F.try_element_at("m", i), F.lit(0)).cast("double"))
-    model = LDA(k=4, maxIter=5, seed=1).fit(held.select(array_to_vector(dense).alias("features")))
+    tokens = c.drop_stopwords(c.tokenize(c.table(s, d, "documents"), "doc_id", "text").select("doc", "pos", "term"), 100)
+    held = tokens.groupBy("doc").agg(F.collect_list("term").alias("terms"))
+    counted = CountVectorizer(inputCol="terms", outputCol="features", minDF=3, vocabSize=1 << 16).fit(held).transform(held)
+    model = LDA(k=4, maxIter=5, seed=1).fit(counted.select("features"))
     return model.describeTopics(5).select("topic", F.posexplode(F.arrays_zip("termIndices", "termWeights")).alias("rank", "t")).select(
         "topic", "rank", F.col("t.termIndices").alias("word"), F.col("t.termWeights").alias("weight")
     )
