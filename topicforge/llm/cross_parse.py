@@ -87,9 +87,9 @@ class SuffixAutomaton:
             c = lanes[row, :live]
             ahead = self.step[state[:live], c]
             ended = np.flatnonzero(ahead == 0)
-            if len(ended):
+            if len(ended) and row:  # the first character opens a phrase and ends none
                 count[ended] += 1
-                ahead[ended] = np.maximum(self.step[1, c[ended]], 1)
+                ahead[ended] = self.step[1, c[ended]]  # state 0, behind an unknown character, has no way on
             state[:live] = ahead
         return count + (lengths > 0)
 
