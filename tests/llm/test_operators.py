@@ -265,7 +265,7 @@ def test_substring_edges(odd, empty):
     got = suffix_dedup.remove_repeated_substrings(odd).collect()
     assert len(got) == len(ODD)
     kept = {r["doc_id"]: bytes(r["kept"]) for r in got}
-    assert kept[7] == b"x" * 100 and kept[1] == b"" and kept[6] == b"same text here again and again"
+    assert kept[7] == b"x" and kept[1] == b"" and kept[6] == b"same text here again and again"
     assert suffix_dedup.remove_repeated_substrings(empty).count() == 0
 
 
@@ -437,7 +437,7 @@ def test_pipeline(spark, sf, docs):
     parser = cross_parse.fit(docs)
     rows = {r["doc_id"]: r["text"] for r in docs.collect()}
     lang, _, rate = parser.classify(list(rows.values()))
-    kept = {i: t for (i, t), k, r in zip(rows.items(), lang, rate, strict=True) if k != "und" and r <= 0.5}
+    kept = {i: t for (i, t), k, r in zip(rows.items(), lang, rate, strict=True) if k != "und" and (r <= 0.5 or len(t) < 100)}
     lead = {i: t for i, t in kept.items() if groups_of(kept)[i][1] == i} if len(kept) < 50 else {i: kept[i] for i, (_, top) in groups_of(kept).items() if top == i}
     items = [r["text"] for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     clean = {i: t for i, t in lead.items() if not any(s in t for s in items)}

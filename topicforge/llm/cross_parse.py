@@ -192,8 +192,8 @@ def identify_language(docs: DataFrame, parser: CrossParser | None) -> DataFrame:
     return rows.mapInPandas(predict, PREDICTED)
 
 
-def keep_identified(docs: DataFrame, parser: CrossParser | None, worst_rate: float = 0.5) -> DataFrame:
-    """docs, all columns, without those of no language: no letters, or more phrases per character than any running text needs."""
+def keep_identified(docs: DataFrame, parser: CrossParser | None, worst_rate: float = 0.5, least_chars: int = 100) -> DataFrame:
+    """docs, all columns, without those of no language: no letters, or over many characters more phrases than any running text needs."""
     if parser is None:
         return docs.filter(F.lit(False))
     shared = docs.sparkSession.sparkContext.broadcast(parser)
@@ -202,6 +202,7 @@ def keep_identified(docs: DataFrame, parser: CrossParser | None, worst_rate: flo
     def known(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in batches:
             lang, _, rate = shared.value.classify([t if isinstance(t, str) else None for t in texts])
-            yield pd.Series([k != "und" and r <= worst_rate for k, r in zip(lang, rate, strict=True)], dtype=bool)
+            short = [isinstance(t, str) and len(t) < least_chars for t in texts]
+            yield pd.Series([k != "und" and (s or r <= worst_rate) for k, r, s in zip(lang, rate, short, strict=True)], dtype=bool)
 
     return docs.filter(known(F.col("text")))

@@ -52,7 +52,9 @@ GRAM = 24
 #: Different runs of one anchor, in a batch or in all, beyond which it is dealt out by windows.
 MANY_RUNS = 512
 SEGMENT = 1 << 20
-SORT_BYTES = 1 << 21
+#: Bytes of text whose runs a worker settles together.
+GATHER = 1 << 23
+SORT_BYTES = 1 << 19
 NO_ID = (1 << 63) - 1
 
 # ---- suffix order ---------------------------------------------------------------
@@ -221,41 +223,46 @@ def _read_runs(n: int, length: int, gram: int):
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             d_of, x_of = (batch.column(k).to_numpy(zero_copy_only=False) for k in (1, 2))
-            parts = []
+            parts, size = [], 0
             for chunk in text_chunks(batch.column(3)):
                 row, lo, hi, at = runs_of(chunk.buf, chunk.offsets, length, gram)
-                if not len(row):
-                    continue
-                h = RangeHash(chunk.buf)
-                anchor = h(at, at + gram)
-                whole = mix(h(lo, hi + length) + (at - lo).astype(U64) * U64(0xA24BAED4963EE407))
-                base = chunk.offsets[row]
-                parts.append((d_of[chunk.lo + row], x_of[chunk.lo + row], anchor, whole, (lo - base).astype(np.uint32), (hi - lo).astype(np.uint8), (at - lo).astype(np.uint8)))
-            if not parts:
-                continue
-            d, x, anchor, whole, lo, more, at = (np.concatenate(c) for c in zip(*parts, strict=True))
-            order = np.lexsort((lo, x, d, whole))
-            again = np.zeros(len(d), bool)
-            same = whole[order][1:] == whole[order][:-1]
-            again[order[1:]] = same
-            # a repeated row is not earlier than itself
-            twin = again.copy()
-            twin[order[1:]] &= (d[order][1:] == d[order][:-1]) & (x[order][1:] == x[order][:-1]) & (lo[order][1:] == lo[order][:-1])
-            send = ~again
-            equal = again & ~twin
-            home = _home(d, x, n) + n
-            rows = _packed(EQUAL, home[equal], [c[equal] for c in (d, x, lo, more)])
-            idx = np.flatnonzero(send)
-            _, inverse, count = np.unique(anchor[idx], return_inverse=True, return_counts=True)
-            crowd = count[inverse] > MANY_RUNS
-            dealt = idx[crowd]
-            rows += _packed(DEALT, home[dealt], [c[dealt] for c in (d, x, anchor, lo, more, at)])
-            marks, first = np.unique(anchor[dealt], return_index=True)
-            idx = np.concatenate([idx[~crowd], dealt[first]])  # one run of such an anchor tells the others
-            mark = np.zeros(len(idx), bool)
-            mark[len(idx) - len(marks) :] = True
-            rows += _packed(RUNS, _bucket(anchor[idx], n), [*(c[idx] for c in (d, x, anchor, whole, lo, more, at)), mark])
-            yield from _table(rows).to_batches()
+                size += len(chunk.buf)
+                if len(row):
+                    h = RangeHash(chunk.buf)
+                    anchor = h(at, at + gram)
+                    whole = mix(h(lo, hi + length) + (at - lo).astype(U64) * U64(0xA24BAED4963EE407))
+                    base = chunk.offsets[row]
+                    parts.append((d_of[chunk.lo + row], x_of[chunk.lo + row], anchor, whole, (lo - base).astype(np.uint32), (hi - lo).astype(np.uint8), (at - lo).astype(np.uint8)))
+                if size >= GATHER and parts:
+                    yield from folded(parts).to_batches()
+                    parts, size = [], 0
+            if parts:
+                yield from folded(parts).to_batches()
+
+    def folded(parts: list[tuple]) -> pa.Table:
+        d, x, anchor, whole, lo, more, at = (np.concatenate(c) for c in zip(*parts, strict=True))
+        order = np.lexsort((lo, x, d, whole))
+        again = np.zeros(len(d), bool)
+        same = whole[order][1:] == whole[order][:-1]
+        again[order[1:]] = same
+        # a repeated row is not earlier than itself
+        twin = again.copy()
+        twin[order[1:]] &= (d[order][1:] == d[order][:-1]) & (x[order][1:] == x[order][:-1]) & (lo[order][1:] == lo[order][:-1])
+        send = ~again
+        equal = again & ~twin
+        home = _home(d, x, n) + n
+        rows = _packed(EQUAL, home[equal], [c[equal] for c in (d, x, lo, more)])
+        idx = np.flatnonzero(send)
+        _, inverse, count = np.unique(anchor[idx], return_inverse=True, return_counts=True)
+        crowd = count[inverse] > MANY_RUNS
+        dealt = idx[crowd]
+        rows += _packed(DEALT, home[dealt], [c[dealt] for c in (d, x, anchor, lo, more, at)])
+        marks, first = np.unique(anchor[dealt], return_index=True)
+        idx = np.concatenate([idx[~crowd], dealt[first]])  # one run of such an anchor tells the others
+        mark = np.zeros(len(idx), bool)
+        mark[len(idx) - len(marks) :] = True
+        rows += _packed(RUNS, _bucket(anchor[idx], n), [*(c[idx] for c in (d, x, anchor, whole, lo, more, at)), mark])
+        return _table(rows)
 
     return read
 
@@ -466,7 +473,7 @@ def _apply(length: int):
 def remove_repeated_substrings(docs: DataFrame, length: int = LENGTH, doc_id: str = "doc_id", text: str = "text", gram: int = GRAM) -> DataFrame:
     """KEPT of every row: its bytes, the removed spans, the bytes that stay."""
     spark = docs.sparkSession
-    n = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))  # messages between buckets number n * n at most
+    n = 3 * int(spark.conf.get("spark.sql.shuffle.partitions"))  # messages between buckets number n * n at most
     gram = min(gram, length)
     keyed = _keyed(docs, doc_id, text)
 
