@@ -75,6 +75,19 @@ def test_strategies_agree(planted, change):
     assert len(out[0]) == tokens.count() and all(0 <= z < 6 for _, z, _ in out[0].values())
 
 
+@pytest.mark.parametrize("slicer", ["greedy", "static", "dynamic"])
+def test_slices_change_no_result(planted, slicer):
+    tokens, _ = planted
+    p = LdaParams(k=6, iterations=1)
+    want = labels(train(tokens, p, EngineOptions(strategy="kernel")).state)
+    options = EngineOptions(strategy="kernel", slices=3, slicer=slicer)
+    assert labels(train(tokens, p, options).state) == want
+    owners = tp.slice_owners(tokens, options)
+    v = tp.distinct_words(tokens)
+    state = tp.init_state(tokens, p)
+    assert tp.visit(state, "word", p, [1] * 6, v, 1, False, True, 3, owners["word"]).rdd.getNumPartitions() == 3
+
+
 @pytest.mark.parametrize("how", ["alias", "scan"])
 def test_other_draws_keep_tokens(planted, how):
     tokens, _ = planted

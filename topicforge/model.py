@@ -124,14 +124,15 @@ def _run(state: DataFrame, params: LdaParams, v: int, first: int, last: int, opt
     keep = keep or tp.Versions(state.sparkSession, options.path).keep
     trace, t = list(trace), state.count()
     sums = None
+    owners = tp.slice_owners(state, options)
     for it in range(first, last + 1):
         began = time.monotonic()
         if params.n_samples > 1:
-            runs = [tp.iterate(state, params.but(seed=params.seed + 1000 * n), v, it, options, keep) for n in range(params.n_samples)]
+            runs = [tp.iterate(state, params.but(seed=params.seed + 1000 * n), v, it, options, keep, owners) for n in range(params.n_samples)]
             sums = runs
             state = runs[0]
         else:
-            state = tp.iterate(state, params, v, it, options, keep)
+            state = tp.iterate(state, params, v, it, options, keep, owners)
         spent = time.monotonic() - began
         if it % options.trace_every == 0 or it in (first, last):
             trace.append({"iteration": it, "seconds": spent, "loglik": log_joint(state, params, v), "tokens_per_s": t / spent})

@@ -81,12 +81,12 @@ class EngineOptions:
 
     strategy: 'kernel' clusters tokens and visits them in Arrow batches, 'join'
     stays in expressions, 'auto' joins the heavy words and visits the rest.
-    heavy_rows: words of more tokens than this are never clustered in one task.
+    slices, slicer: into how many slices words are dealt, and how they are balanced;
+    without slices a hash deals them.  heavy_rows: words of more tokens than this are never clustered in one task.
     """
 
     strategy: str = "auto"
     slices: int | None = None
-    sub_blocks: int = 4
     slicer: str = "greedy"
     heavy_rows: int = 2_000_000
     trace_every: int = 5

@@ -173,11 +173,17 @@ def _alias_members(z: np.ndarray, start: np.ndarray, n: int, k: int, u1: np.ndar
     return out
 
 
-def visit(state: DataFrame, side: str, params: LdaParams, ck: list[int], v: int, it: int, accept: bool = True, draw: bool = True, slices: int | None = None) -> DataFrame:
-    """A visit by kernel: tokens are dealt by word or document and sorted; a task holds one slab of whole groups."""
+def visit(state: DataFrame, side: str, params: LdaParams, ck: list[int], v: int, it: int, accept: bool = True, draw: bool = True, slices: int | None = None, owner: DataFrame | None = None) -> DataFrame:
+    """A visit by kernel: tokens are dealt by word or document and sorted; a task holds one slab of whole groups.
+
+    `owner` (key, slice) deals by balanced slices, one a task; else a hash of the key does.
+    """
     key = side
     second = ["doc", "pos"] if side == "word" else ["pos"]
-    dealt = state.repartition(slices, key) if slices else state.repartition(key)
+    if owner is not None and slices:
+        dealt = state.join(F.broadcast(owner.select(key, "slice")), key).repartitionById(slices, "slice").select(*state.columns)  # of checked size, see slice_owners
+    else:
+        dealt = state.repartition(slices, key) if slices else state.repartition(key)
     dealt = dealt.sortWithinPartitions(key, *second)
     totals = np.array(ck, float)
     m = params.m
@@ -285,18 +291,34 @@ def heavy_words(vocab: DataFrame, k: int) -> DataFrame:
     return vocab.filter(F.col("freq") > k)
 
 
-def one_visit(state: DataFrame, side: str, params: LdaParams, ck: list[int], v: int, it: int, options: EngineOptions, accept: bool = True, draw: bool = True) -> DataFrame:
+def slice_owners(tokens: DataFrame, options: EngineOptions) -> dict[str, DataFrame]:
+    """Balanced slices of words by the options' slicer; documents are light and many, so a hash deals them.
+
+    The map is broadcast in each visit; a vocabulary past the greedy slicer's bound is dealt by hash as well.
+    """
+    from topicforge.plans.partition import GREEDY_HEAD, SLICERS
+
+    if not options.slices:
+        return {}
+    freqs = cut(tokens.groupBy("word").agg(F.count(F.lit(1)).alias("freq")))
+    if freqs.count() > GREEDY_HEAD:
+        return {}
+    return {"word": cut(SLICERS[options.slicer](freqs, options.slices, 42, "word"))}
+
+
+def one_visit(state: DataFrame, side: str, params: LdaParams, ck: list[int], v: int, it: int, options: EngineOptions, accept: bool = True, draw: bool = True, owners: dict[str, DataFrame] | None = None) -> DataFrame:
+    owner = (owners or {}).get(side)
     if options.strategy == "join":
         return visit_join(state, side, params, ck, v, it, accept, draw)
     if options.strategy == "kernel" or params.k > JOIN_TOPICS:
-        return visit(state, side, params, ck, v, it, accept, draw, options.slices)
+        return visit(state, side, params, ck, v, it, accept, draw, options.slices, owner)
     sizes = state.groupBy(side).agg(F.count(F.lit(1)).alias("freq")).filter(F.col("freq") > options.heavy_rows).select(side)
     heavy = cut(sizes)  # fewer than tokens / heavy_rows keys
     if heavy.isEmpty():
-        return visit(state, side, params, ck, v, it, accept, draw, options.slices)
+        return visit(state, side, params, ck, v, it, accept, draw, options.slices, owner)
     light = state.join(heavy, side, "left_anti").select(*state.columns)
     apart = state.join(heavy, side, "left_semi").select(*state.columns)
-    return visit(light, side, params, ck, v, it, accept, draw, options.slices).unionByName(visit_join(apart, side, params, ck, v, it, accept, draw))
+    return visit(light, side, params, ck, v, it, accept, draw, options.slices, owner).unionByName(visit_join(apart, side, params, ck, v, it, accept, draw))
 
 
 def bootstrap(state: DataFrame, params: LdaParams, v: int, options: EngineOptions | None = None) -> DataFrame:
@@ -315,7 +337,7 @@ def document_phase(state: DataFrame, params: LdaParams, ck: list[int], v: int, i
     return one_visit(state, "doc", params, ck, v, it, options or EngineOptions(strategy="kernel"), "word" in params.proposals, "doc" in params.proposals)
 
 
-def iterate(state: DataFrame, params: LdaParams, v: int, it: int, options: EngineOptions | None = None, keep=cut) -> DataFrame:
+def iterate(state: DataFrame, params: LdaParams, v: int, it: int, options: EngineOptions | None = None, keep=cut, owners: dict[str, DataFrame] | None = None) -> DataFrame:
     """One iteration: both phases, or with the unfolded schedule four passes.  `keep` makes each phase's result durable."""
     options = options or EngineOptions(strategy="kernel")
     order = ("word", "doc") if params.start == "word" else ("doc", "word")
@@ -326,11 +348,11 @@ def iterate(state: DataFrame, params: LdaParams, v: int, it: int, options: Engin
             ck = totals_vector(state, params.k)
         if params.schedule == "four_pass":
             if tests:
-                state = keep(one_visit(state, side, params, ck, v, it, options, True, False))
+                state = keep(one_visit(state, side, params, ck, v, it, options, True, False, owners))
             if draws:
-                state = keep(one_visit(state, side, params, ck, v, it, options, False, True))
+                state = keep(one_visit(state, side, params, ck, v, it, options, False, True, owners))
         else:
-            state = keep(one_visit(state, side, params, ck, v, it, options, tests, draws))
+            state = keep(one_visit(state, side, params, ck, v, it, options, tests, draws, owners))
     return state
 
 
