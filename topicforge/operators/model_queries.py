@@ -361,27 +361,27 @@ def run_baseline(s, tok, name: str, p: LdaParams, sweeps: int, **options) -> lis
 @query("workload_convergence")
 def workload_convergence(s, d):
     """Likelihood by iteration and time of the sampler with 2 proposals, the main baseline with 4, and the tree sampler, both partitioned."""
-    tok, p = document_corpus(s, d), LdaParams(k=10, m=2, iterations=3)
+    tok, p = document_corpus(s, d), LdaParams(k=10, m=2, iterations=2)
     rows = _curve(s, "two_phase", train(tok, p, FAST).trace)
-    rows += run_baseline(s, tok, "cycle_mh", p, 3, m=4) + run_baseline(s, tok, "tree_gibbs", p, 3)
+    rows += run_baseline(s, tok, "cycle_mh", p, 2, m=4) + run_baseline(s, tok, "tree_gibbs", p, 2)
     return s.createDataFrame(rows, CURVE)
 
 
 @query("workload_ablation")
 def workload_ablation(s, d):
     """The ladder from the main baseline to the sampler, one proposal each."""
-    tok, p = document_corpus(s, d), LdaParams(k=10, iterations=3)
+    tok, p = document_corpus(s, d), LdaParams(k=10, iterations=2)
     rows = []
     for step, options in sequential.LADDER.items():
-        rows += [(step, *r[1:]) for r in run_baseline(s, tok, "cycle_mh", p, 3, **options)]
+        rows += [(step, *r[1:]) for r in run_baseline(s, tok, "cycle_mh", p, 2, **options)]
     return s.createDataFrame(rows + _curve(s, "e", train(tok, p, FAST).trace), CURVE)
 
 
 @query("workload_delay")
 def workload_delay(s, d):
     """Exact samplers with delayed and with instant counts."""
-    tok, p = document_corpus(s, d), LdaParams(k=8, iterations=3)
-    return s.createDataFrame(run_baseline(s, tok, "frozen_em", p, 3) + run_baseline(s, tok, "collapsed_gibbs", p, 3), CURVE)
+    tok, p = document_corpus(s, d), LdaParams(k=8, iterations=2)
+    return s.createDataFrame(run_baseline(s, tok, "frozen_em", p, 2) + run_baseline(s, tok, "collapsed_gibbs", p, 2), CURVE)
 
 
 @query("workload_short_documents")
