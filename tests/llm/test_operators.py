@@ -305,6 +305,30 @@ def test_edited_passages_are_found_and_clean_ones_left(spark, sf, rows):
     assert edit_decontam.find_contamination(df, bench.limit(0)).count() == 0 and edit_decontam.find_contamination(df.limit(0), bench).count() == 0
 
 
+@pytest.mark.parametrize("length", [5, 12, 36, 59, 200])
+def test_recall_at_the_similarity_bound(length):
+    rng = np.random.default_rng(length)
+    words = [[f"w{v}" for v in rng.integers(0, 5000, length)] for _ in range(100)]
+    index = edit_decontam.ItemIndex([(i, " ".join(w)) for i, w in enumerate(words)], edit_decontam.SIMILARITY)
+    texts = []
+    for w in words:
+        w = list(w)
+        for n, at in enumerate(sorted(rng.choice(length, length // 5, replace=False).tolist(), reverse=True)):
+            w[at : at + 1] = (["zzz"], ["zzz", w[at]], [])[n % 3]
+        texts.append(" ".join(w))
+    texts += [f"some lead words {t} and some tail words" for t in texts]
+    column = edit_decontam.pa.array(texts)
+    got = [(r, m) for chunk in edit_decontam.text_chunks(column) for r, m, *_ in index.matches(chunk)]
+    assert np.mean([(r, r % 100) in set(got) for r in range(200)]) >= 0.95
+
+
+def test_match_at_the_first_words_of_a_row():
+    item = [f"w{k}" for k in range(20)]
+    index = edit_decontam.ItemIndex([(1, " ".join(item))], edit_decontam.SIMILARITY)
+    column = edit_decontam.pa.array(["another row", " ".join(item[4:])])
+    assert {(r, m, d) for chunk in edit_decontam.text_chunks(column) for r, m, d, *_ in index.matches(chunk)} == {(1, 0, 4)}
+
+
 def test_fitting_distance():
     item, text = np.array([1, 2, 3, 4, 5]), np.array([9, 9, 1, 2, 7, 4, 5, 9])
     assert edit_decontam.fitting_distance(item, text) == (1, 7)

@@ -12,9 +12,13 @@ stretch of the document, `similarity` of the item's words or more.
 Sampled places get further apart, and windows that differ from every item at the
 first ones are not walked on, which keeps the scan at a few steps a word.  Each
 repeat starts its walk at another word of the item, so an edit near one start
-spoils one repeat only.  Recall: with a share e of words edited, a repeat of p
-places, each of which also needs the walk in step, succeeds with about
-(1 - e)^(2p); `repeats_for` gives the number for a target.
+spoils one repeat only.  All places of a walk lie within `SPAN` words, however long
+the item, so that no walk meets more edits in a longer item.
+
+Recall: items are put into classes of sizes, and a class gets walks until `recall`
+of trial copies of its items are found, with two standard errors to spare.  A trial
+copy has words replaced, inserted and deleted up to the share `edited`; that is
+1 - similarity unless stated, the most edits that still count as a match.
 
 The benchmark is read in blocks of at most `BLOCK_WORDS` words; each block is one
 pass, so what is sent to workers has a bound.
@@ -39,13 +43,24 @@ from topicforge.llm.bytesvec import U64, RangeHash, TextChunk, mix, text_chunks
 
 SIMILARITY = 0.8
 PLACES = 4
+SPAN = 8
+TRIALS = 400
+TRIAL_WORDS = 200_000
 BLOCK_WORDS = 2_000_000
 _PART = np.zeros(256, bool)
 _PART[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = True
 
 
-def repeats_for(recall: float = 0.95, edited: float = 0.15, places: int = PLACES) -> int:
-    return max(1, math.ceil(math.log(1 - recall) / math.log(1 - (1 - edited) ** (2 * places))))
+def most_edits(words: int, share: float) -> int:
+    return int(share * words + 1e-9)
+
+
+def edited_copy(item: np.ndarray, edits: int, rng: np.random.Generator) -> np.ndarray:
+    """The item after that many edits at different words: each replaced by, preceded by an unknown word, or deleted."""
+    out = item.tolist()
+    for at in sorted(rng.choice(len(item), edits, replace=False).tolist(), reverse=True):
+        out[at : at + 1] = ([0], [0, out[at]], [])[int(rng.integers(3))]
+    return np.array(out, np.int32)
 
 
 def word_hashes(chunk: TextChunk) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -78,7 +93,7 @@ def fitting_distance(item: np.ndarray, stretch: np.ndarray) -> tuple[int, int]:
 class ItemIndex:
     """The items of one block, the walks, and for each the keys of the items that are long enough."""
 
-    def __init__(self, items: list[tuple[int | None, str]], similarity: float, repeats: int, places: int = PLACES, seed: int = 7):
+    def __init__(self, items: list[tuple[int | None, str]], similarity: float, recall: float = 0.95, edited: float | None = None, places: int = PLACES, seed: int = 7):
         texts = pa.array([t for _, t in items], pa.string())
         hashes = [np.empty(0, U64)] * len(items)
         for chunk in text_chunks(texts):
@@ -97,16 +112,32 @@ class ItemIndex:
             high = 2 * low
             members = np.flatnonzero((sizes >= low) & (sizes < high))
             if len(members):
-                for r in range(repeats):
-                    self._add_walk(members, low, r * low // (2 * repeats) if low >= 8 else 0, min(places, low), rng)
+                self._add_walks(members, low, recall, 1 - similarity if edited is None else edited, min(places, low), rng)
             low = high
         # which walks a word may open, as bits, 64 walks a table
         self.openings = [np.zeros(len(self.vocabulary) + 1, U64) for _ in range(-(-len(self.walks) // 64))]
         for number, (_, _, _, allowed, _) in enumerate(self.walks):
             self.openings[number // 64][allowed[0]] |= U64(1 << number % 64)
 
+    def _add_walks(self, members: np.ndarray, size: int, recall: float, edited: float, places: int, rng: np.random.Generator) -> None:
+        """Walks from words spread over the items, until trial copies of the items are found often enough."""
+        trials = min(TRIALS, max(20, TRIAL_WORDS // (4 * size)))
+        of = members[np.arange(max(trials, 1)) * max(1, len(members) // trials) % len(members)]
+        copies = [edited_copy(self.items[m], most_edits(len(self.items[m]), edited), rng) for m in of]
+        gap = np.zeros(2 * size, np.int32)
+        words = np.concatenate([x for copy in copies for x in (copy, gap)])
+        begin = np.cumsum([0, *(len(c) + len(gap) for c in copies[:-1])])
+        missed, spread, r = np.ones(trials, bool), max(1, size - 1), 0
+        need = min(1.0, recall + 2 * math.sqrt(recall * (1 - recall) / trials))
+        while not r or 1 - missed.mean() < need:
+            self._add_walk(members, size, int(r * 0.6180339887 % 1 * spread), places, rng)
+            r += 1
+            for m, _, start in self._walked(self.walks[-1], words, np.flatnonzero(self.walks[-1][3][0][words]).astype(np.int32)):
+                trial = int(np.searchsorted(begin, start, side="right")) - 1
+                missed[trial] &= of[trial] != m
+
     def _add_walk(self, members: np.ndarray, size: int, offset: int, places: int, rng: np.random.Generator) -> None:
-        room = max(1, size - offset)
+        room = min(SPAN, max(1, size - offset))
         # the first place is the window's first word; the others lie in spans that double.  The walk moves
         # half the steps, so 2 * room steps stay inside.
         edges = np.unique(np.maximum(1, 2 * room * 0.5 ** np.arange(places - 1, -1, -1)).astype(int))
@@ -139,33 +170,35 @@ class ItemIndex:
             h = (h * 40503 + w) & 0xFFFFFF
         return (h ^ (h >> 8)) & 0xFFFF
 
-    def candidates(self, words: np.ndarray) -> set[tuple[int, int]]:
-        """(item, first word of its window): windows whose key under some walk is the item's."""
-        found: set[tuple[int, int]] = set()
-        n = len(words)
+    def candidates(self, words: np.ndarray) -> set[tuple[int, int, int]]:
+        """(item, first word of its window, first word of the walk): windows whose key under some walk is the item's."""
+        found: set[tuple[int, int, int]] = set()
         opening = [table[words] for table in self.openings]
-        for number, (offset, picks, bits, allowed, keys) in enumerate(self.walks):
-            start = np.flatnonzero(opening[number // 64] & U64(1 << number % 64)).astype(np.int32)
-            at, here = start, words[start]
-            got: list[np.ndarray] = [here.astype(np.int64)]
-            k = 1
-            for step in range(picks[-1] + 1):
-                if k < len(picks) and step == picks[k]:
-                    got.append(here)
-                    stay = np.flatnonzero(allowed[k][self._folded(got)])
-                    start, at, here = start[stay], at[stay], here[stay]
-                    got = [g[stay] for g in got]
-                    k += 1
-                if not len(start) or k == len(picks):
-                    break
-                at = at + bits[step][here]
-                here = words[np.minimum(at, n - 1)]
-            if len(start):
-                for s, key in zip(start.tolist(), zip(*[g.tolist() for g in got], strict=True), strict=True):
-                    for m in keys.get(key, ()):
-                        found.add((m, s - offset))
+        for number, walk in enumerate(self.walks):
+            found.update(self._walked(walk, words, np.flatnonzero(opening[number // 64] & U64(1 << number % 64)).astype(np.int32)))
         return found
 
+    def _walked(self, walk: tuple, words: np.ndarray, start: np.ndarray) -> Iterator[tuple[int, int, int]]:
+        """The candidates of one walk that starts at these words."""
+        offset, picks, bits, allowed, keys = walk
+        n, at, here = len(words), start, words[start]
+        got: list[np.ndarray] = [here.astype(np.int64)]
+        k = 1
+        for step in range(picks[-1] + 1):
+            if k < len(picks) and step == picks[k]:
+                got.append(here)
+                stay = np.flatnonzero(allowed[k][self._folded(got)])
+                start, at, here = start[stay], at[stay], here[stay]
+                got = [g[stay] for g in got]
+                k += 1
+            if not len(start) or k == len(picks):
+                break
+            at = at + bits[step][here]
+            here = words[np.minimum(at, n - 1)]
+        for s, key in zip(start.tolist(), zip(*[g.tolist() for g in got], strict=True), strict=True):
+            for m in keys.get(key, ()):
+                yield m, s - offset, s
+
     def matches(self, chunk: TextChunk) -> list[tuple[int, int, int, int, int]]:
         """(row of the batch, item, distance, first byte and byte behind the words that fit) of the best match of each row and item."""
         h, row, begin = word_hashes(chunk)
@@ -176,20 +209,22 @@ class ItemIndex:
         first = np.searchsorted(row, np.arange(len(chunk) + 1))
         best: dict[tuple[int, int], tuple[int, int, int]] = {}
         tried: set[tuple[int, int, int]] = set()
-        for m, s in sorted(self.candidates(words)):
+        for m, s, start in sorted(self.candidates(words)):
             item = self.items[m]
-            most = int((1 - self.similarity) * len(item) + 1e-9)
-            r = int(row[min(max(s, 0), len(row) - 1)])
-            lo, hi = max(int(first[r]), s - most), min(int(first[r + 1]), s + len(item) + most)
-            if hi - lo < len(item) - most or (m, r, s // (most + 1)) in tried:
+            most = most_edits(len(item), 1 - self.similarity)
+            r = int(row[start])
+            group = s // (most + 1)  # windows this near are one try, over all that any of them can fit
+            lo, hi = max(int(first[r]), group * (most + 1) - most), min(int(first[r + 1]), group * (most + 1) + len(item) + 2 * most)
+            if hi - lo < len(item) - most or (m, r, group) in tried:
                 continue
-            stretch = words[lo:hi]
-            if len(stretch) >= most + len(item) and s >= lo and np.array_equal(words[s : s + len(item)], item):
+            if s >= first[r] and s + len(item) <= first[r + 1] and np.array_equal(words[s : s + len(item)], item):
                 distance, end = 0, s + len(item)
             else:
-                distance, end = fitting_distance(item, stretch)
+                tried.add((m, r, group))
+                if np.isin(item, words[lo:hi]).sum() < len(item) - most:  # too many words that the stretch lacks
+                    continue
+                distance, end = fitting_distance(item, words[lo:hi])
                 end += lo
-                tried.add((m, r, s // (most + 1)))
             if distance <= most and (distance, end) < best.get((r, m), (1 << 30, 0, 0))[:2]:
                 best[r, m] = (distance, end, max(lo, end - len(item)))
         stop = np.append(begin[1:], len(chunk.buf))
@@ -207,15 +242,14 @@ def _blocks(benchmark: DataFrame, item_id: str, text: str) -> list[DataFrame]:
 
 
 def find_contamination(
-    docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, recall: float = 0.95, edited: float = 0.15, doc_id: str = "doc_id", text: str = "text"
+    docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, recall: float = 0.95, edited: float | None = None, doc_id: str = "doc_id", text: str = "text"
 ) -> DataFrame:
     """MATCHED: one row for each document row and item that occurs in it, at its best place; no shuffle."""
-    repeats = repeats_for(recall, edited)
     spark = docs.sparkSession
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     out = None
     for block in _blocks(benchmark, "item_id", "text"):
-        index = ItemIndex([(r["item_id"], r["text"]) for r in block.collect()], similarity, repeats)
+        index = ItemIndex([(r["item_id"], r["text"]) for r in block.collect()], similarity, recall, edited)
         shared = spark.sparkContext.broadcast(index)
 
         def scan(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
@@ -250,10 +284,10 @@ def _leak_test(shared):
     return leaks
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, recall: float = 0.95, edited: float = 0.15) -> DataFrame:
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, similarity: float = SIMILARITY, recall: float = 0.95, edited: float | None = None) -> DataFrame:
     """docs, all columns, without the rows in which an item occurs; each row is judged where it is read."""
     for block in _blocks(benchmark, "item_id", "text"):
-        index = ItemIndex([(r["item_id"], r["text"]) for r in block.collect()], similarity, repeats_for(recall, edited))
+        index = ItemIndex([(r["item_id"], r["text"]) for r in block.collect()], similarity, recall, edited)
         shared = docs.sparkSession.sparkContext.broadcast(index)
         docs = docs.filter(~_leak_test(shared)(F.col("text")))
     return docs
