@@ -229,6 +229,14 @@ def test_simhash_edges(odd, empty):
     assert simhash_near.near_duplicate_groups(empty).count() == 0
 
 
+def test_rows_without_id_are_deduplicated_by_text(spark):
+    texts = ["the first text without an id stays", "quite another story of seven or eight words", "a named document with its own text"]
+    table = [(None, texts[0]), (None, texts[0]), (None, texts[1]), (None, texts[2]), (5, texts[2]), (6, texts[2])]
+    df = spark.createDataFrame([(i, t, n) for n, (i, t) in enumerate(table)], "doc_id long, text string, n int")
+    got = simhash_near.keep_first(df).collect()
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in got) == sorted([(0, texts[0]), (0, texts[1]), (5, texts[2])])
+
+
 # ---- substrings ------------------------------------------------------------------------------
 
 

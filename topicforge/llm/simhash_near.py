@@ -124,13 +124,32 @@ def near_duplicate_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "
     return joined.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def _hex_fingerprint(text: str):
+    @F.pandas_udf("string")
+    def hexed(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for texts in batches:
+            yield pd.Series([f"{fingerprint(t if isinstance(t, str) else None):016x}" for t in texts], dtype=object)
+
+    return hexed(F.col(text))
+
+
 def keep_first(docs: DataFrame) -> DataFrame:
-    """The documents that lead their group, all columns; of rows that repeat a leading doc_id one stays."""
-    groups = near_duplicate_groups(docs)
-    leaders = cut(groups.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").count())
-    once, often = leaders.filter("count = 1").select("doc_id"), leaders.filter("count > 1").select("doc_id")
-    of = lambda ids: docs.join(ids.withColumnRenamed("doc_id", "_id").hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
+    """The documents that lead their group, all columns; of rows that repeat a leading doc_id one stays.
+
+    Of rows without an id one stays for each fingerprint that no id has.
+    """
+    groups = near_duplicate_groups(docs).filter(F.col("doc_id").eqNullSafe(F.col("component_id")))
+    nameless = F.when(F.col("doc_id").isNull(), F.col("fingerprint")).alias("nameless")
+    leaders = cut(groups.groupBy("doc_id", nameless).count())
+    named = leaders.filter("doc_id is not null")
+    once, often = named.filter("count = 1").select("doc_id"), named.filter("count > 1").select("doc_id")
+    of = lambda ids: docs.join(ids.withColumnRenamed("doc_id", "_id").hint("shuffle_hash"), F.col("doc_id") == F.col("_id"), "left_semi")
     kept = of(once)
     if not often.isEmpty():
         kept = kept.unionByName(of(often).dropDuplicates(["doc_id"]))
+    own = leaders.filter("doc_id is null").select("nameless")
+    if not own.isEmpty():
+        marked = docs.filter("doc_id is null").withColumn("_fp", _hex_fingerprint("text"))
+        alone = marked.join(own.hint("shuffle_hash"), F.col("_fp") == F.col("nameless"), "left_semi")
+        kept = kept.unionByName(alone.dropDuplicates(["_fp"]).drop("_fp"))
     return kept
