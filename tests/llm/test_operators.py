@@ -180,6 +180,24 @@ def test_language(spark, sf, docs, odd, empty):
     assert cross_parse.identify_language(empty, parser).count() == 0
 
 
+def test_letters_of_many_scripts_take_part():
+    rnd = random.Random(8)
+    alphabets = {"am": (0x1200, 0x1240), "el": (0x3B1, 0x3C9), "hi": (0x905, 0x939), "ja": (0x4E00, 0x5200), "ko": (0xAC00, 0xAE00), "ru": (0x430, 0x450)}
+    words = {k: ["".join(chr(rnd.randrange(*a)) for _ in range(rnd.randrange(2, 6))) for _ in range(200)] for k, a in alphabets.items()}
+    text = lambda k, n: " ".join(rnd.choice(words[k]) for _ in range(n))
+    parser = cross_parse.CrossParser({k: text(k, 2000) for k in alphabets})
+    lang, _, rate = parser.classify([text(k, 80) for k in alphabets])
+    assert lang == list(alphabets) and rate.max() < 0.5
+
+
+@pytest.mark.parametrize("dense", [0, 1 << 20])
+def test_automaton_with_pairs_equals_table(dense):
+    rng = np.random.default_rng(2)
+    text, lanes = rng.integers(1, 9, 3000), rng.integers(0, 10, (64, 40))
+    want = cross_parse.SuffixAutomaton(text, 10).phrases(lanes, np.full(40, 64))
+    assert cross_parse.SuffixAutomaton(text, 10, dense).phrases(lanes, np.full(40, 64)).tolist() == want.tolist()
+
+
 # ---- near duplicates ------------------------------------------------------------------------
 
 

@@ -10,7 +10,8 @@ of segments advance together as lanes of array operations; a phrase does not
 cross a segment's border.
 
 The automata come from a bounded sample of labelled rows: at most `chars` a
-language, of at most about `rows` documents, chosen by the hash of their ids.
+language, of at most about `rows` documents, chosen by the hash of their ids.  Every letter
+of the samples takes part.
 
 Defined results: a null text, and one without a letter, is `und` with score 0; if
 nothing is labelled, every text is `und`; ties go to the language that comes
@@ -32,6 +33,7 @@ CHARS = 60_000
 ROWS = 120
 SEGMENT = 256
 LANES_CHARS = 1 << 19
+DENSE_BYTES = 1 << 25
 
 _NOT_LETTERS = re.compile(r"[\W\d_]+")
 
@@ -42,37 +44,61 @@ def normal(text: str) -> str:
 
 
 class SuffixAutomaton:
-    """Every substring of a text, as transitions[state, symbol]; 0 where there is none, state 1 is the root."""
-
-    def __init__(self, text: np.ndarray, symbols: int):
-        size = 2 * len(text) + 2
-        step = np.zeros((size, symbols), np.int32)
-        link, length = [0] * size, [0] * size
-        last, used = 1, 2
-        for c in text.tolist():
-            new, used = used, used + 1
-            length[new] = length[last] + 1
+    """Every substring of a text of symbols from 1 on; state 1 is the root, state 0 says that there is no way on.
+
+    Transitions are a table over the letters of this text, `step[state, letter]`, if that takes at most
+    `dense` bytes; else the sorted pairs of state and letter, which grow with the text alone.
+    """
+
+    def __init__(self, text: np.ndarray, symbols: int, dense: int = DENSE_BYTES):
+        seen = np.unique(text)
+        self.letters = len(seen) + 1
+        self.local = np.zeros(symbols, np.int32)  # the letter of each symbol; 0: not in this text
+        self.local[seen] = np.arange(1, self.letters)
+        ways: list[dict[int, int]] = [{}, {}]
+        link, length = [0, 0], [0, 0]
+        last = 1
+        for c in self.local[text].tolist():
+            new = len(ways)
+            ways.append({})
+            link.append(1)
+            length.append(length[last] + 1)
             p = last
-            while p and not step[p, c]:
-                step[p, c] = new
+            while p and c not in ways[p]:
+                ways[p][c] = new
                 p = link[p]
-            if not p:
-                link[new] = 1
-            else:
-                q = int(step[p, c])
+            if p:
+                q = ways[p][c]
                 if length[q] == length[p] + 1:
                     link[new] = q
                 else:
-                    clone, used = used, used + 1
-                    length[clone] = length[p] + 1
-                    step[clone] = step[q]
-                    link[clone] = link[q]
-                    while p and step[p, c] == q:
-                        step[p, c] = clone
+                    clone = len(ways)
+                    ways.append(dict(ways[q]))
+                    link.append(link[q])
+                    length.append(length[p] + 1)
+                    while p and ways[p].get(c) == q:
+                        ways[p][c] = clone
                         p = link[p]
                     link[q] = link[new] = clone
             last = new
-        self.step = step[:used].copy()
+        pairs = np.array([(s * self.letters + c, to) for s, way in enumerate(ways) for c, to in way.items()], np.int64).reshape(-1, 2)
+        self.step = self.pairs = None
+        if 4 * len(ways) * self.letters <= dense:
+            self.step = np.zeros((len(ways), self.letters), np.int32)
+            self.step.reshape(-1)[pairs[:, 0]] = pairs[:, 1]
+        else:
+            pairs = pairs[np.argsort(pairs[:, 0])]
+            self.pairs = pairs[:, 0].copy(), pairs[:, 1].astype(np.int32)
+
+    def _ahead(self, state: np.ndarray | int, c: np.ndarray) -> np.ndarray:
+        if self.step is not None:
+            return self.step[state, c]
+        keys, to = self.pairs
+        if not len(keys):
+            return np.zeros(len(c), np.int32)
+        key = np.asarray(state, np.int64) * self.letters + c
+        at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
+        return np.where(keys[at] == key, to[at], 0).astype(np.int32)
 
     def phrases(self, lanes: np.ndarray, lengths: np.ndarray) -> np.ndarray:
         """Number of phrases of each lane; lanes: (position, lane) of symbols, lanes in falling order of length."""
@@ -84,12 +110,12 @@ class SuffixAutomaton:
             live = int(width)
             if not live:
                 break
-            c = lanes[row, :live]
-            ahead = self.step[state[:live], c]
+            c = self.local[lanes[row, :live]]
+            ahead = self._ahead(state[:live], c)
             ended = np.flatnonzero(ahead == 0)
             if len(ended) and row:  # the first character opens a phrase and ends none
                 count[ended] += 1
-                ahead[ended] = self.step[1, c[ended]]  # state 0, behind an unknown character, has no way on
+                ahead[ended] = self._ahead(1, c[ended])  # state 0, behind an unknown character, has no way on
             state[:live] = ahead
         return count + (lengths > 0)
 
@@ -101,14 +127,12 @@ class CrossParser:
         self.languages = sorted(samples)
         texts = {k: normal(v) for k, v in samples.items()}
         least = min(map(len, texts.values()), default=0)
-        letters = sorted(set("".join(texts.values())))[:250]
-        self.code = {c: i + 1 for i, c in enumerate(letters)}
-        self.table = np.zeros(0x110000, np.uint8)
-        for c, i in self.code.items():
-            self.table[ord(c)] = i
-        self.automata = [SuffixAutomaton(self._codes(texts[k][:least]), len(letters) + 1) for k in self.languages]
-        for a in self.automata:
-            a.step[:, 0] = 0  # an unknown character never continues a phrase
+        letters = sorted(set().union(*texts.values()))
+        self.table = np.zeros(0x110000, np.uint16 if len(letters) < 1 << 16 else np.uint32)
+        for i, c in enumerate(letters):
+            self.table[ord(c)] = i + 1
+        dense = min(DENSE_BYTES, (1 << 28) // max(1, len(texts)))
+        self.automata = [SuffixAutomaton(self._codes(texts[k][:least]), len(letters) + 1, dense) for k in self.languages]
 
     def _codes(self, text: str) -> np.ndarray:
         return self.table[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)]
@@ -119,7 +143,7 @@ class CrossParser:
         sizes = np.array([len(c) for c in codes], np.int64)
         per = np.maximum(-(-sizes // SEGMENT), 1)
         owner = np.repeat(np.arange(len(texts)), per)
-        flat = np.concatenate([*codes, np.zeros(SEGMENT, np.uint8)])
+        flat = np.concatenate([*codes, np.zeros(SEGMENT, self.table.dtype)])
         first = np.repeat(np.cumsum(sizes) - sizes, per)
         nth = np.arange(len(owner)) - np.repeat(np.cumsum(per) - per, per)
         begin = first + nth * SEGMENT
