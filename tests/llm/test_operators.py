@@ -198,6 +198,20 @@ def test_automaton_with_pairs_equals_table(dense):
     assert cross_parse.SuffixAutomaton(text, 10, dense).phrases(lanes, np.full(40, 64)).tolist() == want.tolist()
 
 
+def test_no_labelled_language_is_starved(spark):
+    rnd = random.Random(6)
+    words = {k: ["".join(rnd.choice("abcdefghijklmnop") for _ in range(rnd.randrange(2, 7))) for _ in range(150)] for k in ("aa", "bb", "cc")}
+    text = lambda k, n: " ".join(rnd.choice(words[k]) for _ in range(n))
+    rows = [(i, text("aa", 60), "aa") for i in range(300)]  # much
+    rows += [(1000 + i, text("bb", 3), "bb") for i in range(4000)]  # many short texts
+    rows += [(9000 + i, text("cc", 40), "cc") for i in range(6)]  # under 2,000 characters in all
+    parser = cross_parse.fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    assert parser.languages == ["aa", "bb", "cc"]
+    assert [len(a.step) > 20_000 for a in parser.automata] == [True, True, False]
+    tests = [(k, text(k, 60)) for k in words for _ in range(30)]
+    assert np.mean([a == k for a, (k, _) in zip(parser.classify([t for _, t in tests])[0], tests, strict=True)]) > 0.95
+
+
 # ---- near duplicates ------------------------------------------------------------------------
 
 

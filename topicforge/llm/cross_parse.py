@@ -1,17 +1,21 @@
 """Language identification by cross-parsing: the language whose labelled text explains a document in the fewest phrases.
 
-A suffix automaton of equally much labelled text is built per language.  A
+A suffix automaton of labelled text is built per language.  A
 document is cut greedily into phrases, each the longest match that the automaton
 knows; unknown characters are phrases of their own.  The language that needs the
-fewest phrases per character wins.
+fewest phrases per character wins.  Longer samples have longer phrases: a phrase is
+a pointer into its language's sample or a letter, so it weighs log(characters of
+the sample + letters), as a share of that of the longest sample.  Unknown characters
+weigh 1 in every language, and equally long samples 1 throughout.
 
 Texts are parsed in segments of fixed length, whole to the end, so that thousands
 of segments advance together as lanes of array operations; a phrase does not
 cross a segment's border.
 
-The automata come from a bounded sample of labelled rows: at most `chars` a
-language, of at most about `rows` documents, chosen by the hash of their ids.  Every letter
-of the samples takes part.
+The automata come from a bounded sample of labelled rows: `chars` a language, or all
+that it has, of about `rows` documents, or as many more as that takes, chosen by the
+hash of their ids (without an id, of their texts).  Every labelled language and every
+letter of the samples takes part.
 
 Defined results: a null text, and one without a letter, is `und` with score 0; if
 nothing is labelled, every text is `und`; ties go to the language that comes
@@ -21,6 +25,7 @@ table; further columns are ignored.
 
 from __future__ import annotations
 
+import math
 import re
 from collections.abc import Iterator
 
@@ -100,6 +105,10 @@ class SuffixAutomaton:
         at = np.minimum(np.searchsorted(keys, key), len(keys) - 1)
         return np.where(keys[at] == key, to[at], 0).astype(np.int32)
 
+    def unknown(self, lanes: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+        """Number of symbols of each lane that this text lacks."""
+        return ((self.local[lanes] == 0) & (np.arange(lanes.shape[0])[:, None] < lengths)).sum(0)
+
     def phrases(self, lanes: np.ndarray, lengths: np.ndarray) -> np.ndarray:
         """Number of phrases of each lane; lanes: (position, lane) of symbols, lanes in falling order of length."""
         n = lanes.shape[1]
@@ -126,19 +135,25 @@ class CrossParser:
     def __init__(self, samples: dict[str, str]):
         self.languages = sorted(samples)
         texts = {k: normal(v) for k, v in samples.items()}
-        least = min(map(len, texts.values()), default=0)
         letters = sorted(set().union(*texts.values()))
         self.table = np.zeros(0x110000, np.uint16 if len(letters) < 1 << 16 else np.uint32)
         for i, c in enumerate(letters):
             self.table[ord(c)] = i + 1
         dense = min(DENSE_BYTES, (1 << 28) // max(1, len(texts)))
-        self.automata = [SuffixAutomaton(self._codes(texts[k][:least]), len(letters) + 1, dense) for k in self.languages]
+        self.automata = [SuffixAutomaton(self._codes(texts[k]), len(letters) + 1, dense) for k in self.languages]
+        bits = [math.log(len(texts[k]) + len(letters) + 1) for k in self.languages]
+        self.weights = [b / max(bits) for b in bits]
 
     def _codes(self, text: str) -> np.ndarray:
         return self.table[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)]
 
+    @staticmethod
+    def _cost(automaton: SuffixAutomaton, weight: float, lanes: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+        phrases = automaton.phrases(lanes, lengths)
+        return phrases if weight == 1 else weight * phrases + (1 - weight) * automaton.unknown(lanes, lengths)
+
     def rates(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """(phrases per character by text and language, characters)."""
+        """(weighted phrases per character by text and language, characters)."""
         codes = [self._codes(t) for t in texts]
         sizes = np.array([len(c) for c in codes], np.int64)
         per = np.maximum(-(-sizes // SEGMENT), 1)
@@ -151,11 +166,11 @@ class CrossParser:
         order = np.argsort(-lengths, kind="stable")
         begin, lengths, owner = begin[order], lengths[order], owner[order]
         lanes = flat[np.minimum(begin[None, :] + np.arange(SEGMENT)[:, None], len(flat) - 1)]
-        counts = np.stack([np.bincount(owner, weights=a.phrases(lanes, lengths), minlength=len(texts)) for a in self.automata], 1)
+        counts = np.stack([np.bincount(owner, weights=self._cost(a, w, lanes, lengths), minlength=len(texts)) for a, w in zip(self.automata, self.weights, strict=True)], 1)
         return counts / np.maximum(sizes, 1)[:, None], sizes
 
     def classify(self, texts: list[str | None]) -> tuple[list[str], np.ndarray, np.ndarray]:
-        """(language, score, phrases per character of the best); score: how much of the phrases of the second best are saved."""
+        """(language, score, weighted phrases per character of the best); score: how much of the phrases of the second best are saved."""
         clean = [normal(t) if t else "" for t in texts]
         rates = np.ones((len(texts), len(self.languages)))
         todo = 0
@@ -185,24 +200,27 @@ def fit(docs: DataFrame, rows: int = ROWS, chars: int = CHARS) -> CrossParser |
     sizes = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not sizes:
         return None
-    ticket = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
-    drawn = F.lit(False)
-    for lang, n in sizes.items():
-        drawn = drawn | ((F.col("lang") == lang) & (ticket < int((1 << 30) * min(1.0, rows / n))))
-    sample = labelled.filter(drawn).select("lang", ticket.alias("ticket"), F.substring("text", 1, chars).alias("text"))
-    texts: dict[str, list[str]] = {k: [] for k in sizes}
-    for r in sorted(sample.limit(2 * rows * len(sizes)).collect(), key=lambda r: (r["ticket"], r["text"])):
-        texts[r["lang"]].append(r["text"])
-    joined = {k: normal(" ".join(v))[:chars] for k, v in texts.items()}
-    joined = {k: v for k, v in joined.items() if len(v) >= min(2000, max(map(len, joined.values())))}
-    return CrossParser(joined) if joined else None
+    ticket = F.pmod(F.xxhash64(F.coalesce(F.col("doc_id").cast("long"), F.xxhash64("text"))), F.lit(1 << 30)).alias("ticket")
+    joined: dict[str, str] = {}
+    want = {lang: min(1.0, rows / n) for lang, n in sizes.items()}
+    while want:  # again, with more documents, for languages whose documents were too short
+        drawn = F.lit(False)
+        for lang, share in want.items():
+            drawn = drawn | ((F.col("lang") == lang) & (ticket < math.ceil((1 << 30) * share)))
+        sample = labelled.filter(drawn).groupBy("lang", ticket).agg(F.min(F.substring("text", 1, chars)).alias("text"))
+        texts: dict[str, list[str]] = {k: [] for k in want}
+        for r in sorted(sample.collect(), key=lambda r: (r["ticket"], r["text"])):
+            texts[r["lang"]].append(r["text"])
+        joined |= {k: normal(" ".join(v))[:chars] for k, v in texts.items()}
+        want = {k: min(1.0, p * min(64.0, max(2.0, 1.3 * chars / max(1, len(joined[k]))))) for k, p in want.items() if p < 1 and len(joined[k]) < chars}
+    return CrossParser(joined)
 
 
 PREDICTED = "doc_id long, held_out boolean, lang_pred string, score double, rate double"
 
 
 def identify_language(docs: DataFrame, parser: CrossParser | None) -> DataFrame:
-    """PREDICTED of every row; no shuffle.  `rate`: phrases per character of the winner."""
+    """PREDICTED of every row; no shuffle.  `rate`: weighted phrases per character of the winner."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), held_out().alias("held_out"), F.col("text").cast("string").alias("text"))
     if parser is None:
         return rows.select("doc_id", "held_out", F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(1.0).alias("rate"))
