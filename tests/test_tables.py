@@ -110,3 +110,15 @@ def test_cache_order_of_the_samplers():
     word, z, prop = (rng.zipf(1.5, 3600) % 500), rng.integers(0, 64, 3600), rng.integers(0, 64, 3600)
     miss = {m: simulate_cache(address_trace(m, doc, word, z, prop, 64), 8 << 10) for m in ("two_phase", "cycle_mh", "tree_gibbs")}
     assert miss["two_phase"] < min(miss["cycle_mh"], miss["tree_gibbs"])
+
+
+def test_vocabulary_has_no_cap_of_its_own(spark):
+    from pyspark.sql import functions as F
+
+    from topicforge.sources import corpus as c
+
+    assert c.build_vocab(spark.range(1_000_050).select(F.col("id").cast("string").alias("term"))).count() == 1_000_050
+    tokens = spark.range(3000, numPartitions=5).select(F.concat(F.lit("t"), (F.col("id") * F.col("id") % 701).cast("string")).alias("term"))
+    whole = c.build_vocab(tokens).collect()
+    assert sorted((r["word"], r["term"], r["freq"]) for r in whole) == sorted((r["word"], r["term"], r["freq"]) for r in c.build_vocab(tokens, 1, 10_000).collect())
+    assert [r["word"] for r in sorted(whole, key=lambda r: (-r["freq"], r["term"]))] == list(range(len(whole)))

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from topicforge.functions.draws import md5_uniform
+from topicforge.plans.lineage import cut
 
 LETTERS = "[a-z]+"
 
@@ -89,16 +90,24 @@ def _frequency_classes(counts: DataFrame) -> DataFrame:
     )
 
 
-def build_vocab(tokens: DataFrame, min_count: int = 1, max_size: int = 1_000_000) -> DataFrame:
-    """(word, term, freq): ids dense from 0 in falling order of frequency, ties by term.
+def build_vocab(tokens: DataFrame, min_count: int = 1, max_size: int | None = None) -> DataFrame:
+    """(word, term, freq): ids dense from 0 in falling order of frequency, ties by term; all terms, or the first max_size.
 
     The frequency at which max_size is reached comes from the frequency classes,
     so that only max_size terms, and those as frequent as the last, are sorted.
+    Without it the terms are sorted in ranges, each numbered by a task of its own.
     """
     counts = tokens.groupBy("term").agg(F.count(F.lit(1)).alias("freq")).filter(F.col("freq") >= min_count)
+    order = [F.col("freq").desc(), F.col("term")]
+    if max_size is None:
+        ranges = cut(counts.orderBy(*order).select("term", "freq", F.spark_partition_id().alias("part")))
+        before = F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
+        base = ranges.groupBy("part").agg(F.count(F.lit(1)).alias("n")).select("part", F.coalesce(before, F.lit(0)).alias("base"))
+        inside = F.row_number().over(Window.partitionBy("part").orderBy(*order)) - 1
+        ranked = ranges.withColumn("inside", inside).join(F.broadcast(base), "part")  # a row a partition
+        return ranked.select((F.col("base") + F.col("inside")).cast("int").alias("word"), "term", "freq")
     least = _frequency_classes(counts).filter(F.col("above") < max_size).agg(F.min("freq")).first()[0]
-    order = Window.orderBy(F.col("freq").desc(), "term")
-    ranked = counts.filter(F.col("freq") >= (least or 0)).select((F.row_number().over(order) - 1).cast("int").alias("word"), "term", "freq")
+    ranked = counts.filter(F.col("freq") >= (least or 0)).select((F.row_number().over(Window.orderBy(*order)) - 1).cast("int").alias("word"), "term", "freq")
     return ranked.filter(F.col("word") < max_size)
 
 
