@@ -101,21 +101,88 @@ def test_chat_parts(spark):
 def test_structure_of_pages():
     page = """<html><head><title>t</title></head><body><nav>menu</nav><header>top</header><div class="cookie-notice">ok?</div><article><header><h1>Head &amp; line</h1></header>
     <p>One  <b>bold</b>\n text<p>Two<br>lines<script>var x="</p>"</script><ul><li>a<li>b</ul><aside>side</aside><form>f</form><section id="comments"><p>reader</p></section></article><footer>foot</footer>"""
-    found = [t for top in site_template.content_roots(site_template.parse_html(page)) for t, _ in site_template.blocks_of(top)]
-    assert found == ["Head & line", "One bold text", "Two lines", "a", "b"]
-    deep = "<div>" * 5000 + "x"
-    assert [t for t, _ in site_template.blocks_of(site_template.parse_html(deep))] == ["x"]
-    assert [t for t, _ in site_template.blocks_of(site_template.parse_html("a < b <p class='x>y'>c <!-- no --> d"))] == ["a < b", "c d"]
+    found = lambda page: [t for t, _ in site_template.blocks_of(site_template.parse_html(page))[0]]
+    assert found(page) == ["Head & line", "One bold text", "Two lines", "a", "b"]
+    assert len(site_template.blocks_of(site_template.parse_html(page))[1]) == 7
+    assert found("<div>" * 5000 + "x") == ["x"]
+    assert found("a < b <p class='x>y'>c <!-- no --> d") == ["a < b", "c d"]
+
+
+def test_deep_pages_take_linear_time_and_memory():
+    import time
+
+    began = time.monotonic()
+    nodes = site_template.parse_html("<div>a" * 40_000)
+    _, found = site_template.subtrees(nodes)
+    blocks, ruled = site_template.blocks_of(nodes)
+    assert len(blocks) == len(found) == 40_000 and not ruled and time.monotonic() - began < 20
+
+
+PAGES = "page_id long, url string, html string"
+
+
+def site(n):
+    """Pages of one host whose menu and advert have the same shape but other words on every page."""
+    rnd = random.Random(n)
+    word = lambda: "".join(rnd.choice("abcdefgh") for _ in range(5))
+    for i in range(n):
+        items = "".join(f"<li><a href=/{k}>{word()}</a></li>" for k in range(rnd.randrange(3, 7)))
+        yield i, (
+            f"<body><div id='top-{i}'><ul>{items}</ul></div><div class=box>{word()} {word()}</div><div><p>Same on every page</p></div>"
+            f"<article><h1>{word()}</h1><p>Only here {i}</p><p>Shared foot</p><aside>{word()}</aside></article><p>{word()}"
+        )
 
 
 def test_templates_go(spark):
-    page = "<body><div><p>Same on every page</p></div><article><p>Only here {i}</p><p>Shared foot</p></article></body>"
-    rows = [(i, f"http://h.example/{i}", page.replace("{i}", str(i))) for i in range(40)] + [(100, None, None), (101, "odd", ""), (102, "http://o.example/", page)]
-    got = {r["page_id"]: r for r in site_template.extract_main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
-    assert all(got[i]["text"] == f"Only here {i}" and got[i]["n_template"] == 1 for i in range(40))
-    assert got[100]["text"] == "" and got[101]["text"] == "" and got[102]["text"] == "Only here {i}\n\nShared foot"
-    nothing = spark.createDataFrame([], "page_id long, url string, html string")
-    assert site_template.extract_main_text(nothing).count() == 0
+    rows = [(i, f"http://h.example/{i}", page) for i, page in site(40)]
+    rows += [(100, None, None), (101, "odd", ""), (102, "http://o.example/", rows[3][2])]
+    rows += [(200 + k, "http://copies.example/", "<article><p>A page of which there are very many copies</p></article>") for k in range(30)]
+    got = {r["page_id"]: r for r in site_template.extract_main_text(spark.createDataFrame(rows, PAGES)).collect()}
+    for i in range(40):
+        text = got[i]["text"].split("\n\n")
+        menu = rows[i][2].count("<li>")
+        # the menu, the box, the line of every page, the paragraph behind the article, and the shared foot
+        assert text[1:] == [f"Only here {i}"] and len(text) == 2 and got[i]["n_template"] == menu + 4 and got[i]["n_rules"] == 1
+    assert got[100]["text"] == "" and got[101]["text"] == "" and got[102]["text"].endswith("Only here 3\n\nShared foot") and got[102]["n_template"] == 0
+    assert all(got[200 + k]["text"] == "A page of which there are very many copies" for k in range(30))
+    assert site_template.extract_main_text(spark.createDataFrame([], PAGES)).count() == 0
+
+
+def test_templates_of_a_mixed_host(spark):
+    """A banner of one section, in fewer than half of its host's pages; rows may repeat and columns clash."""
+    rows = [(i, f"http://h.example/{i}", f"<div>{'Section banner' if i % 5 == 0 else 'x' * (i % 4 + 1)}</div><article><p>Text {i}, and then the article goes on</p></article>", "a", 1) for i in range(200)]
+    df = spark.createDataFrame([*rows, rows[0]], PAGES + ", key string, host int")
+    got = site_template.extract_main_text(df).collect()
+    assert len(got) == 201 and all(r["text"] == f"Text {r['page_id']}, and then the article goes on" for r in got)
+    assert all(r["n_template"] == 1 for r in got)
+
+
+def test_main_text_against_brute_force(spark, sf):
+    """The registered query: every page's text by the rules alone, less subtrees that recur in most distinct pages of the host; templates are found."""
+    pages = {r["page_id"]: r for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
+    got = {r["page_id"]: r for r in queries.op2_main_text(spark, sf).collect()}
+    assert set(got) == set(pages)
+    by_host = defaultdict(dict)
+    parsed = {k: site_template.parse_html(r["html"] or "") for k, r in pages.items()}
+    for k, r in pages.items():
+        host = re.sub(r"^\w+://([^/?#:]*).*", r"\1", r["url"], flags=re.S).lower()
+        page, found = site_template.subtrees(parsed[k])
+        by_host[host].setdefault(page, []).append((k, found))
+    templates = 0
+    for groups in by_host.values():
+        n = Counter(x for members in groups.values() for x in {(kind, node) for kind, node, _ in members[0][1]})
+        need = lambda kind: max(10, len(groups) / 2 if kind == site_template.INNER_TEXT else min(len(groups) / 2, 10 + 2 * len(groups) ** 0.5))
+        for members in groups.values():
+            for k, found in members:
+                out = {at for kind, node, at in found if n[kind, node] >= need(kind)}
+                for e in parsed[k]:
+                    if e.up in out:
+                        out.add(e.at)
+                blocks, ruled = site_template.blocks_of(parsed[k])
+                assert got[k]["text"] == "\n\n".join(t for t, at in blocks if at not in out) and got[k]["n_chars"] == len(got[k]["text"])
+                assert got[k]["n_template"] == sum(at in out for _, at in blocks) + sum(at in out for at in ruled)
+                templates += got[k]["n_template"]
+    assert templates or max(map(len, by_host.values())) < 10
 
 
 # ---- quality -----------------------------------------------------------------------------

@@ -38,7 +38,7 @@ def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = site_template.extract_main_text(table(spark, sf_dir, "pages"))
-    return found.select("page_id", "url", "text", F.char_length("text").cast("long").alias("n_chars"), "n_blocks", "n_template")
+    return found.select("page_id", "url", "text", F.char_length("text").cast("long").alias("n_chars"), "n_blocks", "n_template", "n_rules")
 
 
 def op3_quality_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,14 +1,23 @@
-"""Main text of web pages: structural rules, then removal of a site's template.
-
-Each page is parsed once into a tree.  Elements that are furniture by their
-kind or name (menus, headers, footers, sidebars, notices, adverts, forms,
-scripts, styles, comments) go first.  Every remaining element subtree is hashed;
-Spark counts in how many pages of a host each hash occurs; and subtrees that
-recur across many pages of their host are deleted.  What is left is emitted
-block by block.
+"""Main text of web pages: removal of a site's template, then structural rules.
+
+A page is parsed into a tree, and the subtree of every block element of the whole
+page is hashed, before any rule: by its text, and, outside the article, also by its
+shape (kinds, names and place; equal neighbours fold into one), since a menu or an
+advert often changes its words from page to page.  Spark counts in how many pages
+of a host each hash occurs, copies of a page counting once, and subtrees that recur
+across many pages are deleted.  Inside the article, which a common shape must not
+cost anything, only equal texts count, and those in at least half of the host's
+pages.  Of what is left, elements that are furniture by their kind or name (menus,
+headers, footers, sidebars, notices, adverts, forms, scripts, styles, comments) go
+by rule, and so does what lies outside an article, if the page has one.  The rest
+is emitted block by block.
+
+A page is held as its elements with one pointer to their parents, a subtree as a
+digest of its children's digests, so memory and time follow a page's length and not
+its depth.
 
 Defined results: null html is empty and gives an empty text; a null or odd url
-has the empty host; repeated rows each count as a page and each give a row; an
+has the empty host; repeated rows count as one page and each give a row; an
 empty table gives an empty table; further columns are ignored.
 """
 
@@ -20,6 +29,7 @@ import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
 import pandas as pd
 import xxhash
 import zstandard
@@ -60,17 +70,22 @@ TAG = re.compile(
 ATTRIBUTE = re.compile(r"""([^\s=/"']+)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))|([^\s=/"']+)""")
 
 
-@dataclass
+@dataclass(slots=True)
 class Element:
+    """`at`: its number in page order; `up`: that of its parent."""
+
     tag: str
+    at: int
+    up: int
     names: str = ""
     furniture: bool = False
     children: list = field(default_factory=list)
 
 
-def parse_html(source: str) -> Element:
-    """A tree of elements and texts; forgiving about tags that are missing, crossed or cut off."""
-    root = Element("#root")
+def parse_html(source: str) -> list[Element]:
+    """A tree of elements and texts, as its elements in page order, the root first; forgiving about tags that are missing, crossed or cut off."""
+    root = Element("#root", 0, 0)
+    nodes = [root]
     stack = [root]
     at = 0
     while True:
@@ -79,7 +94,7 @@ def parse_html(source: str) -> Element:
         if text:
             stack[-1].children.append(text)
         if opens < 0:
-            return root
+            return nodes
         m = TAG.match(source, opens)
         if not m:  # a bare "<"
             stack[-1].children.append("<")
@@ -94,7 +109,8 @@ def parse_html(source: str) -> Element:
             continue
         given = m[3] or m[6] or ""
         _make_room(stack, name)
-        element = Element(name, *_named(name, given, stack))
+        element = Element(name, len(nodes), stack[-1].at, *_named(name, given, stack))
+        nodes.append(element)
         stack[-1].children.append(element)
         if name in RAW:
             end = re.compile(rf"</{re.escape(name)}\b[^>]*(?:>|\Z)", re.I).search(source, at)
@@ -164,118 +180,220 @@ def _find(root: Element, tags: tuple[str, ...]) -> list[Element]:
     return out
 
 
-def content_roots(root: Element) -> list[Element]:
-    return _find(root, ("article",)) or _find(root, ("main",)) or [root]
+def content_roots(nodes: list[Element]) -> list[Element]:
+    return _find(nodes[0], ("article",)) or _find(nodes[0], ("main",)) or [nodes[0]]
 
 
 def clean(text: str) -> str:
     return " ".join((entities.unescape(text) if "&" in text else text).split())
 
 
-def blocks_of(root: Element) -> list[tuple[str, list[int]]]:
-    """(text, hashes of the elements it lies in) of each block of the content, in page order."""
-    out: list[tuple[str, list[list[int]]]] = []
-    run: list[str] = []
+# ---- subtrees ---------------------------------------------------------------------
+
+OUTER_TEXT, INNER_TEXT, OUTER_SHAPE = range(3)
+_SILENT = frozenset([*RAW, "head", "template", "svg"])
+_WHOLE = frozenset(["#root", "html", "body"])
+_NUMBER = re.compile(r"\d+")
 
-    def flush(inside: list[list[int]]) -> None:
-        if run and (text := clean("".join(run))):
-            out.append((text, list(inside)))  # an element's cell gets its hash when the element ends
-        run.clear()
-
-    # the walk keeps its own stack: pages may nest deeper than Python recurses
-    def walk(top: Element) -> None:
-        path: list[tuple[Element, int, list[str]]] = [(top, 0, [])]
-        cells: list[list[int]] = [[]]
-        while path:
-            e, k, seen = path[-1]
-            if k < len(e.children):
-                path[-1] = (e, k + 1, seen)
-                c = e.children[k]
-                if isinstance(c, str):
-                    run.append(c)
-                    if s := " ".join(c.split()):
-                        seen.append(s)
-                elif c.furniture:
+
+def subtrees(nodes: list[Element]) -> tuple[int, list[tuple[int, int, int]]]:
+    """(digest of the page, (kind, digest, element) of its block subtrees).
+
+    A subtree whose text is all that of a larger one is told by the larger one.
+    """
+    digest = xxhash.xxh64_digest
+    n = len(nodes)
+    heads = [f"{e.tag}\x1f{_NUMBER.sub('0', e.names) if e.names else ''}".encode("utf-8", "surrogatepass") for e in nodes]
+    text, shape, size, sole = [b""] * n, [b""] * n, [0] * n, [-1] * n
+    for e in reversed(nodes):
+        if e.tag in _SILENT:
+            continue
+        parts, shapes, kids, chars = [], [], 0, 0
+        for c in e.children:
+            if isinstance(c, str):
+                if not (s := " ".join(c.split())):
                     continue
-                elif c.tag == "br" or c.tag in VOID:
-                    run.append(" ")
-                else:
-                    if c.tag in BLOCK:
-                        flush(cells)
-                    path.append((c, 0, []))
-                    cells.append([])
+                part, form = digest(s.encode("utf-8", "surrogatepass")), b"#"
+                chars += len(s)
+                kids += 2
+            elif text[c.at]:
+                part, form = text[c.at], shape[c.at] if c.tag in BLOCK else b"#"
+                chars += size[c.at]
+                sole[e.at] = c.at
+                kids += 1
+            else:
                 continue
-            path.pop()
-            if e.tag in BLOCK or not path:
-                flush(cells)
-            cell = cells.pop()
-            if path:
-                digest = "\x1e".join((e.tag, e.names, *seen))
-                if seen:
-                    cell.append(xxhash.xxh64_intdigest(digest) - (1 << 63))
-                    path[-1][2].append("\x1d" + digest + "\x1c")
+            parts.append(part)
+            if not shapes or shapes[-1] != form:
+                shapes.append(form)
+        if parts:
+            size[e.at] = chars
+            text[e.at] = digest(heads[e.at] + b"\x1e" + b"".join(parts))
+            shape[e.at] = digest(heads[e.at] + b"\x1e" + b"\x1d".join(shapes))
+        if kids != 1:
+            sole[e.at] = -1
+    roots = content_roots(nodes)
+    inside, above = np.zeros(n, bool), np.zeros(n, bool)
+    for r in roots:
+        inside[r.at] = True
+        at = r.at
+        while not above[at]:  # ends at the root, or where another article's way up went
+            above[at] = True
+            if not at:
+                break
+            at = nodes[at].up
+    place, told, out = [b""] * n, [False] * n, []
+    for e in nodes[1:]:
+        place[e.at] = digest(place[e.up] + heads[e.at])
+        inside[e.at] |= inside[e.up]
+        if not text[e.at] or e.tag not in BLOCK or e.tag in _WHOLE or above[e.at]:
+            continue
+        within = bool(inside[e.at])
+        if told[e.up] and sole[e.up] == e.at:
+            told[e.at] = True
+        else:
+            told[e.at] = True
+            out.append((INNER_TEXT if within else OUTER_TEXT, _number(text[e.at]), e.at))
+        if not within and 2 * size[e.at] <= size[0]:
+            out.append((OUTER_SHAPE, _number(digest(place[e.at] + shape[e.at])), e.at))
+    return _number(text[0]), out
+
+
+def _number(digest: bytes) -> int:
+    return int.from_bytes(digest, "big", signed=True) if digest else 0
+
 
-    walk(root)
-    return [(text, [x for cell in inside for x in cell]) for text, inside in out]
+# ---- blocks -----------------------------------------------------------------------
 
 
-PARSED = "key long, page_id long, url string, host string, payload binary, nodes array<long>"
+def runs(top: Element, left_out) -> Iterator[tuple[str, int]]:
+    """(text as in the page, element) of each run of text that no block interrupts; children that `left_out` names are passed over."""
+    run: list[str] = []
+    path: list[list] = [[top, 0]]  # the walk keeps its own stack: pages may nest deeper than Python recurses
+    while path:
+        e, k = path[-1]
+        if k < len(e.children):
+            path[-1][1] = k + 1
+            c = e.children[k]
+            if isinstance(c, str):
+                run.append(c)
+            elif c.tag in _SILENT or left_out(c):
+                continue
+            elif c.tag in VOID:
+                run.append(" ")
+            else:
+                if c.tag in BLOCK and run:
+                    yield "".join(run), e.at
+                    run.clear()
+                path.append([c, 0])
+            continue
+        path.pop()
+        if run and (e.tag in BLOCK or not path):
+            yield "".join(run), e.at
+            run.clear()
+
 
+def blocks_of(nodes: list[Element]) -> tuple[list[tuple[str, int]], list[int]]:
+    """(text, element) of each block that no rule takes, in page order; the elements of the blocks that a rule takes."""
+    roots = content_roots(nodes)
+    own = {r.at for r in roots}
+    furniture: list[Element] = []
 
-def parse_pages(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
-    """One row a page: its blocks, packed, and the distinct hashes of its content subtrees."""
+    def is_furniture(c: Element) -> bool:
+        if c.furniture:
+            furniture.append(c)
+        return c.furniture
+
+    kept = [(text, at) for r in roots for raw, at in runs(r, is_furniture) if (text := clean(raw))]
+    ruled = [] if 0 in own else [at for raw, at in runs(nodes[0], lambda c: c.at in own) if raw.strip()]
+    ruled += [at for top in furniture for raw, at in runs(top, lambda c: False) if raw.strip()]
+    return kept, ruled
+
+
+# ---- a site's templates -------------------------------------------------------------
+
+
+def _pages(pages: DataFrame, page_id: str, url: str, html: str) -> DataFrame:
     host = F.lower(F.coalesce(F.regexp_extract(F.col(url), r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1), F.lit("")))
-    rows = pages.select(
-        F.xxhash64(F.col(page_id), F.col(url), F.col(html)).alias("key"), F.col(page_id).alias("page_id"), F.col(url).alias("url"),
-        host.alias("host"), F.coalesce(F.col(html), F.lit("")).alias("html"),
+    return pages.select(
+        F.xxhash64(F.col(page_id), F.col(url), F.col(html)).alias("key"), F.col(page_id).cast("long").alias("page_id"), F.col(url).cast("string").alias("url"),
+        host.alias("host"), F.coalesce(F.col(html).cast("string"), F.lit("")).alias("html"),
     )
 
-    def parse(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        pack = zstandard.ZstdCompressor(level=3)
+
+SEEN = "key long, host string, page long, nodes array<struct<kind:tinyint,node:bigint,at:int>>"
+
+
+def page_subtrees(rows: DataFrame) -> DataFrame:
+    """SEEN of each page: its digest and those of its subtrees."""
+
+    def read(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
-            payload, nodes = [], []
-            for source in pdf.pop("html"):
-                found = [b for top in content_roots(parse_html(source)) for b in blocks_of(top)]
-                payload.append(pack.compress(json.dumps(found, ensure_ascii=False).encode("utf-8", "surrogatepass")))
-                nodes.append(sorted({h for _, inside in found for h in inside}))
-            yield pdf.assign(payload=payload, nodes=nodes)
+            got = [subtrees(parse_html(source)) for source in pdf.pop("html")]
+            nodes = [[{"kind": kind, "node": node, "at": at} for kind, node, at in found] for _, found in got]
+            yield pdf.assign(page=[page for page, _ in got], nodes=nodes)
 
-    return rows.mapInPandas(parse, PARSED)
+    return rows.select("key", "host", "html").mapInPandas(read, SEEN)
 
 
-def site_templates(parsed: DataFrame, min_pages: int = 10, share: float = 0.5) -> DataFrame:
-    """(host, node, pages): subtrees in at least min_pages pages and that share of the pages of their host."""
-    nodes = parsed.select("host", F.explode("nodes").alias("node"))
-    counted = nodes.groupBy("host", "node").agg(F.count(F.lit(1)).alias("pages")).filter(F.col("pages") >= min_pages)
-    hosts = parsed.groupBy("host").agg(F.count(F.lit(1)).alias("of"))
-    return counted.join(hosts, "host").filter(F.col("pages") >= F.col("of") * share).select("host", "node", "pages")
+def site_templates(seen: DataFrame, min_pages: int = 10, share: float = 0.5) -> DataFrame:
+    """(host, kind, node, pages): subtrees that recur in their host.
+
+    A subtree of the article does in `share` of the host's pages, and in min_pages;
+    any other in as many, or in min_pages and twice the square root of the host's pages.
+    """
+    once = seen.groupBy("host", "page").agg(F.first("nodes").alias("nodes"))  # of copies any, they have the same subtrees
+    ways = F.array_distinct(F.transform("nodes", lambda x: F.struct(x["kind"].alias("kind"), x["node"].alias("node"))))
+    counted = once.select("host", F.explode(ways).alias("n")).groupBy("host", "n.kind", "n.node").agg(F.count(F.lit(1)).alias("pages"))
+    counted = counted.filter(F.col("pages") >= min_pages)
+    hosts = once.groupBy("host").agg(F.count(F.lit(1)).alias("of"))
+    part = F.col("of") * share
+    bound = F.when(F.col("kind") == INNER_TEXT, part).otherwise(F.least(part, F.lit(float(min_pages)) + 2 * F.sqrt("of")))
+    return counted.join(hosts, "host").filter(F.col("pages") >= bound).select("host", "kind", "node", "pages")
 
 
 def extract_main_text(
     pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html", min_pages: int = 10, share: float = 0.5, salts: int = 16
 ) -> DataFrame:
-    """page_id, url, text, n_blocks, n_template (blocks that went as template)."""
-    parsed = parse_pages(pages, page_id, url, html)
-    # the hashes are few bytes a page and kept; the texts are not, they come from a second parse below
-    seen = cut(parsed.select("key", "host", "nodes"))
+    """page_id, url, text, n_blocks (that are left), n_template (that went with a template), n_rules (that went by a rule)."""
+    rows = _pages(pages, page_id, url, html)
+    # the digests are few bytes a page and kept; the texts are not, they come from a second parse below
+    seen = cut(page_subtrees(rows))
     templates = cut(site_templates(seen, min_pages, share))
     # a template of a large host recurs in very many pages: both sides are salted, the templates' being small
     salted = templates.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    nodes = seen.select("key", "host", F.explode("nodes").alias("node")).withColumn("salt", F.pmod("key", F.lit(salts)).cast("int"))
-    gone = nodes.join(salted, ["host", "node", "salt"]).groupBy("key").agg(F.collect_set("node").alias("gone"))
-    joined = parsed.select("key", "page_id", "url", "payload").join(gone.hint("shuffle_hash"), "key", "left")
+    nodes = seen.select("key", "host", F.explode("nodes").alias("n")).select("key", "host", "n.*").withColumn("salt", F.pmod("key", F.lit(salts)).cast("int"))
+    gone = nodes.join(salted, ["host", "kind", "node", "salt"]).groupBy("key").agg(F.collect_set("at").alias("gone"))
+
+    def pack(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        squeeze = zstandard.ZstdCompressor(level=3)
+        for pdf in batches:
+            payload = []
+            for source in pdf.pop("html"):
+                parsed = parse_html(source)
+                page = (*blocks_of(parsed), [e.at - e.up for e in parsed])
+                payload.append(squeeze.compress(json.dumps(page, ensure_ascii=False).encode("utf-8", "surrogatepass")))
+            yield pdf.assign(payload=payload)
+
+    packed = rows.select("key", "page_id", "url", "html").mapInPandas(pack, "key long, page_id long, url string, payload binary")
+    joined = packed.join(gone.hint("shuffle_hash"), "key", "left")
 
     def render(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         unpack = zstandard.ZstdDecompressor()
         for pdf in batches:
-            texts, n_blocks, n_gone = [], [], []
+            texts, counts = [], []
             for payload, gone in zip(pdf["payload"], pdf["gone"], strict=True):
-                blocks = json.loads(unpack.decompress(payload).decode("utf-8", "surrogatepass"))
-                out = set() if gone is None else set(gone)
-                kept = [t for t, inside in blocks if out.isdisjoint(inside)]
+                blocks, ruled, up = json.loads(unpack.decompress(payload).decode("utf-8", "surrogatepass"))
+                out = np.zeros(len(up), bool)
+                if gone is not None:
+                    out[list(gone)] = True
+                    for at, back in enumerate(up):  # parents come before their children
+                        out[at] |= out[at - back]
+                kept = [t for t, at in blocks if not out[at]]
                 texts.append("\n\n".join(kept).encode("utf-8", "replace").decode())
-                n_blocks.append(len(kept))
-                n_gone.append(len(blocks) - len(kept))
-            yield pdf[["page_id", "url"]].assign(text=texts, n_blocks=n_blocks, n_template=n_gone)
+                by_rule = sum(not out[at] for at in ruled)
+                counts.append((len(kept), len(blocks) + len(ruled) - len(kept) - by_rule, by_rule))
+            done = pd.DataFrame(counts, columns=["n_blocks", "n_template", "n_rules"], index=pdf.index)
+            yield pd.concat([pdf[["page_id", "url"]].assign(text=texts), done], axis=1)
 
-    return joined.select("page_id", "url", "payload", "gone").mapInPandas(render, "page_id long, url string, text string, n_blocks int, n_template int")
+    return joined.select("page_id", "url", "payload", "gone").mapInPandas(render, "page_id long, url string, text string, n_blocks int, n_template int, n_rules int")
