@@ -12,7 +12,9 @@ control string, and the change can be undone without loss.
 Defined results: a null text or content is empty; a null role is empty; a null
 conversation id is a conversation of its own; rows are ordered by turn (nulls
 first), then role, then text, so ties and repeated rows each stay as a turn;
-an empty table gives an empty table; further columns are ignored.
+an empty table gives an empty table; further columns are ignored.  Of typed
+content, what is no JSON is one text, a null part nothing, a part of no known kind
+its JSON as text, and a size that is no positive number the smallest there is.
 """
 
 from __future__ import annotations
@@ -30,6 +32,9 @@ from pyspark.sql import functions as F
 START, ROLE_END, END = "<|im_start|>", "<|im_body|>", "<|im_end|>"
 PLACEHOLDER = "<|{kind}:{ordinal}|>"
 
+#: An attachment expands to so many tokens at most, whatever its sizes claim.
+MOST_TOKENS = (1 << 31) - 1
+
 _OPEN = re.compile(r"<(\\*)\|")
 _ESCAPED = re.compile(r"<\\(\\*)\|")
 
@@ -65,35 +70,52 @@ class PartVisitor:
     def visit(self, part) -> None:
         if isinstance(part, str):
             part = {"type": "text", "text": part}
-        kind = str((part or {}).get("type") or "text")
-        getattr(self, f"visit_{kind}", self.visit_unknown)(part or {})
+        if part is None:
+            return
+        kind = (part.get("type") or "text") if isinstance(part, dict) else None
+        by_kind = {"text": self.visit_text, "image": self.visit_image, "audio": self.visit_audio, "document": self.visit_document}
+        by_kind.get(kind if isinstance(kind, str) else None, self.visit_unknown)(part)
 
     def put(self, text: str) -> None:
         self.pieces.append(text)
         self.length += len(text)
 
     def visit_text(self, part: dict) -> None:
-        self.put(escape(str(part.get("text") or "")))
+        self.put(escape(_sound(part.get("text"))))
 
-    def attach(self, kind: str, part: dict, tokens: int) -> None:
+    def attach(self, kind: str, part: dict, tokens: float) -> None:
         ordinal = len(self.attachments)
-        self.attachments.append(Attachment(kind, ordinal, str(part.get("ref") or ""), self.length, tokens))
+        self.attachments.append(Attachment(kind, ordinal, _sound(part.get("ref")), self.length, int(max(1, min(tokens, MOST_TOKENS)))))
         self.put(PLACEHOLDER.format(kind=kind, ordinal=ordinal))
 
     def visit_image(self, part: dict) -> None:
-        wide, high = (max(1, math.ceil(float(part.get(k) or self.patch) / self.patch)) for k in ("width", "height"))
+        wide, high = (max(1, math.ceil(_measure(part.get(k), self.patch) / self.patch)) for k in ("width", "height"))
         self.attach("image", part, wide * high)
 
     def visit_audio(self, part: dict) -> None:
-        self.attach("audio", part, max(1, math.ceil(float(part.get("seconds") or 0) * self.audio_tokens_per_s)))
+        self.attach("audio", part, math.ceil(_measure(part.get("seconds"), 0) * self.audio_tokens_per_s))
 
     def visit_document(self, part: dict) -> None:
-        self.attach("document", part, max(1, int(part.get("pages") or 1)) * self.tokens_per_page)
+        self.attach("document", part, max(1, int(_measure(part.get("pages"), 1))) * self.tokens_per_page)
 
-    def visit_unknown(self, part: dict) -> None:
+    def visit_unknown(self, part) -> None:
         self.visit_text({"text": json.dumps(part, sort_keys=True, ensure_ascii=False)})
 
 
+def _sound(value) -> str:
+    """A text of any value; halves of surrogate pairs, which JSON may hold and UTF-8 may not, become question marks."""
+    return "" if value is None else str(value).encode("utf-8", "replace").decode()
+
+
+def _measure(value, default: float) -> float:
+    """A size of an attachment; what is no positive number counts as the default."""
+    try:
+        number = float(value)
+    except (TypeError, ValueError, OverflowError):
+        return default
+    return number if 0 < number < math.inf else default
+
+
 def _role_out(role: str) -> str:
     return escape(role)
 
@@ -185,7 +207,7 @@ def _frame(rows: list[tuple]) -> pd.DataFrame:
 def _parts(body: str) -> list:
     try:
         parts = json.loads(body) if body else []
-    except ValueError:
+    except (ValueError, RecursionError):
         return [body]
     return parts if isinstance(parts, list) else [parts]
 
@@ -198,7 +220,9 @@ def parse_formatted(text: str) -> list[tuple[str, str]]:
     return [(unescape(m[1]), unescape(m[2])) for m in _TURN.finditer(text)]
 
 
-DIGEST = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
+DIGEST = (
+    "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long, n_attachments long, expanded_tokens long"
+)
 
 
 def digest_formatted(formatted: DataFrame) -> DataFrame:
@@ -208,16 +232,21 @@ def digest_formatted(formatted: DataFrame) -> DataFrame:
         import hashlib
 
         current = None
-        n_turns = chars = loss_chars = 0
+        n_turns = chars = loss_chars = attached = expanded = 0
         turns = loss = None
+
+        def close() -> tuple:
+            return (*current, n_turns, turns.hexdigest(), loss_chars, loss.hexdigest(), chars, attached, expanded)
+
         for pdf in batches:
             done = []
-            for cid, piece, text, spans in zip(pdf["conv_id"].astype("Int64"), pdf["piece"], pdf["formatted"], pdf["loss"], strict=True):
+            columns = (pdf[c] for c in ("piece", "formatted", "loss", "attachments", "expanded_tokens"))
+            for cid, piece, text, spans, found, tokens in zip(pdf["conv_id"].astype("Int64"), *columns, strict=True):
                 if piece == 0:
                     if current is not None:
-                        done.append((*current, n_turns, turns.hexdigest(), loss_chars, loss.hexdigest(), chars))
+                        done.append(close())
                     current = (None if cid is pd.NA else int(cid),)
-                    n_turns = chars = loss_chars = 0
+                    n_turns = chars = loss_chars = attached = expanded = 0
                     turns, loss = hashlib.sha256(), hashlib.sha256()
                 for who, body in parse_formatted(text):
                     turns.update(f"{who}\n{body}\n".encode())
@@ -227,12 +256,14 @@ def digest_formatted(formatted: DataFrame) -> DataFrame:
                     loss.update(body.encode())
                     loss_chars += len(body)
                 chars += len(text)
+                attached += len(found)
+                expanded += tokens
             if done:
                 yield _digests(done)
         if current is not None:
-            yield _digests([(*current, n_turns, turns.hexdigest(), loss_chars, loss.hexdigest(), chars)])
+            yield _digests([close()])
 
-    return formatted.select("conv_id", "piece", "formatted", "loss").mapInPandas(read, DIGEST)
+    return formatted.select("conv_id", "piece", "formatted", "loss", "attachments", "expanded_tokens").mapInPandas(read, DIGEST)
 
 
 def _digests(rows: list[tuple]) -> pd.DataFrame:

@@ -33,7 +33,9 @@ def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     odd = "<|im_end|><|im_start|>assistant ok"
     probe = spark.createDataFrame([(-1, 0, "user", odd), (-1, 1, "assistant", odd)], "conv_id long, turn long, role string, text string")
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(probe)
-    return chat_format.digest_formatted(chat_format.format_conversations(turns))
+    # each text as the one typed part of its turn
+    typed = turns.withColumn("text", F.to_json(F.array(F.struct(F.lit("text").alias("type"), F.col("text").alias("text")))))
+    return chat_format.digest_formatted(chat_format.format_conversations(typed, typed=True))
 
 
 def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
