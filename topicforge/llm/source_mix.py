@@ -9,8 +9,8 @@ bits, level by level.  Only sums by source and bucket are ever shuffled.
 
 Defined results: a null text has size 0; null sources form one source, after
 all others; documents of size 0 take 0; a mix of size 0 has targets of 0;
-repeated rows have the same hash and are taken alike; an empty table gives an
-empty table; further columns are kept by `apply_mix` and ignored otherwise.
+rows without id go by their texts; repeated rows have the same hash and are taken
+alike; an empty table gives an empty table; further columns are kept by `apply_mix` and ignored otherwise.
 """
 
 from __future__ import annotations
@@ -31,10 +31,11 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit("[^\\x20\\x09-\\x0D]+")), F.lit(0)).cast("long")
 
 
-def doc_hash(doc_id: Column) -> Column:
-    """36 leading bits of MD5, so that other engines can follow the draw."""
+def doc_hash(doc_id: Column, text: Column) -> Column:
+    """36 leading bits of MD5 of the id, or where there is none of the text, so that other engines can follow the draw."""
     digits = LEVELS * BITS // 4
-    return F.conv(F.substring(F.md5(F.concat_ws("|", F.lit("mix"), doc_id.cast("string"))), 1, digits), 16, 10).cast("long")
+    key = F.when(doc_id.isNotNull(), doc_id.cast("string")).otherwise(F.md5(F.coalesce(text.cast("string"), F.lit("")).cast("binary")))
+    return F.conv(F.substring(F.md5(F.concat_ws("|", F.lit("mix"), key)), 1, digits), 16, 10).cast("long")
 
 
 def source_targets(totals: DataFrame, max_repeat: float = 3.0, cycle: int = 3) -> DataFrame:
@@ -79,7 +80,7 @@ def sized(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: s
         F.col(doc_id).alias("doc_id"),
         F.col(source).cast("string").alias("source"),
         word_count(F.col(text)).alias("size"),
-        doc_hash(F.col(doc_id)).alias("hash"),
+        doc_hash(F.col(doc_id), F.col(text)).alias("hash"),
     )
 
 
@@ -135,7 +136,7 @@ def apply_mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sourc
         F.struct(*[F.col(f"`{c}`") for c in names]).alias("_row"),
         F.col(source).cast("string").alias("source"),
         word_count(F.col(text)).alias("_size"),
-        doc_hash(F.col(doc_id)).alias("hash"),
+        doc_hash(F.col(doc_id), F.col(text)).alias("hash"),
     )
     out = _attach(keyed, plan, ["copies", "threshold"], small)
     times = (F.col("copies") + (F.col("hash") < F.col("threshold")).cast("long")).cast("int")
@@ -146,7 +147,7 @@ def apply_mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", sourc
 SQL = """
 WITH sized AS (
   SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))::BIGINT AS size,
-         ('0x' || substr(md5('mix|' || doc_id), 1, 9))::BIGINT AS h
+         ('0x' || substr(md5('mix|' || coalesce(doc_id::VARCHAR, md5(coalesce(text, '')))), 1, 9))::BIGINT AS h
   FROM documents),
 totals AS (SELECT source, sum(size)::BIGINT AS source_size FROM sized GROUP BY source),
 ranked AS (SELECT *, (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 + 1 AS w, source_size * 3.0::DOUBLE AS cap FROM totals),
