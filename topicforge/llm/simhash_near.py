@@ -134,22 +134,28 @@ def _hex_fingerprint(text: str):
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """The documents that lead their group, all columns; of rows that repeat a leading doc_id one stays.
+    """The documents that lead their group, all columns; of rows that repeat a leading doc_id the one with the least text stays.
 
     Of rows without an id one stays for each fingerprint that no id has.
     """
+    names = [f"`{c}`" for c in docs.columns]
+    # the columns travel in one struct, so none of them can clash with a name used here
+    rows = docs.select(F.col("doc_id").cast("long").alias("id"), F.struct(*names).alias("row"))
+    unpack = lambda df: df.select(*[F.col("row").getField(c).alias(c) for c in docs.columns])
     groups = near_duplicate_groups(docs).filter(F.col("doc_id").eqNullSafe(F.col("component_id")))
     nameless = F.when(F.col("doc_id").isNull(), F.col("fingerprint")).alias("nameless")
     leaders = cut(groups.groupBy("doc_id", nameless).count())
     named = leaders.filter("doc_id is not null")
-    once, often = named.filter("count = 1").select("doc_id"), named.filter("count > 1").select("doc_id")
-    of = lambda ids: docs.join(ids.withColumnRenamed("doc_id", "_id").hint("shuffle_hash"), F.col("doc_id") == F.col("_id"), "left_semi")
-    kept = of(once)
+    once, often = (named.filter(f).select(F.col("doc_id").alias("lead")) for f in ("count = 1", "count > 1"))
+    of = lambda ids: rows.join(ids.hint("shuffle_hash"), F.col("id") == F.col("lead"), "left_semi")
+    kept = unpack(of(once))
     if not often.isEmpty():
-        kept = kept.unionByName(of(often).dropDuplicates(["doc_id"]))
+        least = F.struct(F.col("row").getField("text").cast("string").alias("text"), F.xxhash64("row").alias("hash"))
+        kept = kept.unionByName(unpack(of(often).groupBy("id").agg(F.min_by("row", least).alias("row"))))
     own = leaders.filter("doc_id is null").select("nameless")
     if not own.isEmpty():
-        marked = docs.filter("doc_id is null").withColumn("_fp", _hex_fingerprint("text"))
-        alone = marked.join(own.hint("shuffle_hash"), F.col("_fp") == F.col("nameless"), "left_semi")
-        kept = kept.unionByName(alone.dropDuplicates(["_fp"]).drop("_fp"))
+        marked = rows.filter("id is null").withColumn("body", F.col("row").getField("text").cast("string"))
+        marked = marked.select("row", _hex_fingerprint("body").alias("print"))
+        alone = marked.join(own.hint("shuffle_hash"), F.col("print") == F.col("nameless"), "left_semi")
+        kept = kept.unionByName(unpack(alone.groupBy("print").agg(F.min_by("row", F.xxhash64("row")).alias("row"))))
     return kept
