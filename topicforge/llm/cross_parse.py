@@ -171,6 +171,10 @@ class CrossParser:
 
     def classify(self, texts: list[str | None]) -> tuple[list[str], np.ndarray, np.ndarray]:
         """(language, score, weighted phrases per character of the best); score: how much of the phrases of the second best are saved."""
+        return self.judged(texts)[:3]
+
+    def judged(self, texts: list[str | None]) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:
+        """As `classify`, and the number of characters that were parsed."""
         clean = [normal(t) if t else "" for t in texts]
         rates = np.ones((len(texts), len(self.languages)))
         todo = 0
@@ -187,7 +191,7 @@ class CrossParser:
         score = np.clip(1 - ordered[:, 0] / np.maximum(second, 1e-9), 0, 1)
         lettered = [any(map(str.isalpha, c)) for c in clean]
         pred = [self.languages[b] if ok else "und" for b, ok in zip(best, lettered, strict=True)]
-        return pred, np.where(lettered, score, 0.0), ordered[:, 0]
+        return pred, np.where(lettered, score, 0.0), ordered[:, 0], np.array([len(c) for c in clean], float)
 
 
 def held_out() -> F.Column:
@@ -234,8 +238,13 @@ def identify_language(docs: DataFrame, parser: CrossParser | None) -> DataFrame:
     return rows.mapInPandas(predict, PREDICTED)
 
 
-def keep_identified(docs: DataFrame, parser: CrossParser | None, worst_rate: float = 0.5, least_chars: int = 100) -> DataFrame:
-    """docs, all columns, without those of no language: no letters, or over many characters more phrases than any running text needs."""
+def keep_identified(docs: DataFrame, parser: CrossParser | None, worst_rate: float = 0.5, deviations: float = 3.0) -> DataFrame:
+    """docs, all columns, without those of no language: no letters, or more phrases than any running text needs.
+
+    A text of n characters needs at most worst_rate * n phrases, give or take
+    `deviations` times sqrt(n), the spread of such counts; one rule for all lengths.
+    Rows of the same text are judged alike; without any labelled language all rows go.
+    """
     if parser is None:
         return docs.filter(F.lit(False))
     shared = docs.sparkSession.sparkContext.broadcast(parser)
@@ -243,8 +252,8 @@ def keep_identified(docs: DataFrame, parser: CrossParser | None, worst_rate: flo
     @F.pandas_udf("boolean")
     def known(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in batches:
-            lang, _, rate = shared.value.classify([t if isinstance(t, str) else None for t in texts])
-            short = [isinstance(t, str) and len(t) < least_chars for t in texts]
-            yield pd.Series([k != "und" and (s or r <= worst_rate) for k, r, s in zip(lang, rate, short, strict=True)], dtype=bool)
+            lang, _, rate, chars = shared.value.judged([t if isinstance(t, str) else None for t in texts])
+            running = rate * chars <= worst_rate * chars + deviations * np.sqrt(chars)
+            yield pd.Series((np.array(lang, object) != "und") & running, dtype=bool)
 
     return docs.filter(known(F.col("text")))
