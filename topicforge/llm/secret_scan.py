@@ -1,14 +1,20 @@
 """Secret scanning through a trigram inverted index, in DataFrame expressions only.
 
 From each rule's regular expression a Boolean query over trigrams follows: AND
-along a sequence, OR across alternatives.  One scan of the texts writes the
-postings of those trigrams that the queries name, (trigram, document); they are
-intersected by document as sets of bits; and only documents that satisfy a
-rule's query are searched by its expression.  A rule without mandatory trigrams
-(a run of hexadecimal digits) searches every document.
+along a sequence, OR across alternatives.  The trigrams that the queries name are
+looked up in each text; a document's postings, one bit a trigram, are intersected
+as the queries say; and only documents that satisfy a rule's query are searched by
+its expression.  A rule without mandatory trigrams (a run of hexadecimal digits)
+searches every document.
+
+All postings of a document come from its one row, so `scan_secrets` intersects them
+where the row is read and sends no text anywhere.  `trigram_index` and `intersect`
+are the same index as a table, for rules that are to be searched for again later.
 
 Positions come from the pieces between matches: a match starts after the code
-points of all pieces and matches before it.
+points of all pieces and matches before it.  These sums are taken in blocks of
+about the square root of the number of matches, as arrays can't be appended to in
+place.
 
 Defined results: a null text is empty; a null doc_id is an id like any other;
 repeated rows each give a row; an empty table gives an empty table; further
@@ -27,8 +33,12 @@ from pyspark.sql import functions as F
 GRAM = 3
 #: More alternatives than this are not multiplied out; the part then asks for nothing.
 MOST_ALTERNATIVES = 64
-#: A text of a conjunction asks for its first trigrams only; fewer conditions keep every match.
-MOST_GRAMS = 4
+#: A text of a conjunction asks for so many of its trigrams, of rare letters first; fewer conditions keep every match.
+MOST_GRAMS = 2
+#: Trigrams of one word of bits.
+WORD = 62
+# Characters from rare to frequent in running text and code.
+RARE = "zqxjkvbpygfw"
 
 
 @dataclass(frozen=True)
@@ -122,8 +132,13 @@ def _all_strings(items) -> list[str] | None:
     return sorted(set(out))
 
 
+def _rarest(text: str) -> list[str]:
+    grams = dict.fromkeys(text[i : i + GRAM] for i in range(len(text) - GRAM + 1))
+    return sorted(grams, key=lambda g: (-sum(not c.isalpha() or c in RARE for c in g), g))[:MOST_GRAMS]
+
+
 def _of_strings(strings: list[str]) -> object:
-    return _both("or", [_both("and", [s[i : i + GRAM] for i in range(len(s) - GRAM + 1)][:MOST_GRAMS]) for s in strings])
+    return _both("or", [_both("and", _rarest(s)) for s in strings])
 
 
 def _query(items) -> object:
@@ -158,26 +173,60 @@ def trigrams_of(query) -> set[str]:
     return {query} if isinstance(query, str) else set().union(*(trigrams_of(q) for q in query[1:]))
 
 
-def _holds(query, mask: Column, bit: dict[str, int]) -> Column:
+def _holds(query, words: list[Column], bit: dict[str, int]) -> Column:
     if query is True:
         return F.lit(True)
     if isinstance(query, str):
-        return mask.bitwiseAND(F.lit(1 << bit[query])) != 0
-    parts = [_holds(q, mask, bit) for q in query[1:]]
+        at = bit[query]
+        return words[at // WORD].bitwiseAND(F.lit(1 << at % WORD)) != 0
+    parts = [_holds(q, words, bit) for q in query[1:]]
     out = parts[0]
     for p in parts[1:]:
         out = (out & p) if query[0] == "and" else (out | p)
     return out
 
 
+def _marks(words: list[Column], rules: tuple[Rule, ...], grams: list[str]) -> Column:
+    """The numbers of the rules, as bits, whose query holds."""
+    bit = {g: i for i, g in enumerate(grams)}
+    marks = F.lit(0).cast("long")
+    for i, r in enumerate(rules):
+        query = trigram_query(r.pattern)
+        if query is not True:
+            marks = marks.bitwiseOR(F.when(_holds(query, words, bit), F.lit(1 << i)).otherwise(F.lit(0)).cast("long"))
+    return marks
+
+
+def named_trigrams(rules: tuple[Rule, ...]) -> list[str]:
+    if len(rules) > WORD:
+        raise ValueError(f"one word of bits holds {WORD} rules; scan in several passes")
+    return sorted(set().union(*(trigrams_of(trigram_query(r.pattern)) for r in rules)))
+
+
 # ---- index, intersection, verification --------------------------------------
 
 
+def _postings(text: Column, grams: list[str]) -> Column:
+    """The trigrams that a text has, letters in either case, as words of bits."""
+
+    def found(low: Column) -> Column:
+        words = []
+        for k in range(0, max(1, len(grams)), WORD):
+            word = F.lit(0).cast("long")
+            for i, g in enumerate(grams[k : k + WORD]):
+                word = word.bitwiseOR(F.when(F.contains(low, F.lit(g)), F.lit(1 << i)).otherwise(F.lit(0)).cast("long"))
+            words.append(word)
+        return F.array(*words)
+
+    # bound in a lambda, the text is put in lower case once and not once a trigram
+    return F.transform(F.array(F.lower(text)), found)[0]
+
+
 def trigram_index(docs: DataFrame, grams: list[str], key: str = "doc_id", text: str = "text") -> DataFrame:
     """Postings (gram: its number in `grams`, key) of the given trigrams, letters in either case."""
-    low = F.lower(F.col(text))
-    present = F.array_compact(F.array(*[F.when(F.contains(low, F.lit(g)), F.lit(i)) for i, g in enumerate(grams)]))
-    return docs.select(F.col(key), F.explode(present).alias("gram"))
+    held = docs.select(F.col(key), _postings(F.coalesce(F.col(text), F.lit("")), grams).alias("words"))
+    bit = lambda i: F.get("words", (i / WORD).cast("int")).bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), i % WORD)) != 0
+    return held.select(key, F.explode(F.filter(F.sequence(F.lit(0), F.lit(max(0, len(grams) - 1))), bit)).alias("gram"))
 
 
 def intersect(postings: DataFrame, rules: tuple[Rule, ...], grams: list[str], key: str = "doc_id") -> DataFrame:
@@ -185,16 +234,32 @@ def intersect(postings: DataFrame, rules: tuple[Rule, ...], grams: list[str], ke
 
     A document's postings come from one row, so partial aggregation folds them before the exchange.
     """
-    if len(grams) > 63:
-        raise ValueError("one word of bits holds 63 trigrams; split the rules")
-    bit = {g: i for i, g in enumerate(grams)}
-    held = postings.groupBy(key).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("gram"))).alias("mask"))
-    marks = F.lit(0).cast("long")
-    for i, r in enumerate(rules):
-        query = trigram_query(r.pattern)
-        if query is not True:
-            marks = marks.bitwiseOR(F.when(_holds(query, F.col("mask"), bit), F.lit(1 << i)).otherwise(F.lit(0)).cast("long"))
-    return held.select(key, marks.alias("candidate")).filter("candidate != 0")
+    parts = range(-(-len(grams) // WORD))
+    one = lambda k: F.when((F.col("gram") / WORD).cast("int") == k, F.call_function("shiftleft", F.lit(1).cast("long"), F.col("gram") % WORD)).otherwise(F.lit(0))
+    held = postings.groupBy(key).agg(*[F.bit_or(one(k)).alias(f"word{k}") for k in parts])
+    return held.select(key, _marks([F.col(f"word{k}") for k in parts], rules, grams).alias("candidate")).filter("candidate != 0")
+
+
+def _sums(sizes: Column) -> Column:
+    """Array of (start, end) of the matches, from an array of (gap before, length), in time of n * sqrt(n)."""
+    step = F.greatest(F.lit(64), F.ceil(F.sqrt(F.size(sizes))).cast("int"))
+    last = (F.greatest(F.size(sizes), F.lit(1)) - 1) / step
+    blocks = F.transform(F.sequence(F.lit(0), F.floor(last).cast("int")), lambda c: F.slice(sizes, c * step + 1, step))
+    totals = F.transform(blocks, lambda b: F.aggregate(b, F.lit(0), lambda n, x: n + x["g"] + x["m"]))
+    none = F.array().cast("array<struct<start:int,end:int>>")
+    bases = F.aggregate(
+        totals, F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("out")),
+        lambda acc, n: F.struct((acc["at"] + n).alias("at"), F.array_append(acc["out"], acc["at"]).alias("out")),
+    )["out"]
+    walked = lambda block, base: F.aggregate(
+        block, F.struct(base.alias("at"), none.alias("out")),
+        lambda acc, x: F.struct(
+            (acc["at"] + x["g"] + x["m"]).alias("at"),
+            F.array_append(acc["out"], F.struct((acc["at"] + x["g"]).alias("start"), (acc["at"] + x["g"] + x["m"]).alias("end"))).alias("out"),
+        ),
+    )["out"]
+    # bound in a lambda: blocks and bases are made once
+    return F.transform(F.array(F.struct(blocks.alias("b"), bases.alias("a"))), lambda t: F.flatten(F.zip_with(t["b"], t["a"], walked)))[0]
 
 
 def _spans(text: Column, rule: Rule) -> Column:
@@ -202,24 +267,15 @@ def _spans(text: Column, rule: Rule) -> Column:
     pattern = F.lit(rule.pattern)
     found = F.regexp_extract_all(text, pattern, F.lit(0))
     gaps = F.split(text, rule.pattern, -1)
-    sizes = F.zip_with(
-        F.slice(F.transform(gaps, F.char_length), 1, F.size(found)), F.transform(found, F.char_length), lambda g, m: F.struct(g.alias("g"), m.alias("m"))
-    )
-    empty = F.array().cast("array<struct<start:int,end:int>>")
-    walked = F.aggregate(
-        sizes,
-        F.struct(F.lit(0).alias("at"), empty.alias("out")),
-        lambda acc, x: F.struct(
-            (acc["at"] + x["g"] + x["m"]).alias("at"),
-            F.array_append(acc["out"], F.struct((acc["at"] + x["g"]).alias("start"), (acc["at"] + x["g"] + x["m"]).alias("end"))).alias("out"),
-        ),
-    )["out"]
+    pairs = F.arrays_zip(F.transform(gaps, F.char_length).alias("g"), F.transform(found, F.char_length).alias("m"))
+    sizes = F.slice(pairs, F.lit(1), F.size(pairs) - 1)  # the last piece has no match behind it
+    walked = F.transform(F.array(sizes), _sums)[0]
     if rule.least > 1:
         parts = F.transform(F.regexp_extract_all(text, pattern, F.lit(rule.part)), F.char_length)
         walked = F.transform(
             F.filter(F.arrays_zip(walked.alias("s"), parts.alias("n")), lambda x: x["n"] >= F.lit(rule.least)), lambda x: x["s"]
         )
-    return F.when(F.regexp_like(text, pattern), walked).otherwise(empty)
+    return F.when(F.regexp_like(text, pattern), walked).otherwise(F.array().cast("array<struct<start:int,end:int>>"))
 
 
 def _ranked(spans: Column, rank: int, kind: str) -> Column:
@@ -227,21 +283,28 @@ def _ranked(spans: Column, rank: int, kind: str) -> Column:
 
 
 def scan_secrets(docs: DataFrame, rules: tuple[Rule, ...] = RULES, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, spans: array of (start, rank, kind, end), by start, then in the rules' order."""
-    queries = [trigram_query(r.pattern) for r in rules]
-    grams = sorted(set().union(*(trigrams_of(q) for q in queries)))
-    rows = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    rows = rows.withColumn("row_key", F.struct(F.col("doc_id"), F.xxhash64("text")))
-    keys = intersect(trigram_index(rows, grams, "row_key"), rules, grams, "row_key").withColumnRenamed("row_key", "key")
-    # structs are equal where their fields are, null to null; the candidates are the side to hash, so no text is sorted
-    joined = rows.join(keys.hint("shuffle_hash"), F.col("row_key") == F.col("key"), "left")
-    mask = F.coalesce("candidate", F.lit(0))
+    """doc_id, spans: array of (start, rank, kind, end), by start, then in the rules' order; no exchange."""
+    grams = named_trigrams(rules)
+    body = F.coalesce(F.col(text).cast("string"), F.lit(""))
+    rows = docs.select(F.col(doc_id).alias("doc_id"), body.alias("text"), _postings(body, grams).alias("words"))
+    words = [F.get("words", F.lit(k)) for k in range(max(1, -(-len(grams) // WORD)))]
+    return _verified(rows.withColumn("candidate", _marks(words, rules, grams)), rules)
+
+
+def scan_indexed(docs: DataFrame, postings: DataFrame, rules: tuple[Rule, ...], grams: list[str], doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """As `scan_secrets`, of documents with ids of their own, by an index that `trigram_index` made earlier of trigrams with all those named."""
+    keys = intersect(postings, rules, grams, doc_id).withColumnRenamed(doc_id, "_key")
+    rows = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
+    return _verified(rows.join(keys, F.col("doc_id").eqNullSafe(F.col("_key")), "left").withColumn("candidate", F.coalesce("candidate", F.lit(0))), rules)
+
+
+def _verified(rows: DataFrame, rules: tuple[Rule, ...]) -> DataFrame:
     none = F.array().cast("array<struct<start:int,rank:int,kind:string,end:int>>")
     per_rule = []
-    for i, (r, q) in enumerate(zip(rules, queries, strict=True)):
+    for i, r in enumerate(rules):
         found = _ranked(_spans(F.col("text"), r), i, r.kind)
-        per_rule.append(found if q is True else F.when(mask.bitwiseAND(F.lit(1 << i)) != 0, found).otherwise(none))
-    return joined.select("doc_id", F.array_sort(F.concat(*per_rule)).alias("spans"))
+        per_rule.append(found if trigram_query(r.pattern) is True else F.when(F.col("candidate").bitwiseAND(F.lit(1 << i)) != 0, found).otherwise(none))
+    return rows.select("doc_id", F.array_sort(F.concat(*per_rule)).alias("spans"))
 
 
 def listed(spans: Column) -> Column:
