@@ -12,20 +12,26 @@ bytes hold:
 1. Every window of `length` bytes picks its least k-gram by hash as its anchor.
    Equal windows pick the same anchor at the same place, so they meet under its
    hash.  Consecutive windows with one anchor form a run: a short piece of text.
-2. Runs are compared by the hashes of their anchor and of their whole text.  A run
-   that an earlier one equals has only earlier matches; an anchor that no other
-   run has gives none.  Both are settled by 24 bytes a run, first in each batch
-   (so a passage in very many documents is folded where it is read), then by anchor.
+2. Copies fold first: of runs that are equal, by the hashes of their anchor and of
+   their whole text (128 bits together), all but the first have only earlier
+   matches, and an anchor that no other run has gives none.  Both are settled by 24
+   bytes a run, first in each batch (so a passage in very many documents is folded
+   where it is read), then by anchor.
 3. Of the other runs the text itself goes to the anchor's bucket.  There the
-   suffixes at window starts are put in suffix order by prefix doubling to the
-   depth of `length`, and previous and next smaller positions in that order tell
-   which windows have an earlier match.  An anchor with very many different runs
-   is dealt out by whole windows instead, folded likewise, so no bucket holds more
-   than a bounded group of suffixes that must be sorted together.
+   suffixes at window starts are put in suffix order by prefix doubling over their
+   bytes, to the depth of `length`; common prefixes of neighbours follow from the
+   same ranks; and the previous and the next smaller position of each suffix in
+   that order, with the least common prefix on the way, give its longest previous
+   factor (cut off at `length`).  An anchor with very many different runs is dealt
+   out by whole windows instead, folded likewise, whose order is that of their
+   hashes (again 128 bits with their anchor's) and whose factors are whole windows
+   or nothing, so no bucket holds more than a bounded group of suffixes that must
+   be sorted together.
 4. Verdicts return to the documents, as ranges of window starts.
 
-Exchanges carry packed arrays; the number of buckets follows
-spark.sql.shuffle.partitions.
+Exchanges carry packed arrays.  The number of buckets follows the bytes of text,
+`BUCKET_BYTES` a bucket, whatever the number of partitions, so what a worker holds
+at a time doesn't grow with the input.
 
 Defined results: a null text is empty; texts below `length` bytes lose nothing; a
 null doc_id comes after all ids; rows that share a doc_id but differ in text are
@@ -54,14 +60,16 @@ MANY_RUNS = 512
 SEGMENT = 1 << 20
 #: Bytes of text whose runs a worker settles together.
 GATHER = 1 << 23
+#: Text of a bucket; a worker holds one bucket at a time.
+BUCKET_BYTES = 1 << 23
 SORT_BYTES = 1 << 19
 NO_ID = (1 << 63) - 1
 
 # ---- suffix order ---------------------------------------------------------------
 
 
-def suffix_ranks(data: np.ndarray, depth: int) -> np.ndarray:
-    """Ranks of all suffixes by their first `depth` bytes (padding below all bytes), by prefix doubling."""
+def suffix_ranks(data: np.ndarray, depth: int) -> list[tuple[int, np.ndarray]]:
+    """(width, ranks of all suffixes by their first `width` bytes), width doubling up to `depth`; padding is below all bytes."""
     n = len(data)
     padded = np.concatenate([data.astype(np.uint16) + 1, np.zeros(4, np.uint16)])
     width = min(4, depth)
@@ -69,69 +77,97 @@ def suffix_ranks(data: np.ndarray, depth: int) -> np.ndarray:
     for k in range(width):
         key = key << U64(16) | padded[k : k + n].astype(np.uint64)
     rank = np.unique(key, return_inverse=True)[1].astype(np.uint64) + U64(1)
+    levels = [(width, rank.astype(np.int32))]
     while width < depth:
         shift = min(width, depth - width)
         ahead = np.zeros(n, np.uint64)
         ahead[: max(0, n - shift)] = rank[shift:]
         rank = np.unique(rank << U64(32) | ahead, return_inverse=True)[1].astype(np.uint64) + U64(1)
         width += shift
-    return rank.astype(np.int64) - 1
+        levels.append((width, rank.astype(np.int32)))
+    return levels
+
+
+def common_prefixes(data: np.ndarray, levels: list[tuple[int, np.ndarray]], order: np.ndarray) -> np.ndarray:
+    """Bytes that each suffix of `order` shares with the one before it, up to the depth of the ranks; the first shares none."""
+    n, out = len(data), np.zeros(len(order), np.int64)
+    depth, last = levels[-1]
+    same = last[order[1:]] == last[order[:-1]]
+    out[1:][same] = depth
+    open_ = np.flatnonzero(~same) + 1
+    p, q = order[open_], order[open_ - 1]
+    got = np.zeros(len(open_), np.int64)
+    # whole powers first; the same width may fit again at the end, where the last doubling was cut short
+    for width, rank in [*levels[-2::-1], *levels[:1] * 2]:
+        a, b = p + got, q + got
+        inside = np.maximum(a, b) < n
+        a, b = np.minimum(a, n - 1), np.minimum(b, n - 1)
+        got += width * (inside & (rank[a] == rank[b]))
+    for _ in range(3):
+        a, b = p + got, q + got
+        inside = np.maximum(a, b) < n
+        got += inside & (data[np.minimum(a, n - 1)] == data[np.minimum(b, n - 1)])
+    out[open_] = np.minimum(got, depth)
+    return out
+
+
+def _to_smaller(place: np.ndarray, common: np.ndarray, least: int) -> np.ndarray:
+    """For entries in suffix order the prefix they share with the nearest entry before them at a smaller place; below `least` 0 will do.
+
+    An entry first looks at its neighbour; as long as that one's place is not
+    smaller it goes on to where that one points by now, since everything in
+    between is at larger places still.  All entries step together.
+    """
+    at = np.arange(-1, len(place) - 1)
+    low = common.copy()
+    low[:1] = 0
+    live = np.flatnonzero((low >= least) & (at >= 0))
+    live = live[place[at[live]] >= place[live]]
+    while len(live):
+        over = at[live]
+        low[live] = np.minimum(low[live], low[over])
+        at[live] = at[over]
+        end = at[live] < 0
+        low[live[end]] = 0
+        live = live[~end & (low[live] >= least)]
+        live = live[place[at[live]] >= place[live]]
+    # where the search stopped early, what is left is below `least`
+    return np.where(low >= least, low, 0)
+
+
+def previous_factors(place: np.ndarray, common: np.ndarray, least: int = 1) -> np.ndarray:
+    """Longest previous factors of entries in suffix order: the longer prefix shared with the previous or the next entry of a smaller place.
+
+    `common`: what an entry shares with the one before it.  Entries of the same
+    place (rows that repeat) are not earlier than each other.
+    """
+    if not len(place):
+        return np.zeros(0, np.int64)
+    behind = np.append(common[1:], 0)[::-1]
+    return np.maximum(_to_smaller(place, common, least), _to_smaller(place[::-1], behind, least)[::-1])
 
 
-def longest_previous_factor(data: bytes) -> np.ndarray:
-    """LPF of one text: for each position the longest match with an earlier start, from the smaller positions before and after it in suffix order."""
+def longest_previous_factor(data: bytes, depth: int | None = None) -> np.ndarray:
+    """LPF of one text: for each position the longest match, of at most `depth` bytes, with an earlier start."""
     buf = np.frombuffer(data, np.uint8)
-    n = len(buf)
-    if not n:
+    if not len(buf):
         return np.zeros(0, np.int64)
-    order = np.argsort(suffix_ranks(buf, n), kind="stable").tolist()
-    place = [0] * n
-    for k, p in enumerate(order):
-        place[p] = k
-    common = [0] * n  # with the suffix before it in order
-    h = 0
-    for p in range(n):
-        if place[p]:
-            q = order[place[p] - 1]
-            while p + h < n and q + h < n and data[p + h] == data[q + h]:
-                h += 1
-            common[place[p]] = h
-            h = max(0, h - 1)
-        else:
-            h = 0
-    out = np.zeros(n, np.int64)
-    stack: list[tuple[int, int]] = []  # (position, least common prefix back to the entry below)
-    for k in range(n + 1):
-        p, low = (order[k], common[k]) if k < n else (-1, 0)
-        while stack and stack[-1][0] > p:
-            q, below = stack.pop()
-            out[q] = max(out[q], low, below)  # to its next and to its previous smaller position
-            low = min(low, below)
-        stack.append((p, low))
+    levels = suffix_ranks(buf, min(len(buf), depth or len(buf)))
+    order = np.argsort(levels[-1][1], kind="stable")
+    out = np.zeros(len(buf), np.int64)
+    out[order] = previous_factors(order, common_prefixes(buf, levels, order))
     return out
 
 
-def has_earlier(rank: np.ndarray, d: np.ndarray, x: np.ndarray, s: np.ndarray) -> np.ndarray:
-    """Whether an equal rank stands at a smaller place (d, x, s).
-
-    In suffix order, ties by place, an entry with an equal neighbour before it has
-    a previous smaller position at full depth; no later neighbour can be smaller.
-    """
-    order = np.lexsort((s, x, d, rank))
-    same = rank[order][1:] == rank[order][:-1]
-    moved = (d[order][1:] != d[order][:-1]) | (x[order][1:] != x[order][:-1]) | (s[order][1:] != s[order][:-1])
-    out = np.zeros(len(rank), bool)
-    # an entry at the very place of the one before it (a repeated row) is judged as that one
-    earlier = False
-    flags = np.zeros(len(rank), bool)
-    flags[1:] = same & moved
-    if (same & ~moved).any():
-        for k in range(1, len(rank)):
-            earlier = flags[k - 1]
-            if same[k - 1] and not moved[k - 1]:
-                flags[k] = earlier
-    out[order] = flags
-    return out
+def _places(d: np.ndarray, x: np.ndarray, s: np.ndarray) -> np.ndarray:
+    """Numbers in the order of (d, x, s); s is below 2^32."""
+    _, first, doc = np.unique(d, return_index=True, return_inverse=True)
+    if (x[first][doc] != x).any():  # texts that share an id
+        order = np.lexsort((x, d))
+        step = np.append(0, (np.diff(d[order]) != 0) | (np.diff(x[order]) != 0)).cumsum()
+        doc = np.empty(len(d), np.int64)
+        doc[order] = step
+    return doc.astype(np.int64) << 32 | s.astype(np.int64)
 
 
 # ---- runs -------------------------------------------------------------------------
@@ -241,9 +277,9 @@ def _read_runs(n: int, length: int, gram: int):
 
     def folded(parts: list[tuple]) -> pa.Table:
         d, x, anchor, whole, lo, more, at = (np.concatenate(c) for c in zip(*parts, strict=True))
-        order = np.lexsort((lo, x, d, whole))
+        order = np.lexsort((lo, x, d, whole, anchor))
         again = np.zeros(len(d), bool)
-        same = whole[order][1:] == whole[order][:-1]
+        same = (whole[order][1:] == whole[order][:-1]) & (anchor[order][1:] == anchor[order][:-1])
         again[order[1:]] = same
         # a repeated row is not earlier than itself
         twin = again.copy()
@@ -355,21 +391,22 @@ def _cut_pieces(n: int, length: int):
             held[:] = [p.tobytes() for part in cols[6] for p in part]
             out += _packed(PIECES, _bucket(flat[2], n), [*flat, held])
         if (got := _unpacked(table, DEALT)) is not None:
-            cols = [[] for _ in range(4)]
-            for (d, x), (_, lo, more, at) in _by_document(got):
+            cols = [[] for _ in range(5)]
+            for (d, x), (anchor, lo, more, at) in _by_document(got):
                 text = np.frombuffer(texts.text((d, x)), np.uint8)
                 size = more.astype(np.int64) + 1
                 s = np.repeat(lo.astype(np.int64) - (np.cumsum(size) - size), size) + np.arange(size.sum())
-                s = np.unique(s)
-                for c, v in zip(cols, (np.full(len(s), d), np.full(len(s), x), RangeHash(text)(s, s + length), s.astype(np.uint32)), strict=True):
+                s, first = np.unique(s, return_index=True)
+                window = RangeHash(text)(s, s + length)
+                for c, v in zip(cols, (np.full(len(s), d), np.full(len(s), x), np.repeat(anchor, size)[first], window, s.astype(np.uint32)), strict=True):
                     c.append(v)
             flat = [np.concatenate(c) for c in cols]
-            order = np.lexsort((flat[3], flat[1], flat[0], flat[2]))
-            d, x, w, s = (c[order] for c in flat)
+            order = np.lexsort((flat[4], flat[1], flat[0], flat[2], flat[3]))
+            d, x, anchor, w, s = (c[order] for c in flat)
             again = np.zeros(len(w), bool)
-            again[1:] = w[1:] == w[:-1]
+            again[1:] = (w[1:] == w[:-1]) & (anchor[1:] == anchor[:-1])
             out += _packed(GONE, _home(d[again], x[again], n) + n, [d[again], x[again], s[again], np.zeros(int(again.sum()), np.uint8)])
-            out += _packed(WINDOWS, _bucket(w[~again], n), [d[~again], x[~again], w[~again], s[~again]])
+            out += _packed(WINDOWS, _bucket(w[~again], n), [c[~again] for c in (d, x, anchor, w, s)])
         return _table(out)
 
     return pieces
@@ -396,9 +433,11 @@ def _sort_pieces(n: int, length: int):
                 out += _packed_ranges(n, *_earlier_windows(d[part], x[part], anchor[part], lo[part], more[part], at[part], held[part], length))
                 first = last
         if (got := _unpacked(table, WINDOWS)) is not None:
-            d, x, w, s = got
-            gone = has_earlier(w, d, x, s.astype(np.int64))
-            out += _packed(GONE, _home(d[gone], x[gone], n), [d[gone], x[gone], s[gone], np.zeros(int(gone.sum()), np.uint8)])
+            d, x, anchor, w, s = got
+            order = np.lexsort((anchor, w))
+            same = np.append(False, (w[order][1:] == w[order][:-1]) & (anchor[order][1:] == anchor[order][:-1]))
+            gone = order[previous_factors(_places(d, x, s)[order], np.where(same, length, 0), length) >= length]
+            out += _packed(GONE, _home(d[gone], x[gone], n), [d[gone], x[gone], s[gone], np.zeros(len(gone), np.uint8)])
         return _table(out)
 
     return judge
@@ -412,9 +451,12 @@ def _earlier_windows(d, x, anchor, lo, more, at, held, length):
     count = more.astype(np.int64) + 1
     nth = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
     run = np.repeat(np.arange(len(d)), count)
-    rank = suffix_ranks(flat, length)[base[run] + nth]
+    start = base[run] + nth  # of the windows; no other suffix of a piece has `length` bytes of its own
+    levels = suffix_ranks(flat, length)
+    order = np.argsort(levels[-1][1][start], kind="stable")
     s = lo.astype(np.int64)[run] + nth
-    gone = has_earlier(rank, d[run], x[run], s)
+    factors = previous_factors(_places(d[run], x[run], s)[order], common_prefixes(flat, levels, start[order]), length)
+    gone = order[factors >= length]
     return d[run][gone], x[run][gone], s[gone]
 
 
@@ -472,10 +514,10 @@ def _apply(length: int):
 
 def remove_repeated_substrings(docs: DataFrame, length: int = LENGTH, doc_id: str = "doc_id", text: str = "text", gram: int = GRAM) -> DataFrame:
     """KEPT of every row: its bytes, the removed spans, the bytes that stay."""
-    spark = docs.sparkSession
-    n = 2 * int(spark.conf.get("spark.sql.shuffle.partitions"))  # messages between buckets number n * n at most
     gram = min(gram, length)
     keyed = _keyed(docs, doc_id, text)
+    held = keyed.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
+    n = max(1, -(-held // BUCKET_BYTES))  # a batch sends each bucket one message, or if there are more buckets than runs, one a run
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         squeeze = zstandard.ZstdCompressor(level=1)
