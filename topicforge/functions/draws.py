@@ -1,8 +1,8 @@
 """Counter-based random draws: every draw is a function of what it is for, so recomputed partitions repeat it.
 
 Two generators give uniforms on [0, 1) from (kind, seed, iteration, doc, pos,
-step).  'md5' can be followed in SQL elsewhere; 'mix64' is a few integer
-operations, the same in Spark's expressions and in numpy.
+step).  'md5' can be followed in SQL elsewhere; 'mix64' is Spark's own 64-bit hash
+in expressions, and the same few integer operations in numpy.
 """
 
 from __future__ import annotations
@@ -15,7 +15,10 @@ from pyspark.sql import functions as F
 KINDS = ("init", "mixdoc", "unidoc", "posdoc", "mixword", "uniword", "posword", "accdoc", "accword", "gibbs", "pick", "subset", "shuffle")
 TWO52 = float(1 << 52)
 
-_A, _B, _C = 0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9, 0x94D049BB133111EB
+# The five primes of the 64-bit XX hash.
+PRIME64 = (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5)
+#: Draws of a token in one phase of an iteration have steps below this.
+STEPS = 1 << 12
 
 
 def md5_uniform(kind: str, seed: int, *keys: Column | str | int) -> Column:
@@ -30,24 +33,38 @@ def md5_uniform_sql(kind: str, seed: int, *keys: str | int) -> str:
     return f"(('0x' || substr(md5(concat_ws('|', {parts})), 1, 13))::BIGINT / 4503599627370496.0::DOUBLE)"
 
 
-def hash_uniform(kind: str, seed: int, *keys: Column | int) -> Column:
-    """Spark's 64-bit hash over 2^53, for expressions whose values need no twin."""
-    parts = [F.lit(kind), F.lit(seed), *[F.lit(k) if isinstance(k, int) else k for k in keys]]
-    return F.shiftrightunsigned(F.xxhash64(*parts), 11) / F.lit(float(1 << 53))
+def _base(kind: str, seed: int, it: int) -> int:
+    """One signed number for what a draw is for, apart from its token and step."""
+    x = ((KINDS.index(kind) + 1) * PRIME64[0] + seed * PRIME64[1] + it * PRIME64[2]) & 0xFFFFFFFFFFFFFFFF
+    return x - (1 << 64) if x >> 63 else x
 
 
-def _mix(h: np.ndarray) -> np.ndarray:
-    h = (h ^ (h >> np.uint64(30))) * np.uint64(_B)
-    h = (h ^ (h >> np.uint64(27))) * np.uint64(_C)
-    return h ^ (h >> np.uint64(31))
+def mix64_column(kind: str, seed: int, it: int, doc: Column, pos: Column, step: int) -> Column:
+    """53 bits of the hash of (what for, document, position and step): a built-in expression, no Python."""
+    key = pos.cast("long") * F.lit(STEPS) + F.lit(step)
+    return F.shiftrightunsigned(F.xxhash64(F.lit(_base(kind, seed, it)).cast("long"), doc.cast("long"), key), 11) / F.lit(float(1 << 53))
 
 
-def mix64_uniform(kind: str, seed: int, it: int, doc: np.ndarray, pos: np.ndarray, step: int) -> np.ndarray:
-    """Uniforms of many tokens at once; doc and pos are integer arrays."""
+def _rotated(h: np.ndarray, by: int) -> np.ndarray:
+    return (h << np.uint64(by)) | (h >> np.uint64(64 - by))
+
+
+def hash_long(value: np.ndarray, seed: np.ndarray) -> np.ndarray:
+    """The 64-bit XX hash of eight bytes each, as Spark chains it over columns: the hash of one column seeds the next."""
+    p1, p2, p3, p4, p5 = (np.uint64(x) for x in PRIME64)
     with np.errstate(over="ignore"):
-        base = _mix(np.array([(KINDS.index(kind) + 1) * _A + seed * _B + it * _C & 0xFFFFFFFFFFFFFFFF], np.uint64))[0]
-        h = _mix(doc.astype(np.uint64) * np.uint64(_A) + base)
-        h = _mix(h + pos.astype(np.uint64) * np.uint64(_C) + np.uint64((step + 1) * _A & 0xFFFFFFFFFFFFFFFF))
+        h = (seed + p5 + np.uint64(8)) ^ (_rotated(value * p2, 31) * p1)
+        h = _rotated(h, 27) * p1 + p4
+        h = (h ^ (h >> np.uint64(33))) * p2
+        h = (h ^ (h >> np.uint64(29))) * p3
+    return h ^ (h >> np.uint64(32))
+
+
+def mix64_uniform(kind: str, seed: int, it: int, doc: np.ndarray, pos: np.ndarray, step: int) -> np.ndarray:
+    """As `mix64_column`, of many tokens at once; doc and pos are integer arrays."""
+    base = hash_long(np.array([_base(kind, seed, it)], np.int64).view(np.uint64), np.array([42], np.uint64))
+    key = pos.astype(np.int64) * STEPS + step
+    h = hash_long(key.view(np.uint64), hash_long(doc.astype(np.int64).view(np.uint64), base))
     return (h >> np.uint64(11)).astype(np.float64) / float(1 << 53)
 
 

@@ -8,6 +8,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from topicforge.samplers.two_phase import whole_groups
+
 
 class TokenMatrix:
     """Entries (row, col, data...) with a fixed pattern: cells hold none, one or many entries, and only the payload changes.
@@ -44,17 +46,9 @@ class TokenMatrix:
         ordered = clustered.sortWithinPartitions(key, other)
 
         def run(batches):
-            held: list[pa.RecordBatch] = []
-            for batch in batches:
-                held.append(batch)
-                whole = pa.Table.from_batches(held).combine_chunks()
-                last = whole[key][len(whole) - 1]
-                first = pa.compute.index(whole[key], last).as_py()
-                if first:
-                    yield from _visited(whole.slice(0, first), key, visit)
-                held = whole.slice(first).to_batches()
-            if held:
-                yield from _visited(pa.Table.from_batches(held).combine_chunks(), key, visit)
+            # batches are put together once for each table of whole rows, and not anew with every batch
+            for whole in whole_groups(batches, key):
+                yield from _visited(whole.combine_chunks(), key, visit)
 
         return TokenMatrix(ordered.mapInArrow(run, schema), self.row, self.col, key)
 

@@ -8,7 +8,8 @@ the topic totals only, and nothing but labels and proposals is kept between visi
 State: doc long, pos int, word int, wpos long, z int, prop array<int>.
 Two strategies give the same rows: 'kernel' clusters and sorts tokens and handles
 many whole rows or columns in one array operation; 'join' stays in expressions and
-joins, also for words whose tokens must not meet in one task.
+joins, also for words whose tokens must not meet in one task.  The joins read counts
+of (word, topic) as rows, so they hold no array of k topics.
 """
 
 from __future__ import annotations
@@ -18,21 +19,19 @@ import uuid
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from topicforge.functions.draws import TWO52, md5_uniform, mix64_uniform
+from topicforge.functions.draws import TWO52, md5_uniform, mix64_column, mix64_uniform
 from topicforge.functions.tables import AliasTable
 from topicforge.params import EngineOptions, LdaParams
-from topicforge.plans.lineage import cut, shared_folder
+from topicforge.plans.lineage import cut, read_text, remove, shared_folder, write_text
 
 STATE = "doc long, pos int, word int, wpos long, z int, prop array<int>"
 #: Rows gathered before whole rows or columns of the matrix are handled together.
 SLAB_ROWS = 200_000
 DENSE_CELLS = 8_000_000
-JOIN_TOPICS = 1024
 
 
 # ---- counts as views ---------------------------------------------------------------
@@ -72,12 +71,7 @@ def uniform(params: LdaParams, kind: str, it: int, doc: np.ndarray, pos: np.ndar
 def uniform_column(params: LdaParams, kind: str, it: int, step: int) -> Column:
     if params.rng == "md5":
         return md5_uniform(kind, params.seed, it, F.col("doc"), F.col("pos"), step)
-
-    @F.pandas_udf("double")
-    def draw(doc: pd.Series, pos: pd.Series) -> pd.Series:
-        return pd.Series(mix64_uniform(kind, params.seed, it, doc.to_numpy(), pos.to_numpy(), step))
-
-    return draw("doc", "pos")
+    return mix64_column(kind, params.seed, it, F.col("doc"), F.col("pos"), step)
 
 
 def init_state(tokens: DataFrame, params: LdaParams) -> DataFrame:
@@ -180,43 +174,73 @@ def visit(state: DataFrame, side: str, params: LdaParams, ck: list[int], v: int,
     """
     key = side
     second = ["doc", "pos"] if side == "word" else ["pos"]
+    if params.m < 1:
+        raise ValueError("m must be at least 1")
     if owner is not None and slices:
-        dealt = state.join(F.broadcast(owner.select(key, "slice")), key).repartitionById(slices, "slice").select(*state.columns)  # of checked size, see slice_owners
+        dealt = state.join(owner.select(key, "slice"), key).repartitionById(slices, "slice").select(*state.columns)  # Spark broadcasts the map if it is small
     else:
         dealt = state.repartition(slices, key) if slices else state.repartition(key)
-    dealt = dealt.sortWithinPartitions(key, *second)
-    totals = np.array(ck, float)
+    # proposals travel as columns of their own: an array a token costs more on the way to Python and back than the visit
     m = params.m
+    brought = m if accept else 0
+    flat = dealt.select("doc", "pos", "word", "wpos", "z", *[F.get("prop", F.lit(i)).alias(f"p{i}") for i in range(brought)])
+    flat = flat.sortWithinPartitions(key, *second)
+    totals = np.array(ck, float)
+    names = ["doc", "pos", "word", "wpos", "z", *[f"p{i}" for i in range(m if draw else brought)]]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-
         def flush(part: pa.Table) -> pa.RecordBatch:
-            column = {c: part[c].to_numpy() for c in ("doc", "pos", "word", "wpos", "z")}
-            flat = part["prop"].combine_chunks()
-            values = np.asarray(flat.flatten(), np.int32)
-            prop = values.reshape(len(part), -1) if len(values) else np.empty((len(part), 0), np.int32)
+            column = {c: part[c].to_numpy() for c in part.column_names}
+            prop = np.stack([column[f"p{i}"] for i in range(brought)], 1) if brought else np.empty((len(part), 0), np.int32)
             z, prop = visit_slab(side, column[key], column["doc"], column["pos"], column["z"].astype(np.int32), prop, params, totals, v, it, accept, draw)
-            offsets = np.arange(len(part) + 1, dtype=np.int32) * prop.shape[1]
-            out = [pa.array(column[c]) for c in ("doc", "pos", "word", "wpos")]
-            out += [pa.array(z), pa.ListArray.from_arrays(pa.array(offsets), pa.array(prop.reshape(-1)))]
-            return pa.RecordBatch.from_arrays(out, ["doc", "pos", "word", "wpos", "z", "prop"])
-
-        for batch in batches:
-            held.append(batch)
-            if sum(map(len, held)) >= SLAB_ROWS:
-                whole = pa.Table.from_batches(held).combine_chunks()
-                keys = whole[key].to_numpy()
-                edge = int(np.searchsorted(keys, keys[-1]))  # the last group may go on in the next batch
-                if edge:
-                    yield flush(whole.slice(0, edge))
-                    held = whole.slice(edge).to_batches()
-        if held and sum(map(len, held)):
-            yield flush(pa.Table.from_batches(held).combine_chunks())
-
-    if m < 1:
-        raise ValueError("m must be at least 1")
-    return dealt.mapInArrow(run, STATE)
+            out = [part[c].combine_chunks() for c in ("doc", "pos", "word", "wpos")] + [pa.array(z), *[pa.array(prop[:, i].astype(np.int32)) for i in range(prop.shape[1])]]
+            return pa.RecordBatch.from_arrays([x.combine_chunks() if isinstance(x, pa.ChunkedArray) else x for x in out], names)
+
+        for part in whole_groups(batches, key):
+            yield flush(part)
+
+    schema = "doc long, pos int, word int, wpos long, z int" + "".join(f", {c} int" for c in names[5:])
+    done = flat.mapInArrow(run, schema)
+    prop = F.array(*[F.col(c) for c in names[5:]]) if names[5:] else F.array().cast("array<int>")
+    return done.select("doc", "pos", "word", "wpos", "z", prop.alias("prop"))
+
+
+def whole_groups(batches: Iterator[pa.RecordBatch], key: str, rows: int = SLAB_ROWS) -> Iterator[pa.Table]:
+    """Sorted batches, put together to tables of about `rows` rows or more that end where a group ends.
+
+    Batches are put together once a table; of a group that goes on over many of them only the keys at the ends are looked at.
+    """
+    held: list[pa.RecordBatch] = []
+    size = 0
+    for batch in batches:
+        if not len(batch):
+            continue
+        held.append(batch)
+        size += len(batch)
+        if size < rows:
+            continue
+        last = batch[key][len(batch) - 1].as_py()
+        if held[0][key][0].as_py() == last:
+            continue  # one group as yet
+        if batch[key][0].as_py() != last:
+            cut_at = int(np.searchsorted(batch[key].to_numpy(), last))
+            rest = batch.slice(cut_at)
+            held[-1] = batch.slice(0, cut_at)
+            after = [rest]
+        else:  # the last group began in an earlier batch
+            at = len(held) - 1
+            while held[at - 1][key][len(held[at - 1]) - 1].as_py() == last and held[at - 1][key][0].as_py() == last:
+                at -= 1
+            before = held[at - 1]
+            cut_at = int(np.searchsorted(before[key].to_numpy(), last))
+            after = [x for x in (before.slice(cut_at), *held[at:]) if len(x)]
+            held = [*held[: at - 1], before.slice(0, cut_at)]
+        whole = [x for x in held if len(x)]
+        if whole:
+            yield pa.Table.from_batches(whole)
+        held, size = after, sum(map(len, after))
+    if held:
+        yield pa.Table.from_batches(held)
 
 
 # ---- the same visit in joins ------------------------------------------------------------
@@ -230,26 +254,37 @@ def _count_arrays(state: DataFrame, key: str, k: int) -> DataFrame:
     return held.select(key, "length", dense.alias("counts"))
 
 
+def _with_count(rows: DataFrame, counts: DataFrame, key: str, topic: Column, name: str) -> DataFrame:
+    """rows with the count of (key, topic), 0 if there is none."""
+    of = counts.select(F.col(key).alias("_key"), F.col("z").alias("_topic"), F.col("n").alias("_n"))
+    joined = rows.withColumn("_at", topic).join(of, (F.col(key) == F.col("_key")) & (F.col("_at") == F.col("_topic")), "left")
+    return joined.withColumn(name, F.coalesce("_n", F.lit(0))).drop("_at", "_key", "_topic", "_n")
+
+
 def visit_join(state: DataFrame, side: str, params: LdaParams, ck: list[int], v: int, it: int, accept: bool = True, draw: bool = True) -> DataFrame:
-    """The visit in joins: tokens of one word need not meet, so a heavy word is dealt over all tasks by its member numbers."""
+    """The visit in joins: tokens of one word need not meet, so a heavy word is dealt over all tasks by topic and by member number.
+
+    Counts are rows of (key, topic): as many as there are, for any number of topics.
+    """
     k = params.k
-    if k > JOIN_TOPICS:
-        raise ValueError(f"the join strategy holds counts of at most {JOIN_TOPICS} topics in a row")
     key, member = (("word", "wpos") if side == "word" else ("doc", "pos"))
     bar = v * params.beta
-    totals = F.array(*[F.lit(float(c)) for c in ck])
-    alphas = F.array(*[F.lit(a) for a in params.alpha_vector])
+    spark = state.sparkSession
     if accept:
-        counts = _count_arrays(state, key, k)
-        joined = state.join(counts, key)
+        counts = cut(state.groupBy(key, "z").agg(F.count(F.lit(1)).alias("n")))
+        # a row a topic: its total, and its alpha
+        topics = F.broadcast(spark.createDataFrame([(t, float(ck[t]), params.alpha_vector[t]) for t in range(k)], "_t int, _ck double, _a double"))
+        named = lambda s: topics.select(F.col("_t").alias(f"_t{s}"), F.col("_ck").alias(f"_ck{s}"), F.col("_a").alias(f"_a{s}"))
+        joined = state
         for i in range(params.m):
-            s, t = F.col("z"), F.element_at("prop", i + 1)
-            add = (F.lit(params.beta), F.lit(params.beta)) if side == "word" else (F.get(alphas, t), F.get(alphas, s))
-            own = (F.get("counts", t) + add[0]) / (F.get("counts", s) + add[1])
-            ratio = own * ((F.get(totals, s) + F.lit(bar)) / (F.get(totals, t) + F.lit(bar)))
+            joined = _with_count(_with_count(joined, counts, key, F.col("z"), "_cs"), counts, key, F.element_at("prop", i + 1), "_ct")
+            joined = joined.join(named("s"), F.col("z") == F.col("_ts")).join(named("t"), F.element_at("prop", i + 1) == F.col("_tt"))
+            add = (F.lit(params.beta), F.lit(params.beta)) if side == "word" else (F.col("_at"), F.col("_as"))
+            own = (F.col("_ct") + add[0]) / (F.col("_cs") + add[1])
+            ratio = own * ((F.col("_cks") + F.lit(bar)) / (F.col("_ckt") + F.lit(bar)))
             u = uniform_column(params, "accdoc" if side == "word" else "accword", it, i + 1)
-            joined = joined.withColumn("z", F.when(u < ratio, t).otherwise(s))
-        state = cut(joined.select("doc", "pos", "word", "wpos", "z", "prop"))
+            joined = joined.withColumn("z", F.when(u < ratio, F.element_at("prop", i + 1)).otherwise(F.col("z"))).select("doc", "pos", "word", "wpos", "z", "prop")
+        state = cut(joined)
     if draw:
         smooth = (k * params.beta if params.smooth_word else 0.0) if side == "word" else params.alpha_sum
         lengths = state.groupBy(key).agg(F.count(F.lit(1)).alias("length"))
@@ -292,17 +327,12 @@ def heavy_words(vocab: DataFrame, k: int) -> DataFrame:
 
 
 def slice_owners(tokens: DataFrame, options: EngineOptions) -> dict[str, DataFrame]:
-    """Balanced slices of words by the options' slicer; documents are light and many, so a hash deals them.
-
-    The map is broadcast in each visit; a vocabulary past the greedy slicer's bound is dealt by hash as well.
-    """
-    from topicforge.plans.partition import GREEDY_HEAD, SLICERS
+    """Balanced slices of words by the options' slicer, however many words there are; documents are light and many, so a hash deals them."""
+    from topicforge.plans.partition import SLICERS
 
     if not options.slices:
         return {}
     freqs = cut(tokens.groupBy("word").agg(F.count(F.lit(1)).alias("freq")))
-    if freqs.count() > GREEDY_HEAD:
-        return {}
     return {"word": cut(SLICERS[options.slicer](freqs, options.slices, 42, "word"))}
 
 
@@ -310,7 +340,7 @@ def one_visit(state: DataFrame, side: str, params: LdaParams, ck: list[int], v:
     owner = (owners or {}).get(side)
     if options.strategy == "join":
         return visit_join(state, side, params, ck, v, it, accept, draw)
-    if options.strategy == "kernel" or params.k > JOIN_TOPICS:
+    if options.strategy == "kernel":
         return visit(state, side, params, ck, v, it, accept, draw, options.slices, owner)
     sizes = state.groupBy(side).agg(F.count(F.lit(1)).alias("freq")).filter(F.col("freq") > options.heavy_rows).select(side)
     heavy = cut(sizes)  # fewer than tokens / heavy_rows keys
@@ -357,31 +387,37 @@ def iterate(state: DataFrame, params: LdaParams, v: int, it: int, options: Engin
 
 
 class Versions:
-    """Each phase's state as Parquet under a folder of its own; a version counts once its pointer is written."""
+    """Each phase's state as Parquet under a folder of its own; a version counts once its pointer is written.
+
+    Two complete versions are kept, the last and the one it came from; older ones
+    are removed, so a run of any length holds two states on disk.
+    """
+
+    KEEP = 2
 
     def __init__(self, spark, path: str | None = None):
         self.spark = spark
         self.path = path or f"{shared_folder(spark)}/state-{uuid.uuid4().hex}"
         self.number = 0
 
+    def _version(self, number: int) -> str:
+        return f"{self.path}/version={number:06d}"
+
     def keep(self, state: DataFrame) -> DataFrame:
         self.number += 1
-        where = f"{self.path}/version={self.number:06d}"
+        where = self._version(self.number)
         state.write.mode("overwrite").parquet(where)
-        self.spark.createDataFrame([(self.number,)], "version int").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/pointer-{self.number % 2}")
+        write_text(self.spark, f"{self.path}/pointer-{self.number % 2}", str(self.number))
+        if self.number > self.KEEP:
+            remove(self.spark, self._version(self.number - self.KEEP))
         return self.spark.read.schema(STATE).parquet(where)
 
     @classmethod
     def latest(cls, spark, path: str) -> tuple["Versions", DataFrame]:
-        found = 0
-        for slot in (0, 1):
-            try:
-                found = max(found, spark.read.parquet(f"{path}/pointer-{slot}").first()["version"])
-            except Exception as e:  # a slot that was never written
-                if "PATH_NOT_FOUND" not in str(e):
-                    raise
+        texts = [read_text(spark, f"{path}/pointer-{slot}") for slot in (0, 1)]
+        found = max((int(t) for t in texts if t), default=0)
         if not found:
             raise ValueError(f"no complete version under {path}")
         out = cls(spark, path)
         out.number = found
-        return out, spark.read.schema(STATE).parquet(f"{path}/version={found:06d}")
+        return out, spark.read.schema(STATE).parquet(out._version(found))
