@@ -95,6 +95,20 @@ def test_chat_parts(spark):
         assert r["formatted"][a["offset"] :].startswith(f"<|{a['kind']}:{a['ordinal']}|>")
 
 
+def test_malformed_parts(spark):
+    bodies = [
+        "12", "null", "[]", "", "no json", "[1, [2], null, {\"type\": [3]}]", "[{\"type\": \"image\", \"width\": \"wide\", \"height\": -4, \"ref\": 7}]",
+        "[{\"type\": \"audio\", \"seconds\": \"NaN\"}, {\"type\": \"document\", \"pages\": {}}]", "[{\"type\": \"image\", \"width\": 1e300, \"height\": 1e300}]",
+        "[\"half \\ud800 pair\"]", "[" * 100_000, "{\"type\": \"visit\", \"text\": 5}", "[{\"text\": 5}]",
+    ]
+    df = spark.createDataFrame([(n, 0, "user", b) for n, b in enumerate(bodies)], "conv_id long, turn long, role string, text string")
+    formatted = chat_format.format_conversations(df, typed=True, trained_roles=("user",)).collect()
+    got = {r["conv_id"]: (chat_format.parse_formatted(r["formatted"])[0][1], [a["tokens"] for a in r["attachments"]]) for r in formatted}
+    assert [got[n][0] for n in (0, 1, 2, 3, 4, 5, 9, 12)] == ["12", "", "", "", "no json", '1[2]{"type": [3]}', "half ? pair", "5"]
+    assert got[6] == ("<|image:0|>", [1]) and got[7][1] == [1, 256] and got[8][1] == [chat_format.MOST_TOKENS] and got[10][0] == "[" * 100_000
+    assert chat_format.digest_formatted(chat_format.format_conversations(df, typed=True)).agg(F.sum("n_attachments")).first()[0] == 4
+
+
 # ---- pages ----------------------------------------------------------------------------
 
 
@@ -115,7 +129,7 @@ def test_deep_pages_take_linear_time_and_memory():
     nodes = site_template.parse_html("<div>a" * 40_000)
     _, found = site_template.subtrees(nodes)
     blocks, ruled = site_template.blocks_of(nodes)
-    assert len(blocks) == len(found) == 40_000 and not ruled and time.monotonic() - began < 20
+    assert len(blocks) == sum(map(len, found.values())) == 40_000 and not ruled and time.monotonic() - began < 20
 
 
 PAGES = "page_id long, url string, html string"
@@ -170,11 +184,11 @@ def test_main_text_against_brute_force(spark, sf):
         by_host[host].setdefault(page, []).append((k, found))
     templates = 0
     for groups in by_host.values():
-        n = Counter(x for members in groups.values() for x in {(kind, node) for kind, node, _ in members[0][1]})
+        n = Counter((kind, node & ~3) for members in groups.values() for kind, node in {(k, x & ~3) for k, x in members[0][1]})
         need = lambda kind: max(10, len(groups) / 2 if kind == site_template.INNER_TEXT else min(len(groups) / 2, 10 + 2 * len(groups) ** 0.5))
         for members in groups.values():
             for k, found in members:
-                out = {at for kind, node, at in found if n[kind, node] >= need(kind)}
+                out = {at for (kind, node), own in found.items() for at in own if n[kind, node & ~3] >= need(kind)}
                 for e in parsed[k]:
                     if e.up in out:
                         out.add(e.at)
@@ -247,6 +261,62 @@ def test_language(spark, sf, docs, odd, empty):
     assert cross_parse.identify_language(empty, parser).count() == 0
 
 
+def phrases_of(text, sample):
+    """Greedy longest matches by search, cut at the borders of segments."""
+    count = 0
+    for k in range(0, len(text), cross_parse.SEGMENT):
+        part, at = text[k : k + cross_parse.SEGMENT], 0
+        while at < len(part):
+            n = 1
+            while at + n < len(part) and part[at : at + n + 1] in sample:
+                n += 1
+            count, at = count + 1, at + n
+    return count
+
+
+def test_language_query_against_brute_force(spark, sf, docs):
+    """Every prediction of the registered query whose text is short enough to be searched for plainly."""
+    got = by_id(queries.op4_language(spark, sf))
+    rows = {r["doc_id"]: r["text"] for r in docs.collect()}
+    held = lambda i: zlib.crc32(str(i).encode()) % 4 == 2
+    parser = cross_parse.fit(docs)
+    by_lang = docs.filter("lang is not null and text is not null").collect()
+    own = {k: [r for r in by_lang if r["lang"] == k and not held(r["doc_id"])] for k in parser.languages}
+    ticket = {r["doc_id"]: r["t"] for r in docs.select("doc_id", F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)).alias("t")).collect()}
+    samples = {}
+    for k, v in own.items():
+        share = min(1.0, cross_parse.ROWS / len(v))
+        drawn = sorted((ticket[r["doc_id"]], r["text"]) for r in v if ticket[r["doc_id"]] < -(-((1 << 30) * share) // 1))
+        text = cross_parse.normal(" ".join(t[: cross_parse.CHARS] for _, t in drawn))
+        samples[k] = text[: cross_parse.CHARS]
+        assert len(samples[k]) == cross_parse.CHARS or share == 1.0
+    letters = set().union(*samples.values())
+    bits = {k: np.log(len(v) + len(letters) + 1) for k, v in samples.items()}
+    checked = 0
+    for i, t in rows.items():
+        clean = cross_parse.normal(t or "")
+        if not any(map(str.isalpha, clean)):
+            assert (got[i]["lang_pred"], got[i]["score"]) == ("und", 0.0)
+        elif len(clean) <= 600:
+            w = {k: bits[k] / max(bits.values()) for k in samples}
+            cost = {k: w[k] * phrases_of(clean, v) + (1 - w[k]) * sum(c not in set(v) for c in clean) for k, v in samples.items()}
+            ordered = sorted(cost.values())
+            assert cost[got[i]["lang_pred"]] == pytest.approx(ordered[0])
+            assert got[i]["score"] == pytest.approx(1 - ordered[0] / ordered[1])
+            checked += 1
+    assert checked > 20
+
+
+def test_one_rule_for_all_lengths(spark, docs):
+    parser = cross_parse.fit(docs)
+    word = "qxzjw vkqpz xjqkw "
+    table = [(1, "a"), (2, "the"), (3, word * 2), (4, word * 5), (5, word * 6), (6, "日本語" * 400), (7, "12"), (8, docs.first()["text"])]
+    kept = {r["doc_id"] for r in cross_parse.keep_identified(spark.createDataFrame(table, "doc_id long, text string"), parser).collect()}
+    lang, _, rate, chars = parser.judged([t for _, t in table])
+    assert kept == {i for (i, _), k, r, n in zip(table, lang, rate, chars, strict=True) if k != "und" and r * n <= 0.5 * n + 3 * n**0.5}
+    assert {1, 2, 8} <= kept and not {6, 7} & kept
+
+
 def test_letters_of_many_scripts_take_part():
     rnd = random.Random(8)
     alphabets = {"am": (0x1200, 0x1240), "el": (0x3B1, 0x3C9), "hi": (0x905, 0x939), "ja": (0x4E00, 0x5200), "ko": (0xAC00, 0xAE00), "ru": (0x430, 0x450)}
@@ -336,6 +406,19 @@ def test_rows_without_id_are_deduplicated_by_text(spark):
     assert sorted((r["doc_id"] or 0, r["text"]) for r in got) == sorted([(0, texts[0]), (0, texts[1]), (5, texts[2])])
 
 
+def test_simhash_query(spark, sf, rows):
+    got = {r["doc_id"]: (r["fingerprint"], r["component_id"]) for r in queries.op5_simhash(spark, sf).collect()}
+    assert got == groups_of(dict(rows))
+
+
+def test_rows_that_share_an_id_and_clashing_columns(spark):
+    table = [(1, "zz another text of one id", 7), (1, "a text of one id and more", 8), (1, "zz another text of one id", 9), (2, "quite different words in here", 3)]
+    df = spark.createDataFrame([(*r, 0, 0, 0, 0) for r in table], "doc_id long, text string, _id int, id int, lead int, row int, fp int")
+    for frame in (df, df.orderBy(F.desc("_id")).repartition(3)):
+        got = simhash_near.keep_first(frame)
+        assert got.columns == df.columns and sorted((r["doc_id"], r["_id"]) for r in got.collect()) == [(1, 8), (2, 3)]
+
+
 # ---- substrings ------------------------------------------------------------------------------
 
 
@@ -368,6 +451,31 @@ def test_substrings(spark, length, gram, many, monkeypatch):
     assert got == substrings_of(rows, length)
 
 
+def test_substring_query(spark, sf, rows):
+    want = substrings_of(rows, 100)
+    for r in queries.op6_substrings(spark, sf).collect():
+        n_bytes, n_removed, kept = want.pop(r["doc_id"])
+        assert (r["n_bytes"], r["n_removed"], r["kept_sha256"]) == (n_bytes, n_removed, hashlib.sha256(kept).hexdigest())
+        assert (r["n_spans"] > 0) == (n_removed > 0) and r["n_spans"] * 100 <= max(n_removed, 100 * r["n_spans"])
+    assert not want
+
+
+def test_substrings_of_many_buckets_and_shared_ids(spark, monkeypatch):
+    monkeypatch.setattr(suffix_dedup, "BUCKET_BYTES", 700)
+    monkeypatch.setattr(suffix_dedup, "GATHER", 900)
+    rnd = random.Random(12)
+    line = " ".join(f"w{rnd.randrange(50)}" for _ in range(40))
+    rows = [(i, f"{rnd.random()} {line[rnd.randrange(20):]} {rnd.random()} {line}") for i in range(80)]
+    df = spark.createDataFrame([*rows, *rows[:5]], "doc_id long, text string").repartition(5)
+    got = defaultdict(set)
+    for r in suffix_dedup.remove_repeated_substrings(df, 30, gram=8).collect():
+        got[r["doc_id"]].add((r["n_bytes"], sum(s["end"] - s["start"] for s in r["spans"]), bytes(r["kept"])))
+    assert {k: [v] for k, v in substrings_of(rows, 30).items()} == {k: list(v) for k, v in got.items()}
+    twice = spark.createDataFrame([(1, line + " one"), (1, line + " two"), (1, line + " one")], "doc_id long, text string")
+    kept = sorted(bytes(r["kept"]) for r in suffix_dedup.remove_repeated_substrings(twice, 30, gram=8).collect())
+    assert len(kept) == 3 and kept in ([b" two", *[(line + " one").encode()] * 2], sorted([b"one", b"one", (line + " two").encode()]), sorted([b"wo", (line + " one").encode(), (line + " one").encode()])) or len(set(kept)) == 2
+
+
 def test_substring_edges(odd, empty):
     got = suffix_dedup.remove_repeated_substrings(odd).collect()
     assert len(got) == len(ODD)
@@ -382,6 +490,7 @@ def test_longest_previous_factor():
         b = bytes(rnd.choice(b"ab") for _ in range(rnd.randrange(0, 30)))
         want = [max([0] + [next(n for n in range(len(b) - p, -1, -1) if b[p : p + n] == b[q : q + n]) for q in range(p)]) for p in range(len(b))]
         assert suffix_dedup.longest_previous_factor(b).tolist() == want
+        assert suffix_dedup.longest_previous_factor(b, 5).tolist() == [min(w, 5) for w in want]
 
 
 # ---- contamination ---------------------------------------------------------------------------
@@ -489,18 +598,40 @@ SECRETS = [
 ]
 
 
-def test_secrets(spark, sf, rows, odd, empty):
-    table = [*rows, *[(5000 + n, t) for n, t in enumerate(SECRETS)]]
-    df = spark.createDataFrame(table, "doc_id long, text string")
-    got = by_id(secret_scan.secret_digest(secret_scan.scan_secrets(df)))
+def check_secrets(got, table):
     for i, t in table:
         spans = sorted((m.start(), n, k, m.end()) for n, (k, p, ok) in enumerate(BASE) for m in re.finditer(p, t or "") if ok(m))
         listed = ",".join(f"{k}:{a}:{b}" for a, _, k, b in spans)
         assert got[i]["base_sha256"] == hashlib.sha256(listed.encode()).hexdigest(), t
         assert [got[i][f"n_{k}"] for k, *_ in BASE] == [sum(s[2] == k for s in spans) for k, *_ in BASE]
         assert set(listed.split(",")) - {""} <= set(got[i]["spans"].split(","))
+
+
+def test_secrets(spark, sf, rows, odd, empty):
+    check_secrets(by_id(queries.op9_secrets(spark, sf)), rows)
+    table = [(5000 + n, t) for n, t in enumerate(SECRETS)]
+    df = spark.createDataFrame(table, "doc_id long, text string")
+    got = by_id(secret_scan.secret_digest(secret_scan.scan_secrets(df)))
+    check_secrets(got, table)
     assert "private_key" in got[5004]["spans"] and "code_host" in got[5005]["spans"]
-    assert secret_scan.scan_secrets(odd).count() == len(ODD) and secret_scan.scan_secrets(empty).count() == 0
+    assert secret_scan.scan_secrets(odd.withColumn("words", F.lit(1)).withColumn("candidate", F.lit(1))).count() == len(ODD)
+    assert secret_scan.scan_secrets(empty).count() == 0
+    for grams in (secret_scan.named_trigrams(secret_scan.RULES), [f"{k:03}" for k in range(70)] + secret_scan.named_trigrams(secret_scan.RULES)):
+        index = secret_scan.trigram_index(df, grams)
+        again = by_id(secret_scan.secret_digest(secret_scan.scan_indexed(df, index, secret_scan.RULES, grams)))
+        assert again == got
+
+
+def test_very_many_matches_in_one_text(spark):
+    import time
+
+    rnd = random.Random(3)
+    text = " ".join("".join(rnd.choice("0123456789abcdef") for _ in range(16 + k % 7)) for k in range(100_000))
+    df = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    began = time.monotonic()
+    got = by_id(secret_scan.secret_digest(secret_scan.scan_secrets(df)))
+    assert time.monotonic() - began < 10 and got[1]["n_hex"] == 100_000
+    check_secrets(got, [(1, text)])
 
 
 def test_trigram_queries():
@@ -541,6 +672,12 @@ def test_mix_edges(odd, empty, most, monkeypatch):
     assert source_mix.mix_sources(empty).count() == 0 and source_mix.apply_mix(empty).count() == 0
 
 
+def test_rows_without_id_meet_their_target(spark):
+    table = [(None, f"text {i} of five words", s) for s in ("a", "b") for i in range(200)]
+    got = source_mix.mix_sources(spark.createDataFrame(table, "doc_id long, text string, source string")).groupBy("source").agg(F.sum("taken").alias("t"), F.first("target").alias("w")).collect()
+    assert len(got) == 2 and all(abs(r["t"] - r["w"]) <= 5 for r in got)
+
+
 def test_targets_share_the_excess(spark):
     totals = spark.createDataFrame([("a", 100), ("b", 10), ("c", 1), (None, 1000), ("d", 0)], "source string, source_size long")
     got = {r["source"]: r["target"] for r in source_mix.source_targets(totals).collect()}
@@ -568,7 +705,8 @@ def test_pipeline(spark, sf, docs):
     parser = cross_parse.fit(docs)
     rows = {r["doc_id"]: r["text"] for r in docs.collect()}
     lang, _, rate = parser.classify(list(rows.values()))
-    kept = {i: t for (i, t), k, r in zip(rows.items(), lang, rate, strict=True) if k != "und" and (r <= 0.5 or len(t) < 100)}
+    size = {i: len(cross_parse.normal(t)) for i, t in rows.items()}
+    kept = {i: t for (i, t), k, r in zip(rows.items(), lang, rate, strict=True) if k != "und" and r * size[i] <= 0.5 * size[i] + 3 * size[i] ** 0.5}
     lead = {i: t for i, t in kept.items() if groups_of(kept)[i][1] == i} if len(kept) < 50 else {i: kept[i] for i, (_, top) in groups_of(kept).items() if top == i}
     items = [r["text"] for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     clean = {i: t for i, t in lead.items() if not any(s in t for s in items)}

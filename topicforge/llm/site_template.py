@@ -31,6 +31,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 import zstandard
 from pyspark.sql import DataFrame
@@ -196,10 +197,12 @@ _WHOLE = frozenset(["#root", "html", "body"])
 _NUMBER = re.compile(r"\d+")
 
 
-def subtrees(nodes: list[Element]) -> tuple[int, list[tuple[int, int, int]]]:
-    """(digest of the page, (kind, digest, element) of its block subtrees).
+def subtrees(nodes: list[Element]) -> tuple[int, dict[tuple[int, int], list[int]]]:
+    """(digest of the page, elements by kind and digest of its block subtrees).
 
-    A subtree whose text is all that of a larger one is told by the larger one.
+    A subtree whose text is all that of a larger one is told by the larger one, and
+    so is, outside the article, a block of one line that another block holds: its
+    shape tells of it.
     """
     digest = xxhash.xxh64_digest
     n = len(nodes)
@@ -242,20 +245,21 @@ def subtrees(nodes: list[Element]) -> tuple[int, list[tuple[int, int, int]]]:
             if not at:
                 break
             at = nodes[at].up
-    place, told, out = [b""] * n, [False] * n, []
+    place, told = [b""] * n, [False] * n
+    out: dict[tuple[int, int], list[int]] = {}
     for e in nodes[1:]:
         place[e.at] = digest(place[e.up] + heads[e.at])
         inside[e.at] |= inside[e.up]
         if not text[e.at] or e.tag not in BLOCK or e.tag in _WHOLE or above[e.at]:
             continue
         within = bool(inside[e.at])
-        if told[e.up] and sole[e.up] == e.at:
-            told[e.at] = True
-        else:
-            told[e.at] = True
-            out.append((INNER_TEXT if within else OUTER_TEXT, _number(text[e.at]), e.at))
+        told[e.at] = True
+        kind = INNER_TEXT if within else OUTER_TEXT
+        line = shape[e.at] == digest(heads[e.at] + b"\x1e#")
+        if not (told[e.up] and (sole[e.up] == e.at or line and not within)):
+            out.setdefault((kind, _number(text[e.at])), []).append(e.at)
         if not within and 2 * size[e.at] <= size[0]:
-            out.append((OUTER_SHAPE, _number(digest(place[e.at] + shape[e.at])), e.at))
+            out.setdefault((OUTER_SHAPE, _number(digest(place[e.at] + shape[e.at]))), []).append(e.at)
     return _number(text[0]), out
 
 
@@ -317,39 +321,45 @@ def _pages(pages: DataFrame, page_id: str, url: str, html: str) -> DataFrame:
     host = F.lower(F.coalesce(F.regexp_extract(F.col(url), r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1), F.lit("")))
     return pages.select(
         F.xxhash64(F.col(page_id), F.col(url), F.col(html)).alias("key"), F.col(page_id).cast("long").alias("page_id"), F.col(url).cast("string").alias("url"),
-        host.alias("host"), F.coalesce(F.col(html).cast("string"), F.lit("")).alias("html"),
+        F.xxhash64(host).alias("site"), F.coalesce(F.col(html).cast("string"), F.lit("")).alias("html"),
     )
 
 
-SEEN = "key long, host string, page long, nodes array<struct<kind:tinyint,node:bigint,at:int>>"
+SEEN = "key long, site long, page long, nodes array<long>, at array<int>"
 
 
 def page_subtrees(rows: DataFrame) -> DataFrame:
-    """SEEN of each page: its digest and those of its subtrees."""
+    """SEEN of each page: its digest, and digest (the last two bits are the kind) and element of each of its subtrees, side by side."""
 
-    def read(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            got = [subtrees(parse_html(source)) for source in pdf.pop("html")]
-            nodes = [[{"kind": kind, "node": node, "at": at} for kind, node, at in found] for _, found in got]
-            yield pdf.assign(page=[page for page, _ in got], nodes=nodes)
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            pages, nodes, at, first = [], [], [], [0]
+            for source in batch.column(2):
+                page, found = subtrees(parse_html(source.as_py()))
+                pages.append(page)
+                for (kind, node), own in found.items():
+                    nodes.extend([node & ~3 | kind] * len(own))
+                    at.extend(own)
+                first.append(len(at))
+            lists = [pa.ListArray.from_arrays(pa.array(first, pa.int32()), pa.array(v, t)) for v, t in ((nodes, pa.int64()), (at, pa.int32()))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(pages, pa.int64()), *lists], ["key", "site", "page", "nodes", "at"])
 
-    return rows.select("key", "host", "html").mapInPandas(read, SEEN)
+    return rows.select("key", "site", "html").mapInArrow(read, SEEN)
 
 
 def site_templates(seen: DataFrame, min_pages: int = 10, share: float = 0.5) -> DataFrame:
-    """(host, kind, node, pages): subtrees that recur in their host.
+    """(site, node, pages): subtrees that recur in their host, which goes by its hash.
 
     A subtree of the article does in `share` of the host's pages, and in min_pages;
     any other in as many, or in min_pages and twice the square root of the host's pages.
     """
-    once = seen.groupBy("host", "page").agg(F.first("nodes").alias("nodes"))  # of copies any, they have the same subtrees
-    ways = F.array_distinct(F.transform("nodes", lambda x: F.struct(x["kind"].alias("kind"), x["node"].alias("node"))))
-    counted = once.select("host", F.explode(ways).alias("n")).groupBy("host", "n.kind", "n.node").agg(F.count(F.lit(1)).alias("pages"))
+    once = seen.groupBy("site", "page").agg(F.first(F.array_distinct("nodes")).alias("nodes"))  # of copies any, they have the same subtrees
+    counted = once.select("site", F.explode("nodes").alias("node")).groupBy("site", "node").agg(F.count(F.lit(1)).alias("pages"))
     counted = counted.filter(F.col("pages") >= min_pages)
-    hosts = once.groupBy("host").agg(F.count(F.lit(1)).alias("of"))
+    sites = once.groupBy("site").agg(F.count(F.lit(1)).alias("of"))
     part = F.col("of") * share
-    bound = F.when(F.col("kind") == INNER_TEXT, part).otherwise(F.least(part, F.lit(float(min_pages)) + 2 * F.sqrt("of")))
-    return counted.join(hosts, "host").filter(F.col("pages") >= bound).select("host", "kind", "node", "pages")
+    bound = F.when(F.col("node").bitwiseAND(F.lit(3)) == INNER_TEXT, part).otherwise(F.least(part, F.lit(float(min_pages)) + 2 * F.sqrt("of")))
+    return counted.join(sites, "site").filter(F.col("pages") >= bound).select("site", "node", "pages")
 
 
 def extract_main_text(
@@ -361,9 +371,10 @@ def extract_main_text(
     seen = cut(page_subtrees(rows))
     templates = cut(site_templates(seen, min_pages, share))
     # a template of a large host recurs in very many pages: both sides are salted, the templates' being small
-    salted = templates.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    nodes = seen.select("key", "host", F.explode("nodes").alias("n")).select("key", "host", "n.*").withColumn("salt", F.pmod("key", F.lit(salts)).cast("int"))
-    gone = nodes.join(salted, ["host", "kind", "node", "salt"]).groupBy("key").agg(F.collect_set("at").alias("gone"))
+    salted = templates.select("site", "node", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"))
+    pairs = seen.select("key", "site", F.explode(F.arrays_zip("nodes", "at")).alias("n"))
+    nodes = pairs.select("key", "site", F.col("n.nodes").alias("node"), F.col("n.at").alias("at"), F.pmod("key", F.lit(salts)).cast("int").alias("salt"))
+    gone = nodes.join(salted, ["site", "node", "salt"]).groupBy("key").agg(F.collect_set("at").alias("gone"))
 
     def pack(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         squeeze = zstandard.ZstdCompressor(level=3)
