@@ -45,8 +45,7 @@ def main() -> None:
         return out
 
     def encoded():
-        tokens = c.drop_stopwords(corpus_queries.tokens(spark, sf).select("doc", "pos", "term"), 100)
-        return cut(c.index_positions(c.encode(tokens, c.build_vocab(tokens, 5))))
+        return c.prepared(corpus_queries.tokens(spark, sf).select("doc", "pos", "term"))
 
     tokens = timed("corpus_encode", encoded)
     t, v = tokens.count(), tp.distinct_words(tokens)
@@ -64,7 +63,7 @@ def main() -> None:
     timed("iteration_m4", lambda: tp.iterate(four, wide, v, 5, options, keep))
     timed("iteration_k500", lambda: tp.iterate(state.withColumn("z", state["z"] % 50), p.but(k=500), v, 5, options, keep))
     ll = timed("log_joint", lambda: log_joint(state, p, v))
-    timed("frozen_em_sweep_k20", lambda: cut(frozen.frozen_em_sweep(state.filter("doc % 10 = 0").withColumn("z", state["z"] % 20), LdaParams(k=20), v, 1)).count())
+    timed("frozen_em_sweep_k20", lambda: cut(frozen.frozen_em_sweep(state.withColumn("z", state["z"] % 20), LdaParams(k=20), v, 1)).count())
     timed("top_words", lambda: TopicModel(state, p, v).top_words(10).collect())
     for name in ("vocab", "head_coverage", "slices_dynamic"):
         module = corpus_queries if name in corpus_queries.QUERIES else model_queries

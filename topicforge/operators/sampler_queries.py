@@ -304,9 +304,7 @@ for _name, _simple in (("cycle_delayed_sweep", False), ("cycle_delayed_simple_sw
 
 def document_corpus(s, d):
     """All documents' tokens without the 100 most frequent and the rare terms."""
-    tokens = c.tokenize(c.table(s, d, "documents"), "doc_id", "text").select("doc", "pos", "term")
-    tokens = c.drop_stopwords(tokens, 100)
-    return cut(c.index_positions(c.encode(tokens, c.build_vocab(tokens, 5))))
+    return c.prepared(c.tokenize(c.table(s, d, "documents"), "doc_id", "text").select("doc", "pos", "term"))
 
 
 def _baseline(name: str, mode: str = "exact", **options):

@@ -4,39 +4,66 @@ from __future__ import annotations
 
 import heapq
 
-from pyspark.sql import DataFrame, Window
+import numpy as np
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from topicforge.functions.draws import md5_uniform
+from topicforge.plans.lineage import cut
+from topicforge.plans.ordering import numbered
 
-#: Words that the greedy slicer places one by one on the driver; the rest is dealt out evenly by hash.
-GREEDY_HEAD = 1_000_000
+#: Words of one frequency that are placed one by one; more of one frequency take the same places, in runs.
+ONE_BY_ONE = 10_000
 
 
-def slice_greedy(freqs: DataFrame, p: int, key: str = "word", head: int = GREEDY_HEAD) -> DataFrame:
+def _level(loads: np.ndarray, weight: int, count: int) -> np.ndarray:
+    """How many of `count` items of one weight each slice gets if every item goes to the least load, ties to the lower number."""
+    steps = lambda top: np.maximum((top - loads) // weight + 1, 0)  # noqa: E731  items of a slice that start at loads up to `top`
+    lo, hi = int(loads.min()) - 1, int(loads.max()) + weight * count
+    while hi - lo > 1:
+        mid = (lo + hi) // 2
+        lo, hi = (lo, mid) if int(steps(mid).sum()) >= count else (mid, hi)
+    got = steps(hi)
+    over = int(got.sum()) - count
+    last = np.flatnonzero((got > 0) & (loads + (got - 1) * weight == hi))
+    got[last[len(last) - over :]] -= 1
+    return got
+
+
+def slice_greedy(freqs: DataFrame, p: int, key: str = "word", one_by_one: int = ONE_BY_ONE) -> DataFrame:
     """(key, freq, slice): in falling order of frequency each goes to the slice with the least load, ties to the lower number.
 
-    Only the head is placed on the driver, `head` rows at most; the tail, whose
-    items are all lighter, is dealt out round about by hash.
+    Words of one frequency weigh alike, so the driver only sees how many there are
+    of each frequency (at most the root of twice the tokens) and decides how many
+    of them each slice takes; words find their places by their number in the order.
     """
     if p < 1:
         raise ValueError("p must be at least 1")
     spark = freqs.sparkSession
-    top = freqs.orderBy(F.col("freq").desc(), key).limit(head).select(key, "freq")
-    rows = top.collect()  # head rows at most
-    loads = [(0, s) for s in range(p)]
-    placed = []
-    for r in rows:
-        load, s = heapq.heappop(loads)
-        placed.append((r[key], r["freq"], s))
-        heapq.heappush(loads, (load + r["freq"], s))
-    kind = dict(freqs.dtypes)[key]
-    schema = f"{key} {kind}, freq long, slice int"
-    done = spark.createDataFrame(placed, schema)
-    if len(rows) < head:
-        return done
-    rest = freqs.join(done.select(key), key, "left_anti").select(key, "freq", F.pmod(F.xxhash64(key), F.lit(p)).cast("int").alias("slice"))
-    return done.unionByName(rest)
+    freqs = cut(freqs.select(key, F.col("freq").cast("long").alias("freq")))
+    loads, above, plan = np.zeros(p, np.int64), 0, []
+    for r in freqs.groupBy("freq").count().orderBy(F.col("freq").desc()).collect():
+        weight, n = r["freq"], r["count"]
+        if n <= one_by_one:
+            heap = [(int(x), s) for s, x in enumerate(loads)]
+            heapq.heapify(heap)
+            places = []
+            for _ in range(n):
+                load, s = heap[0]
+                heapq.heapreplace(heap, (load + weight, s))
+                places.append(s)
+            plan.append((weight, above, places, None))
+            np.add.at(loads, places, weight)
+        else:
+            got = _level(loads, weight, n)
+            plan.append((weight, above, None, np.cumsum(got).tolist()))
+            loads += got * weight
+        above += n
+    table = spark.createDataFrame(plan, "_freq long, _above long, _places array<int>, _upto array<long>")
+    rows = numbered(freqs, [F.col("freq").desc(), F.col(key)]).join(table, F.col("freq") == F.col("_freq"))
+    at = F.col("row") - F.col("_above")
+    run = F.size(F.filter("_upto", lambda u: u <= at))
+    return rows.select(key, "freq", F.coalesce(F.get("_places", at.cast("int")), run).cast("int").alias("slice"))
 
 
 def shuffle_order(key: str, seed: int):
@@ -44,16 +71,20 @@ def shuffle_order(key: str, seed: int):
 
 
 def slice_static(freqs: DataFrame, p: int, seed: int = 42, key: str = "word") -> DataFrame:
-    """Shuffled, then as many words a slice."""
-    return freqs.select(key, "freq", (F.ntile(p).over(Window.orderBy(*shuffle_order(key, seed))) - 1).cast("int").alias("slice"))
+    """Shuffled, then as many words a slice; the first slices get one more if it doesn't come out even."""
+    rows = numbered(freqs.select(key, "freq"), shuffle_order(key, seed))
+    n = freqs.count()
+    small, more = divmod(n, p)
+    edge, at = more * (small + 1), F.col("row")
+    late = F.lit(more) + F.floor((at - edge) / F.lit(max(small, 1)))
+    return rows.select(key, "freq", F.when(at < edge, F.floor(at / F.lit(small + 1))).otherwise(late).cast("int").alias("slice"))
 
 
 def slice_dynamic(freqs: DataFrame, p: int, seed: int = 42, key: str = "word") -> DataFrame:
     """Shuffled, then contiguous slices that differ in words but hold about as many tokens."""
-    order = Window.orderBy(*shuffle_order(key, seed))
-    before = F.sum("freq").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("freq")
-    total = F.sum("freq").over(Window.partitionBy())
-    return freqs.select(key, "freq", F.floor(before * p / total).cast("int").alias("slice"))
+    total = freqs.agg(F.sum("freq")).first()[0] or 1
+    rows = numbered(freqs.select(key, "freq"), shuffle_order(key, seed), ("freq",))
+    return rows.select(key, "freq", F.floor((F.col("upto_freq") - F.col("freq")) * p / F.lit(total)).cast("int").alias("slice"))
 
 
 SLICERS = {"greedy": lambda f, p, seed=42, key="word": slice_greedy(f, p, key), "static": slice_static, "dynamic": slice_dynamic}

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from topicforge.functions.draws import md5_uniform
@@ -39,20 +39,27 @@ def conditional(state: DataFrame, params: LdaParams, v: int) -> DataFrame:
 def frozen_em_sweep(state: DataFrame, params: LdaParams, v: int, it: int = 1) -> DataFrame:
     """Every token drawn afresh from the target with frozen counts: the first topic whose cumulative weight passes u times the total.
 
-    Weights are made once for each distinct (doc, word); tokens then pick.
+    Tokens of one (doc, word) share their weights: they are gathered first, so counts
+    meet cells and not tokens, and a cell's weights are made once.
     """
-    ck = totals_vector(state, params.k)
-    cells = with_counts(state.select("doc", "word", "z"), params.k).dropDuplicates(["doc", "word"]).drop("z")
-    grid = cells.withColumn("topic", F.explode(F.sequence(F.lit(0), F.lit(params.k - 1))))
-    grid = grid.withColumn("weight", _target(params, v, ck, F.col("topic")))
-    upto = F.sum("weight").over(Window.partitionBy("doc", "word").orderBy("topic").rowsBetween(Window.unboundedPreceding, 0))
-    steps = grid.select("doc", "word", "topic", upto.alias("upto"))
-    held = steps.groupBy("doc", "word").agg(F.array_sort(F.collect_list(F.struct("topic", "upto"))).alias("steps"))
-    u = md5_uniform("gibbs", params.seed, it, F.col("doc"), F.col("pos"), 0)
-    bar = u * F.get("steps", F.lit(params.k - 1))["upto"]
-    passed = F.filter("steps", lambda s: s["upto"] > F.col("bar"))
-    joined = state.join(held, ["doc", "word"]).withColumn("bar", bar)
-    return joined.select("doc", "pos", "word", "wpos", F.coalesce(F.get(passed, F.lit(0))["topic"], F.lit(params.k - 1)).alias("z"), F.array().cast("array<int>").alias("prop"))
+    k = params.k
+    ck = totals_vector(state, k)
+    cells = state.groupBy("doc", "word").agg(F.collect_list(F.struct("pos", "wpos")).alias("tokens"))
+    cd = _count_arrays(state, "doc", k).select("doc", F.col("counts").alias("cd"))
+    cw = _count_arrays(state, "word", k).select("word", F.col("counts").alias("cw"))
+    weights = F.transform(F.sequence(F.lit(0), F.lit(k - 1)), lambda t: _target(params, v, ck, t))
+    rows = cells.join(cd, "doc").join(cw, "word").select("doc", "word", "tokens", weights.alias("weights"))
+    rows = rows.withColumn("total", F.aggregate("weights", F.lit(0.0), lambda a, w: a + w))
+
+    def draw(token: Column) -> Column:
+        bar = md5_uniform("gibbs", params.seed, it, F.col("doc"), token["pos"], 0) * F.col("total")
+        start = F.struct(F.lit(0.0).alias("upto"), F.lit(0).alias("at"))
+        step = lambda a, w: F.struct((a["upto"] + w).alias("upto"), (a["at"] + F.when(a["upto"] + w <= bar, 1).otherwise(0)).alias("at"))
+        return F.least(F.aggregate("weights", start, step)["at"], F.lit(k - 1))
+
+    drawn = F.transform("tokens", lambda x: F.struct(x["pos"].alias("pos"), x["wpos"].alias("wpos"), draw(x).alias("z")))
+    out = rows.select("doc", "word", F.explode(drawn).alias("t"))
+    return out.select("doc", "t.pos", "word", "t.wpos", "t.z", F.array().cast("array<int>").alias("prop"))
 
 
 def frozen_em(state: DataFrame, params: LdaParams, v: int, sweeps: int, keep) -> DataFrame:

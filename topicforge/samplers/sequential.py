@@ -154,14 +154,15 @@ def sweep_cycle(
     """Alternates a proposal from the document's labels and one from the word's, each accepted against the target.
 
     word_delay: word counts are frozen for so many documents, None: instant.
-    doc_delay: document counts are frozen for the sweep too.  word_proposal: 'counts'
-    leaves the totals out of the word's proposal.
+    doc_delay: document counts are frozen for the sweep too, and with them the labels
+    from which a document proposes.  word_proposal: 'counts' leaves the totals out of
+    the word's proposal.
     """
     k = c.p.k
     members: dict[int, np.ndarray] = {}
     for n, where in enumerate(np.split(np.argsort(c.d, kind="stable"), np.cumsum(np.bincount(c.d))[:-1])):
         members[n] = where
-    frozen_cw, frozen_ck, frozen_cd = c.cw.copy(), c.ck.copy(), c.cd.copy()
+    frozen_cw, frozen_ck, frozen_cd, frozen_z = c.cw.copy(), c.ck.copy(), c.cd.copy(), c.z.copy()
     tables: dict[int, tuple[AliasTable, np.ndarray]] = {}
     done, last_doc = 0, -1
     uses: dict[int, int] = {}
@@ -190,10 +191,11 @@ def sweep_cycle(
         c.random += 2 * m
         for _step in range(m):
             if rng.random() * (len(where) + c.p.alpha_sum) < len(where):
-                y = int(c.z[where[int(rng.random() * len(where))]])
+                y = int((frozen_z if doc_delay else c.z)[where[int(rng.random() * len(where))]])
             else:
                 y = int(rng.random() * k) if c.p.symmetric else _pick(np.arange(k), c.alpha, rng.random() * c.p.alpha_sum)
-            if rng.random() < p(y) * (c.cd[d, s] + (s == t0) * (not word_delay) + c.alpha[s]) / (p(s) * (c.cd[d, y] + (y == t0) * (not word_delay) + c.alpha[y])):
+            q = lambda x: cd[d, x] + (x == t0) * (not word_delay) + c.alpha[x]  # noqa: B023, E731
+            if rng.random() < p(y) * q(s) / (p(s) * q(y)):
                 s = y
             y = int(table.draw(np.array([rng.random()]), np.array([rng.random()]))[0])
             if rng.random() < p(y) * h[s] / (p(s) * h[y]):

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from topicforge.functions.draws import md5_uniform
 from topicforge.plans.lineage import cut
+from topicforge.plans.ordering import numbered, spread
 
 LETTERS = "[a-z]+"
 
@@ -21,7 +22,8 @@ def tokenize(df: DataFrame, doc: str, text: str, pattern: str = LETTERS, min_len
     terms = F.regexp_extract_all(body, F.lit(pattern), F.lit(0))
     if min_len > 1:
         terms = F.filter(terms, lambda t: F.char_length(t) >= min_len)
-    return df.select(F.col(doc).cast("long").alias("doc"), F.posexplode(terms).alias("pos", "term"))
+    rows = spread(df.select(doc, text))
+    return rows.select(F.col(doc).cast("long").alias("doc"), F.posexplode(terms).alias("pos", "term"))
 
 
 # What HTML hides from readers, and the five character references that every page may hold.
@@ -97,15 +99,15 @@ def build_vocab(tokens: DataFrame, min_count: int = 1, max_size: int | None = No
     so that only max_size terms, and those as frequent as the last, are sorted.
     Without it the terms are sorted in ranges, each numbered by a task of its own.
     """
-    counts = tokens.groupBy("term").agg(F.count(F.lit(1)).alias("freq")).filter(F.col("freq") >= min_count)
+    return vocab_of(term_freqs(tokens), min_count, max_size)
+
+
+def vocab_of(freqs: DataFrame, min_count: int = 1, max_size: int | None = None) -> DataFrame:
+    """As `build_vocab`, from (term, freq)."""
+    counts = freqs.filter(F.col("freq") >= min_count)
     order = [F.col("freq").desc(), F.col("term")]
     if max_size is None:
-        ranges = cut(counts.orderBy(*order).select("term", "freq", F.spark_partition_id().alias("part")))
-        before = F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
-        base = ranges.groupBy("part").agg(F.count(F.lit(1)).alias("n")).select("part", F.coalesce(before, F.lit(0)).alias("base"))
-        inside = F.row_number().over(Window.partitionBy("part").orderBy(*order)) - 1
-        ranked = ranges.withColumn("inside", inside).join(F.broadcast(base), "part")  # a row a partition
-        return ranked.select((F.col("base") + F.col("inside")).cast("int").alias("word"), "term", "freq")
+        return numbered(counts, order).select(F.col("row").cast("int").alias("word"), "term", "freq")
     least = _frequency_classes(counts).filter(F.col("above") < max_size).agg(F.min("freq")).first()[0]
     ranked = counts.filter(F.col("freq") >= (least or 0)).select((F.row_number().over(Window.orderBy(*order)) - 1).cast("int").alias("word"), "term", "freq")
     return ranked.filter(F.col("word") < max_size)
@@ -122,6 +124,18 @@ def encode(tokens: DataFrame, vocab: DataFrame) -> DataFrame:
     return tokens.join(vocab.select("term", "word"), "term").select("doc", "pos", "word")
 
 
+def prepared(tokens: DataFrame, stop: int = 100, min_count: int = 5) -> DataFrame:
+    """(doc, pos, word, wpos) without the `stop` most frequent terms and those seen less than min_count times.
+
+    Texts are read twice, to count terms and to encode them; terms are counted once,
+    and only numbers are kept on the way.
+    """
+    freqs = cut(term_freqs(tokens))
+    top = freqs.orderBy(F.col("freq").desc(), "term").limit(stop).select("term")
+    vocab = cut(vocab_of(freqs.join(F.broadcast(top), "term", "left_anti"), min_count))  # stop rows
+    return cut(index_positions(encode(tokens.join(F.broadcast(top), "term", "left_anti"), vocab)))
+
+
 def index_positions(tokens: DataFrame, slices: int | None = None) -> DataFrame:
     """(doc, pos, word, wpos), both positions dense, by two-level prefix counts on the word side.
 
@@ -129,7 +143,7 @@ def index_positions(tokens: DataFrame, slices: int | None = None) -> DataFrame:
     word is numbered by many tasks and not by one window.
     """
     slices = slices or max(64, int(tokens.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    dense = tokens.withColumn("pos", (F.row_number().over(Window.partitionBy("doc").orderBy("pos")) - 1).cast("int"))
+    dense = cut(tokens.withColumn("pos", (F.row_number().over(Window.partitionBy("doc").orderBy("pos")) - 1).cast("int")))  # read three times below
     bound = dense.agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).first()
     lo, hi = (bound["lo"] or 0), (bound["hi"] or 0)
     width = max(1.0, (hi - lo + 1) / slices)
@@ -161,9 +175,9 @@ def term_freqs(tokens: DataFrame, term: str = "term") -> DataFrame:
 
 def zipf_profile(freqs: DataFrame, term: str = "term") -> DataFrame:
     """(term, freq, rank, cum_share) in falling order of frequency."""
-    order = Window.orderBy(F.col("freq").desc(), term)
-    upto = F.sum("freq").over(order.rowsBetween(Window.unboundedPreceding, 0))
-    return freqs.select(term, "freq", F.row_number().over(order).alias("rank"), F.round(upto / F.sum("freq").over(Window.partitionBy()), 9).alias("cum_share"))
+    total = freqs.agg(F.sum("freq")).first()[0] or 1
+    ranked = numbered(freqs, [F.col("freq").desc(), F.col(term)], ("freq",))
+    return ranked.select(term, "freq", (F.col("row") + 1).cast("int").alias("rank"), F.round(F.col("upto_freq") / F.lit(total), 9).alias("cum_share"))
 
 
 def head_coverage(freqs: DataFrame, share: float = 0.8, line: int = 64, term: str = "term") -> DataFrame:
