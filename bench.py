@@ -59,9 +59,10 @@ def main() -> None:
     per = (time.monotonic() - began) / 3
     took["iteration"] = round(per, 3)
     wide = p.but(m=4)
-    four = keep(tp.bootstrap(state, wide, v, options))
-    timed("iteration_m4", lambda: tp.iterate(four, wide, v, 5, options, keep))
-    timed("iteration_k500", lambda: tp.iterate(state.withColumn("z", state["z"] % 50), p.but(k=500), v, 5, options, keep))
+    # each run has versions of its own, of which the last two are kept
+    four = cut(tp.bootstrap(state, wide, v, options))
+    timed("iteration_m4", lambda: tp.iterate(four, wide, v, 5, options, tp.Versions(spark).keep))
+    timed("iteration_k500", lambda: tp.iterate(state, p.but(k=500), v, 5, options, tp.Versions(spark).keep))
     ll = timed("log_joint", lambda: log_joint(state, p, v))
     timed("frozen_em_sweep_k20", lambda: cut(frozen.frozen_em_sweep(state.withColumn("z", state["z"] % 20), LdaParams(k=20), v, 1)).count())
     timed("top_words", lambda: TopicModel(state, p, v).top_words(10).collect())

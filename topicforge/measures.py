@@ -47,11 +47,33 @@ def log_joint_by_topic(state: DataFrame, params: LdaParams, v: int) -> DataFrame
     return whole.select("topic", (F.col("part") - F.col("rise")).alias("ll"))
 
 
+def _histogram(counts: DataFrame, value: str, name: str, topic: Column | None = None) -> DataFrame:
+    """(part, topic, value, n): how many counts have each value."""
+    rows = counts.select(F.lit(name).alias("part"), (F.lit(-1) if topic is None else topic).cast("int").alias("topic"), F.col(value).alias("value"))
+    return rows.groupBy("part", "topic", "value").agg(F.count(F.lit(1)).alias("n"))
+
+
 def log_joint(state: DataFrame, params: LdaParams, v: int) -> float:
-    """Log joint likelihood of tokens and labels, mixtures and topics integrated out; absent counts add nothing."""
-    docs = log_joint_by_doc(state, params).agg(F.sum("ll")).first()[0] or 0.0
-    topics = log_joint_by_topic(state, params, v).agg(F.sum("ll")).first()[0] or 0.0
-    return docs + topics
+    """Log joint likelihood of tokens and labels, mixtures and topics integrated out; absent counts add nothing.
+
+    Equal counts add the same, so only how many counts have each value goes to the
+    driver: distinct values are at most the root of twice the tokens (times the
+    topics where alpha differs among them).
+    """
+    docs, words = doc_topic_counts(state), word_topic_counts(state)
+    alphas = params.alpha_vector
+    add = {"doc_topic": params.beta, "doc": params.alpha_sum, "word_topic": params.beta, "topic": v * params.beta}
+    parts = _histogram(docs, "cnt", "doc_topic", None if params.symmetric else F.col("topic"))
+    for df, name in (
+        (docs.groupBy("doc").agg(F.sum("cnt").alias("cnt")), "doc"), (words, "word_topic"), (words.groupBy("topic").agg(F.sum("cnt").alias("cnt")), "topic"),
+    ):
+        parts = parts.unionByName(_histogram(df, "cnt", name))
+    terms = []
+    for r in parts.collect():
+        base = alphas[max(r["topic"], 0)] if r["part"] == "doc_topic" else add[r["part"]]
+        sign = 1 if r["part"] in ("doc_topic", "word_topic") else -1
+        terms.append(sign * r["n"] * (math.lgamma(r["value"] + base) - math.lgamma(base)))
+    return math.fsum(terms)
 
 
 def ratio_to_level(ours: DataFrame, theirs: DataFrame, levels: DataFrame, by: str = "iteration") -> DataFrame:
@@ -65,6 +87,20 @@ def ratio_to_level(ours: DataFrame, theirs: DataFrame, levels: DataFrame, by: st
     return both.withColumn("ratio", F.round(F.col("theirs") / F.col("ours"), 6))
 
 
+def against(curves: DataFrame, ours: str) -> DataFrame:
+    """curves (run, iteration, seconds, loglik, ...) with, for every row of another run, what `ours` needs to reach its likelihood.
+
+    iterations_ratio and seconds_ratio: how many times ours the other run needed; null if ours never got there.
+    """
+    own = curves.filter(F.col("run") == ours).select("iteration", "seconds", "loglik")
+    named = own.select(F.col("iteration").alias("_i"), F.col("seconds").alias("_s"), F.col("loglik").alias("_l"))
+    key = ["run", "iteration"]
+    met = curves.filter(F.col("run") != ours).join(F.broadcast(named), F.col("_l") >= F.col("loglik"))  # a trace has a row an iteration
+    first = met.groupBy(*key).agg(F.min("_i").alias("_i"), F.min("_s").alias("_s"))
+    joined = curves.join(first, key, "left")
+    return joined.select(*curves.columns, (F.col("iteration") / F.col("_i")).alias("iterations_ratio"), (F.col("seconds") / F.col("_s")).alias("seconds_ratio"))
+
+
 def access_model(state: DataFrame, params: LdaParams, v: int) -> DataFrame:
     """(method, sequential, random, region, visit_order): accesses a token and the cells that random ones may touch, on this state."""
     k = params.k

@@ -6,6 +6,8 @@ import json
 import time
 from dataclasses import asdict, dataclass, field
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -93,7 +95,7 @@ class TopicModel:
     def resume(self, iterations: int, options: EngineOptions | None = None) -> "TopicModel":
         """Goes on from the last iteration; draws are counted on, so it equals a run that never stopped."""
         done = self.trace[-1]["iteration"] if self.trace else 0
-        return _run(self.state, self.params, self.v, done + 1, done + iterations, options or EngineOptions(), self.trace)
+        return _run(getattr(self, "copies", self.state), self.params, self.v, done + 1, done + iterations, options or EngineOptions(), self.trace)
 
 
 def _top(counts: DataFrame, group: str, item: str, n: int) -> DataFrame:
@@ -110,35 +112,60 @@ def _mixtures(state: DataFrame, params: LdaParams) -> DataFrame:
     )
 
 
+def _copies(tokens: DataFrame, n: int) -> DataFrame:
+    """Every token n times, with places of its own."""
+    return tokens.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(n - 1)))).select(
+        "doc", (F.col("pos") * n + F.col("_s")).cast("int").alias("pos"), "word", (F.col("wpos") * n + F.col("_s")).alias("wpos")
+    )
+
+
+def _copy(state: DataFrame, n: int, s: int) -> DataFrame:
+    """The s-th sample of the labels, in its own places."""
+    own = state.filter(F.col("pos") % n == s)
+    return own.withColumn("pos", F.floor(F.col("pos") / n).cast("int")).withColumn("wpos", F.floor(F.col("wpos") / n).cast("long"))
+
+
+def _spread_over(params: LdaParams) -> LdaParams:
+    """Parameters under which n copies of every token are n samples of one label.
+
+    Counts over all copies are n times the averaged ones, so priors n times as large
+    give the proposals, acceptances and targets of the averaged counts.
+    """
+    n = params.n_samples
+    return params.but(alpha=tuple(n * a for a in params.alpha_vector), beta=n * params.beta, n_samples=1)
+
+
 def train(tokens: DataFrame, params: LdaParams, options: EngineOptions | None = None) -> TopicModel:
-    """Fits a model to tokens (doc, pos, word, wpos).  Every phase's state is written and read again, so lost executors cost no phase but the running one."""
+    """Fits a model to tokens (doc, pos, word, wpos).  Every phase's state is written and read again, so lost executors cost no phase but the running one.
+
+    With several samples an iteration, each draws from the counts averaged over all of the iteration before.
+    """
     options = options or EngineOptions()
     v = tp.distinct_words(tokens)
-    state = tp.init_state(tokens, params)
+    inner = params if params.n_samples == 1 else _spread_over(params)
+    state = tp.init_state(tokens if params.n_samples == 1 else _copies(tokens, params.n_samples), inner)
     keep = tp.Versions(tokens.sparkSession, options.path).keep
-    state = keep(tp.bootstrap(keep(state), params, v, options))
+    state = keep(tp.bootstrap(keep(state), inner, v, options))
     return _run(state, params, v, 1, params.iterations, options, [], keep)
 
 
 def _run(state: DataFrame, params: LdaParams, v: int, first: int, last: int, options: EngineOptions, trace: list[dict], keep=None) -> TopicModel:
     keep = keep or tp.Versions(state.sparkSession, options.path).keep
+    n = params.n_samples
+    inner = params if n == 1 else _spread_over(params)
     trace, t = list(trace), state.count()
-    sums = None
     owners = tp.slice_owners(state, options)
     for it in range(first, last + 1):
         began = time.monotonic()
-        if params.n_samples > 1:
-            runs = [tp.iterate(state, params.but(seed=params.seed + 1000 * n), v, it, options, keep, owners) for n in range(params.n_samples)]
-            sums = runs
-            state = runs[0]
-        else:
-            state = tp.iterate(state, params, v, it, options, keep, owners)
+        state = tp.iterate(state, inner, v, it, options, keep, owners)
         spent = time.monotonic() - began
         if it % options.trace_every == 0 or it in (first, last):
-            trace.append({"iteration": it, "seconds": spent, "loglik": log_joint(state, params, v), "tokens_per_s": t / spent})
-    model = TopicModel(state, params, v, trace)
-    if sums:
-        model.samples = sums
+            seen = state if n == 1 else _copy(state, n, 0)
+            trace.append({"iteration": it, "seconds": spent, "loglik": log_joint(seen, params, v), "tokens_per_s": t / spent})
+    model = TopicModel(state if n == 1 else _copy(state, n, 0), params, v, trace)
+    if n > 1:
+        model.copies = state
+        model.samples = [_copy(state, n, s) for s in range(n)]
     return model
 
 
@@ -150,32 +177,52 @@ def averaged_counts(models_states: list[DataFrame], side: str) -> DataFrame:
     return out.groupBy(side, F.col("z").alias("topic")).agg((F.count(F.lit(1)) / len(models_states)).alias("cnt"))
 
 
+#: Cells of tokens x topics that a fold-in weighs together.
+FOLD_CELLS = 4_000_000
+
+
 def fold_in(tokens: DataFrame, model: TopicModel, sweeps: int = 1, seed_kind: str = "gibbs") -> DataFrame:
-    """Labels of new documents with the topics held fixed: each sweep draws all tokens from (document count + alpha) phi.
+    """(doc, pos, word, z): labels of new documents with the topics held fixed: each sweep draws all tokens from (document count + alpha) phi.
 
-    Words the model never saw go.  The first sweep starts from no counts.
+    Words the model never saw go.  The first sweep starts from no counts.  Documents
+    don't touch each other once topics are fixed, so all sweeps of a document happen
+    in one visit; a token brings its word's topics, as many as there are.
     """
-    from topicforge.functions.draws import md5_uniform
-
     p, k = model.params, model.params.k
-    totals = F.array(*[F.lit(float(c)) for c in tp.totals_vector(model.state, k)])
-    alphas = F.array(*[F.lit(a) for a in p.alpha_vector])
-    words = tp._count_arrays(model.state, "word", k).select("word", F.col("counts").alias("cw"))
-    known = tokens.select("doc", "pos", "word").join(words, "word")
-    known = cut(known)
-    labels = None
-    for it in range(1, sweeps + 1):
-        if labels is None:
-            rows = known.withColumn("cd", F.array_repeat(F.lit(0).cast("long"), k))
-        else:
-            rows = known.join(tp._count_arrays(labels, "doc", k).select("doc", F.col("counts").alias("cd")), "doc")
-        weight = lambda t: (F.get("cd", t) + F.get(alphas, t)) * ((F.get("cw", t) + F.lit(p.beta)) / (F.get(totals, t) + F.lit(model.v * p.beta)))
-        rows = rows.withColumn("u0", weight(F.lit(0)))
-        for t in range(1, k):
-            rows = rows.withColumn(f"u{t}", F.col(f"u{t - 1}") + weight(F.lit(t)))
-        bar = md5_uniform(seed_kind, p.seed, it, F.col("doc"), F.col("pos"), 0) * F.col(f"u{k - 1}")
-        z = F.lit(0)
-        for t in range(k - 1):
-            z = z + F.when(F.col(f"u{t}") <= bar, 1).otherwise(0)
-        labels = cut(rows.select("doc", "pos", "word", z.alias("z")))
-    return labels
+    ck = np.array(tp.totals_vector(model.state, k), float)
+    alpha, beta, bar = np.array(p.alpha_vector), p.beta, model.v * p.beta
+    held = F.collect_list(F.struct("topic", "cnt")).alias("held")
+    words = tp.word_topic_counts(model.state).groupBy("word").agg(held).select("word", F.col("held.topic").alias("topics"), F.col("held.cnt").alias("counts"))
+    known = tokens.select("doc", "pos", "word").join(words, "word").select("doc", "pos", "word", "topics", "counts")
+    rows = max(1, FOLD_CELLS // k)
+
+    def fold(part: pa.Table) -> pa.Table:
+        doc, pos = part["doc"].to_numpy(), part["pos"].to_numpy()
+        group = np.unique(doc, return_inverse=True)[1]
+        topics, counts = (part[c].combine_chunks() for c in ("topics", "counts"))
+        z = None
+        for it in range(1, sweeps + 1):
+            u = tp.uniform(p, seed_kind, it, doc, pos, 0)
+            new = np.empty(len(doc), np.int32)
+            for a in range(0, len(doc), rows):
+                own = slice(a, min(a + rows, len(doc)))
+                at, docs = group[own], np.unique(group[own])
+                cd = np.zeros((len(docs), k))
+                if z is not None:
+                    mine = np.isin(group, docs)
+                    np.add.at(cd, (np.searchsorted(docs, group[mine]), z[mine]), 1)
+                cw = np.zeros((len(at), k))
+                t, c = topics.slice(a, len(at)), counts.slice(a, len(at))
+                cw[np.repeat(np.arange(len(at)), t.value_lengths().to_numpy()), t.flatten().to_numpy()] = c.flatten().to_numpy()
+                upto = np.cumsum((cd[np.searchsorted(docs, at)] + alpha) * ((cw + beta) / (ck + bar)), 1)
+                new[own] = (upto[:, :-1] <= (u[own] * upto[:, -1])[:, None]).sum(1)
+            z = new
+        return pa.table({"doc": part["doc"], "pos": part["pos"], "word": part["word"], "z": pa.array(z)})
+
+    def run(batches):
+        for part in tp.whole_groups(batches, "doc", rows):
+            yield from fold(part).to_batches()
+
+    kinds = dict(known.dtypes)
+    dealt = known.repartition("doc").sortWithinPartitions("doc", "pos")
+    return cut(dealt.mapInArrow(run, ", ".join(f"{c} {kinds[c]}" for c in ("doc", "pos", "word")) + ", z int"))

@@ -39,6 +39,10 @@ class Corpus:
         if cw_base is None:
             np.add.at(self.cw, (self.w, self.z), 1)
             np.add.at(self.ck, self.z, 1)
+        # what other slices' tokens contribute to the counts
+        self.cw_others, self.ck_others = self.cw.copy(), self.ck.copy()
+        np.subtract.at(self.cw_others, (self.w, self.z), 1)
+        np.subtract.at(self.ck_others, self.z, 1)
         self.alpha, self.beta = np.array(params.alpha_vector), params.beta
         self.bar = v * params.beta
         self.reads = self.random = 0
@@ -205,9 +209,70 @@ def sweep_cycle(
         c.put(i, s)
 
 
+def _row_draws(weights: np.ndarray) -> np.ndarray:
+    """Cumulative shares of each row, row r in (r, r + 1]: one sorted array for draws from any row."""
+    upto = np.cumsum(weights, 1)
+    return (upto / upto[:, -1:] + np.arange(len(weights))[:, None]).reshape(-1)
+
+
+def sweep_cycle_lanes(
+    c: Corpus, rng: np.random.Generator, order: np.ndarray, m: int = 1, word_delay: int = 300, doc_delay: bool = False, word_proposal: str = "normalised", **_
+) -> None:
+    """`sweep_cycle` with word counts frozen for `word_delay` documents, and these documents side by side.
+
+    Between two refreshes documents don't touch each other, so their n-th tokens are
+    sampled together, each against its own document's counts of that moment.
+    """
+    k, bar = c.p.k, c.bar
+    by_doc = order[np.argsort(c.d[order], kind="stable")]
+    sizes = np.bincount(c.d, minlength=len(c.docs))
+    first = np.cumsum(sizes) - sizes
+    frozen_cd = c.cd.copy()
+    flat_alpha = np.cumsum(c.alpha) / c.alpha.sum()
+    for block in range(0, len(sizes), min(word_delay, len(sizes))):
+        docs = np.arange(block, min(block + word_delay, len(sizes)))
+        cw, ck = c.cw.copy(), c.ck + bar
+        tokens = by_doc[first[docs[0]] : first[docs[-1]] + sizes[docs[-1]]]
+        words, place = np.unique(c.w[tokens], return_inverse=True)
+        h = cw[words] + c.beta if word_proposal == "counts" else (cw[words] + c.beta) / ck
+        draws = _row_draws(h)
+        row_of = np.zeros(len(c.words), np.int64)
+        row_of[words] = np.arange(len(words))
+        docs = docs[np.argsort(-sizes[docs], kind="stable")]
+        start, size = first[docs], sizes[docs]
+        labels = c.z[by_doc].copy() if doc_delay else None
+        for n in range(int(size[0]) if len(size) else 0):
+            live = int(np.searchsorted(-size, -n, side="left"))
+            i = by_doc[start[:live] + n]
+            d, w = c.d[i], c.w[i]
+            row = row_of[w]
+            cd = frozen_cd if doc_delay else c.cd
+            t0 = c.z[i]
+            s = t0
+            p = lambda x: (cd[d, x] + c.alpha[x]) * (cw[w, x] + c.beta) / ck[x]  # noqa: B023, E731
+            q = lambda x: cd[d, x] + c.alpha[x]  # noqa: B023, E731
+            for _step in range(m):
+                at = start[:live] + (rng.random(live) * size[:live]).astype(np.int64)
+                own = labels[at] if doc_delay else c.z[by_doc[at]]
+                other = np.minimum(np.searchsorted(flat_alpha, rng.random(live), side="right"), k - 1)
+                y = np.where(rng.random(live) * (size[:live] + c.p.alpha_sum) < size[:live], own, other)
+                s = np.where(rng.random(live) * p(s) * q(y) < p(y) * q(s), y, s)
+                y = np.clip(np.searchsorted(draws, row + rng.random(live), side="right") - row * k, 0, k - 1)
+                s = np.where(rng.random(live) * p(s) * h[row, y] < p(y) * h[row, s], y, s)
+            c.cd[d, t0] -= 1  # one token a document: no cell twice
+            c.cd[d, s] += 1
+            c.z[i] = s
+            c.random += 2 * m * live
+        c.cw[:] = 0
+        np.add.at(c.cw, (c.w, c.z), 1)
+        c.cw += c.cw_others
+        c.ck[:] = c.ck_others
+        np.add.at(c.ck, c.z, 1)
+
+
 SWEEPS = {
     "collapsed_gibbs": (sweep_collapsed, "doc"), "bucket_gibbs": (sweep_bucket, "doc"), "stale_alias": (sweep_stale_alias, "doc"),
-    "tree_gibbs": (sweep_tree, "word"), "cycle_mh": (sweep_cycle, "doc"),
+    "tree_gibbs": (sweep_tree, "word"), "cycle_mh": (sweep_cycle, "doc"), "cycle_lanes": (sweep_cycle_lanes, "doc"),
 }
 #: The ladder from the main baseline to the delayed-count sampler; the last step is the sampler itself.
 LADDER = {
@@ -283,9 +348,9 @@ def counters(doc, pos, word, z, name: str, params: LdaParams, v: int, **options)
     return {"sequential": c.reads / n, "random": c.random / n}
 
 
-def tune_m(state: DataFrame, params: LdaParams, v: int, choices: tuple[int, ...] = (4, 8, 16), sweeps: int = 5) -> tuple[int, dict[int, float]]:
-    """The number of proposals with which the main baseline gets furthest in so many sweeps."""
+def tune_m(state: DataFrame, params: LdaParams, v: int, choices: tuple[int, ...] = (4, 8, 16), sweeps: int = 5, **run) -> tuple[int, dict[int, float]]:
+    """The number of proposals with which the main baseline gets furthest in so many sweeps; `run`: how, as in `run_sampler`."""
     from topicforge.measures import log_joint
 
-    got = {m: log_joint(run_sampler(state, "cycle_mh", params, v, sweeps, m=m), params, v) for m in choices}
+    got = {m: log_joint(run_sampler(state, run.get("name", "cycle_mh"), params, v, sweeps, m=m, **{x: y for x, y in run.items() if x != "name"}), params, v) for m in choices}
     return max(got, key=got.get), got
