@@ -50,7 +50,7 @@ def main() -> None:
     tokens = timed("corpus_encode", encoded)
     t, v = tokens.count(), tp.distinct_words(tokens)
     p, options = LdaParams(k=50), EngineOptions(strategy="kernel", slices=int(cpus))
-    keep = tp.Versions(spark).keep
+    keep = tp.Versions(spark, k=p.k).keep
     state = timed("initial_state", lambda: keep(tp.bootstrap(keep(tp.init_state(tokens, p)), p, v, options)))
     state = timed("first_iteration", lambda: tp.iterate(state, p, v, 1, options, keep))
     began = time.monotonic()
@@ -61,8 +61,8 @@ def main() -> None:
     wide = p.but(m=4)
     # each run has versions of its own, of which the last two are kept
     four = cut(tp.bootstrap(state, wide, v, options))
-    timed("iteration_m4", lambda: tp.iterate(four, wide, v, 5, options, tp.Versions(spark).keep))
-    timed("iteration_k500", lambda: tp.iterate(state, p.but(k=500), v, 5, options, tp.Versions(spark).keep))
+    timed("iteration_m4", lambda: tp.iterate(four, wide, v, 5, options, tp.Versions(spark, k=p.k).keep))
+    timed("iteration_k500", lambda: tp.iterate(state, p.but(k=500), v, 5, options, tp.Versions(spark, k=500).keep))
     ll = timed("log_joint", lambda: log_joint(state, p, v))
     timed("frozen_em_sweep_k20", lambda: cut(frozen.frozen_em_sweep(state.withColumn("z", state["z"] % 20), LdaParams(k=20), v, 1)).count())
     timed("top_words", lambda: TopicModel(state, p, v).top_words(10).collect())

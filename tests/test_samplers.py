@@ -168,3 +168,99 @@ def test_components(spark):
     got = {r["node"]: r["root"] for r in connected_components(spark.createDataFrame(chain, "a long, b long")).collect()}
     assert got == {**{i: 0 for i in range(1, 61)}, 101: 100, 102: 100, **{200 + i: 200 for i in range(1, 30)}}
     assert connected_components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+def test_versions_count_topics_and_keep_two(spark, planted, tmp_path):
+    tokens, _ = planted
+    for k in (1, 6, 40):
+        store = tp.Versions(spark, str(tmp_path / f"v{k}"), k)
+        state = store.keep(tp.init_state(tokens, LdaParams(k=k)))
+        assert tp.totals_vector(state, k) == tp.totals_vector(spark.read.schema(tp.STATE).parquet(f"{store.path}/version=000001"), k)
+        for _ in range(3):
+            store.keep(state)
+            state = tp.Versions.latest(spark, store.path)[1]
+        assert len(list((tmp_path / f"v{k}").glob("version=*"))) == 2 and state.count() == tokens.count()
+
+
+def test_heavy_words_are_split_at_many_topics(planted):
+    """Joins over 10,000 topics give the rows of the kernel, and so do words too heavy to cluster."""
+    tokens, _ = planted
+    few = cut(tokens.filter("doc < 20"))
+    p, v = LdaParams(k=10_000, beta=0.001), tp.distinct_words(few)
+    start = cut(tp.bootstrap(tp.init_state(few, p), p, v))
+    want = labels(tp.iterate(start, p, v, 1, EngineOptions(strategy="kernel")))
+    assert labels(tp.iterate(start, p, v, 1, EngineOptions(strategy="auto", heavy_rows=8))) == want
+    assert labels(tp.iterate(start, p, v, 1, EngineOptions(strategy="join"))) == want
+
+
+def test_draws_are_the_same_in_expressions_and_arrays(spark):
+    df = spark.createDataFrame([(i * 977 - 40, i % 13) for i in range(500)] + [(2**62, 5), (-(2**62), 7)], "doc long, pos int")
+    from topicforge.functions.draws import mix64_column, mix64_uniform
+
+    rows = df.withColumn("u", mix64_column("posdoc", 42, 3, F.col("doc"), F.col("pos"), 2)).collect()
+    got = mix64_uniform("posdoc", 42, 3, np.array([r["doc"] for r in rows]), np.array([r["pos"] for r in rows]), 2)
+    assert got.tolist() == [r["u"] for r in rows] and 0.4 < got.mean() < 0.6
+
+
+@pytest.mark.parametrize("rows", [1, 7, 50, 10_000])
+def test_groups_over_many_batches_stay_whole(rows):
+    import pyarrow as pa
+
+    rng = np.random.default_rng(rows)
+    keys = np.sort(rng.choice([1, 2, 3, 4, 5, 6], 400, p=[0.7, 0.1, 0.05, 0.05, 0.05, 0.05]))
+    table = pa.table({"k": keys, "n": np.arange(400)})
+    for size in (1, 3, 64, 400):
+        parts = list(tp.whole_groups(iter([b for b in table.to_batches(max_chunksize=size)]), "k", rows))
+        assert pa.concat_tables(parts).equals(table) or pa.concat_tables(parts).to_pydict() == table.to_pydict()
+        ends = [(p["k"][0].as_py(), p["k"][len(p) - 1].as_py()) for p in parts]
+        assert all(a[1] < b[0] for a, b in zip(ends, ends[1:]))
+    assert list(tp.whole_groups(iter([]), "k")) == []
+
+
+def test_samples_of_an_iteration_average_their_counts(planted):
+    tokens, _ = planted
+    few = cut(tokens.filter("doc < 40"))
+    p = LdaParams(k=5, alpha=0.1, beta=0.05, iterations=6, n_samples=3)
+    model = train(few, p, KERNEL)
+    assert len(model.samples) == 3 and all(labels(s).keys() == labels(model.state).keys() for s in model.samples)
+    assert model.trace[-1]["loglik"] > model.trace[0]["loglik"]
+    # counts of all copies, with priors three times as large, are the averaged counts: the target of the next iteration
+    total = averaged_counts(model.samples, "word").agg(F.sum("cnt")).first()[0]
+    assert total == pytest.approx(few.count())
+    again = train(few, p.but(iterations=4), KERNEL).resume(2, KERNEL)
+    assert labels(again.state) == labels(model.state)
+
+
+def test_fold_in_at_many_topics(planted):
+    tokens, _ = planted
+    few = cut(tokens.filter("doc < 20"))
+    model = train(few, LdaParams(k=10_000, iterations=1), KERNEL)
+    folded = model.fold_in(cut(tokens.filter("doc >= 100").withColumn("word", F.col("word"))), 2)
+    known = tokens.filter("doc >= 100").join(few.select("word").distinct(), "word", "left_semi").count()
+    assert folded.count() == known and folded.filter("z < 0 or z >= 10000").count() == 0
+
+
+def test_lanes_draw_from_the_law_of_the_sequential_form():
+    """The main baseline with documents side by side gets as far, on average, as the one that goes token by token."""
+    rng = np.random.default_rng(1)
+    k, v, n, length = 5, 150, 60, 50
+    phi = rng.dirichlet([0.05] * v, k)
+    doc, pos = np.repeat(np.arange(n), length), np.tile(np.arange(length), n)
+    word = np.concatenate([[rng.choice(v, p=phi[z]) for z in rng.choice(k, length, p=rng.dirichlet([0.1] * k))] for _ in range(n)])
+    p = LdaParams(k=k, alpha=0.1, beta=0.05)
+
+    def gathered(name, seed, step):
+        """Sum of squared counts: how far labels have gathered in documents and words."""
+        corpus = sequential.Corpus(doc, pos, word, np.random.default_rng(seed).integers(0, k, len(doc)), p, v)
+        draws = np.random.default_rng([seed, 7])
+        for _ in range(8):
+            sequential.SWEEPS[name][0](corpus, draws, sequential.visit_order(corpus, "doc"), m=2, **sequential.LADDER[step])
+        cd, cw = np.zeros((n, k)), np.zeros(corpus.cw.shape)
+        np.add.at(cd, (doc, corpus.z), 1)
+        np.add.at(cw, (corpus.w, corpus.z), 1)
+        assert (corpus.cd == cd).all() and (corpus.cw == cw).all() and (corpus.ck == cd.sum(0)).all()
+        return (cd**2).sum() + (cw**2).sum()
+
+    for step in ("a", "c", "d"):
+        one, two = ([gathered(name, seed, step) for seed in range(4)] for name in ("cycle_mh", "cycle_lanes"))
+        assert np.mean(two) == pytest.approx(np.mean(one), rel=0.15)

@@ -144,13 +144,13 @@ def train(tokens: DataFrame, params: LdaParams, options: EngineOptions | None =
     v = tp.distinct_words(tokens)
     inner = params if params.n_samples == 1 else _spread_over(params)
     state = tp.init_state(tokens if params.n_samples == 1 else _copies(tokens, params.n_samples), inner)
-    keep = tp.Versions(tokens.sparkSession, options.path).keep
+    keep = tp.Versions(tokens.sparkSession, options.path, params.k).keep
     state = keep(tp.bootstrap(keep(state), inner, v, options))
     return _run(state, params, v, 1, params.iterations, options, [], keep)
 
 
 def _run(state: DataFrame, params: LdaParams, v: int, first: int, last: int, options: EngineOptions, trace: list[dict], keep=None) -> TopicModel:
-    keep = keep or tp.Versions(state.sparkSession, options.path).keep
+    keep = keep or tp.Versions(state.sparkSession, options.path, params.k).keep
     n = params.n_samples
     inner = params if n == 1 else _spread_over(params)
     trace, t = list(trace), state.count()

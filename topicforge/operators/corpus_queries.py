@@ -215,7 +215,12 @@ def mixture_draw(s, d):
     return c.baskets(s, d).select("doc", "pos", F.when(first, a).otherwise(b).alias("topic"))
 
 
-@query("mh_transition_matrix")
+_MH = """WITH x AS (SELECT unnest([3.0, 1.0, 0.0, 2.0]::DOUBLE[]) AS d, unnest([1.0, 4.0, 2.0, 0.0]::DOUBLE[]) AS w, unnest([9.0, 7.0, 5.0, 6.0]::DOUBLE[]) AS c, unnest(range(4))::INT AS topic),
+p AS (SELECT topic, (d + 0.5::DOUBLE) * (w + 0.1::DOUBLE) / (c + 1.0::DOUBLE) AS p FROM x)
+SELECT chain, topic, round(p / (SELECT sum(p) FROM p), 9) AS target, round(p / (SELECT sum(p) FROM p), 9) AS stationary FROM p, (SELECT unnest(['doc', 'word', 'cycle']) AS chain)"""
+
+
+@query("mh_transition_matrix", _MH)
 def mh_transition_matrix(s, d):
     """Stationary law of the exact transition matrix beside the target, for a document, a word and an alternating chain."""
     import numpy as np
@@ -226,7 +231,7 @@ def mh_transition_matrix(s, d):
     doc, word = (np.tile(x / x.sum(), (4, 1)) for x in (cd + alpha, cw + beta))
     chains = {"doc": mh_matrix(p, doc), "word": mh_matrix(p, word)}
     chains["cycle"] = chains["doc"] @ chains["word"]
-    rows = [(name, k, float(p[k]), float(stationary(t)[k])) for name, t in chains.items() for k in range(4)]
+    rows = [(name, k, round(float(p[k]), 9), round(float(stationary(t)[k]), 9)) for name, t in chains.items() for k in range(4)]
     return s.createDataFrame(rows, "chain string, topic int, target double, stationary double")
 
 

@@ -2,21 +2,18 @@
 
 from __future__ import annotations
 
-import time
-
 from pyspark.sql import functions as F
 
 from topicforge import measures as ms
-from topicforge.cache_sim import address_trace, simulate_cache
 from topicforge.functions.draws import md5_uniform_sql as u_sql
 from topicforge.model import TopicModel, train
-from topicforge.operators.corpus_queries import ST0, page_tokens, tokens
-from topicforge.operators.sampler_queries import A, B, COUNTS, K, KERNEL, _LL, basic, document_corpus, labelled, started
+from topicforge.operators.corpus_queries import ST0, tokens
+from topicforge.operators.sampler_queries import A, B, COUNTS, K, KERNEL, _LL, basic, labelled, started
 from topicforge.params import EngineOptions, LdaParams
 from topicforge.plans import matrix as mx
 from topicforge.plans import partition as pt
 from topicforge.plans.lineage import cut
-from topicforge.samplers import frozen, sequential
+from topicforge.samplers import sequential
 from topicforge.samplers import two_phase as tp
 from topicforge.samplers.two_phase_sql import BASKETS, Chain
 from topicforge.sources import corpus as c
@@ -171,28 +168,6 @@ def acceptance_rates(s, d):
     return ms.acceptance_rates(before, tp.iterate(before, p, v, 1, KERNEL))
 
 
-@query("cache_miss_table")
-def cache_miss_table(s, d):
-    """Share of random count accesses that miss a cache of eight topic vectors, by sampler, on a model of all documents.
-
-    Each slice of documents replays its addresses on a cache of its own, as each worker would.
-    """
-    import pyarrow as pa
-
-    p = LdaParams(k=64, iterations=2)
-    model = train(document_corpus(s, d), p, EngineOptions(strategy="kernel", trace_every=100))
-    names = ("cycle_mh", "tree_gibbs", "two_phase")
-
-    def replay(table: pa.Table) -> pa.Table:
-        cols = [table[x].to_numpy().astype("int64") for x in ("doc", "word", "z", "p")]
-        got = [(n, len(a), simulate_cache(a, 8 * 4 * p.k) * len(a)) for n in names for a in (address_trace(n, *cols, p.k),)]
-        return pa.table({"method": [g[0] for g in got], "accesses": pa.array([g[1] for g in got], pa.int64()), "missed": pa.array([g[2] for g in got], pa.float64())})
-
-    rows = model.state.select("doc", "word", "z", F.element_at("prop", 1).alias("p"), F.pmod(F.xxhash64("doc"), F.lit(16)).alias("slice"))
-    each = rows.groupBy("slice").applyInArrow(replay, "method string, accesses long, missed double")
-    return each.groupBy("method").agg(F.round(F.sum("missed") / F.sum("accesses"), 4).alias("miss"))
-
-
 # ---- accuracy and the model surface ----------------------------------------------------
 
 _THETA = f"SELECT doc, z AS topic, round((c + {A}::DOUBLE) / (ld + {A * K}::DOUBLE), 12) AS prob FROM (SELECT doc, z, count(*) AS c FROM st GROUP BY ALL) JOIN (SELECT doc, count(*) AS ld FROM st GROUP BY doc) USING (doc)"
@@ -291,14 +266,21 @@ P = 16
 _FREQS = f"{BASKETS}, f AS (SELECT word, count(*) AS freq FROM tok GROUP BY word)"
 _STATIC = f"SELECT word, freq, (ntile({P}) OVER (ORDER BY {u_sql('shuffle', 42, 'word')}, word) - 1)::INT AS slice FROM f"
 _DYNAMIC = f"SELECT word, freq, floor((sum(freq) OVER (ORDER BY {u_sql('shuffle', 42, 'word')}, word ROWS UNBOUNDED PRECEDING) - freq)::DOUBLE * {P} / (sum(freq) OVER ())::DOUBLE)::INT AS slice FROM f"
+# one word after the other, each to the first of the slices with the least load
+_GREEDY = f"""ranked AS MATERIALIZED (SELECT row_number() OVER (ORDER BY freq DESC, word) AS rn, word, freq FROM f),
+placed AS (SELECT 0::BIGINT AS rn, NULL::INT AS word, NULL::BIGINT AS freq, NULL::INT AS slice, list_transform(range({P}), lambda i: 0::BIGINT) AS loads
+UNION ALL SELECT r.rn, r.word, r.freq, (list_position(loads, list_min(loads)) - 1)::INT,
+list_transform(loads, lambda v, i: CASE WHEN i = list_position(loads, list_min(loads)) THEN v + r.freq ELSE v END)
+FROM placed p JOIN ranked r ON r.rn = p.rn + 1),
+x AS (SELECT word, freq, slice FROM placed WHERE rn > 0)"""
 freqs = lambda s, d: c.term_freqs(c.baskets(s, d), "word")
 query("slices_static", f"WITH {_FREQS} {_STATIC}")(lambda s, d: pt.slice_static(freqs(s, d), P))
 query("slices_dynamic", f"WITH {_FREQS} {_DYNAMIC}")(lambda s, d: pt.slice_dynamic(freqs(s, d), P))
-query("slices_greedy")(lambda s, d: pt.slice_greedy(freqs(s, d), P))
+query("slices_greedy", f"WITH RECURSIVE {_FREQS}, {_GREEDY} SELECT word, freq, slice FROM x")(lambda s, d: pt.slice_greedy(freqs(s, d), P))
 _IMB = f"SELECT {P} AS p, round(max(load) * {P} / sum(load)::DOUBLE - 1, 9) AS imbalance FROM (SELECT slice, sum(freq) AS load FROM x GROUP BY slice)"
 query("imbalance_static", f"WITH {_FREQS}, x AS ({_STATIC}) {_IMB}")(lambda s, d: pt.imbalance(pt.slice_static(freqs(s, d), P), P))
 query("imbalance_dynamic", f"WITH {_FREQS}, x AS ({_DYNAMIC}) {_IMB}")(lambda s, d: pt.imbalance(pt.slice_dynamic(freqs(s, d), P), P))
-query("imbalance_greedy")(lambda s, d: pt.imbalance(pt.slice_greedy(freqs(s, d), P), P))
+query("imbalance_greedy", f"WITH RECURSIVE {_FREQS}, {_GREEDY} {_IMB}")(lambda s, d: pt.imbalance(pt.slice_greedy(freqs(s, d), P), P))
 query("imbalance_floor", f"WITH {_FREQS} SELECT p, round(greatest(0.0::DOUBLE, max(freq) * p / sum(freq)::DOUBLE - 1), 9) AS floor FROM f, (SELECT unnest([2, 64, 4096, 100000]) AS p) GROUP BY p")(
     lambda s, d: pt.imbalance_floor(freqs(s, d), [2, 64, 4096, 100000])
 )
@@ -318,111 +300,22 @@ query(
 )(lambda s, d: pt.block_counts(sliced(s, d), 2))
 
 
-@query("pipeline_makespan")
+@query(
+    "pipeline_makespan",
+    f"""WITH {_GRID}, loads AS (SELECT row_slice, sum(tokens)::DOUBLE AS n FROM grid GROUP BY row_slice), b AS (SELECT unnest([1, 2, 4, 8])::INT AS blocks)
+    SELECT blocks, round(max(n / 1e6::DOUBLE + n / (blocks * 2e6::DOUBLE)), 7) AS seconds FROM loads, b GROUP BY blocks""",
+)
 def pipeline_makespan(s, d):
-    """Seconds of a visit against the number of blocks, by the overlap model, for the grid's row slices."""
+    """Seconds of a visit against the number of blocks, by the overlap model, for the grid's row slices.
+
+    Blocks of one size that are sent faster than computed wait for the last one only: n / rate + n / (blocks * bandwidth).
+    """
     loads = [r["tokens"] for r in pt.grid_counts(sliced(s, d)).groupBy("row_slice").agg(F.sum("tokens").alias("tokens")).collect()]
-    rows = [(b, pt.pipeline_makespan([[n / b] * b for n in loads], 1e6, 2e6)) for b in (1, 2, 4, 8)]
+    rows = [(b, round(pt.pipeline_makespan([[n / b] * b for n in loads], 1e6, 2e6), 7)) for b in (1, 2, 4, 8)]
     return s.createDataFrame(rows, "blocks int, seconds double")
 
 
-# ---- workloads -----------------------------------------------------------------------------------
-
-
-def _curve(s, name: str, trace: list[dict]) -> list[tuple]:
-    return [(name, t["iteration"], float(t["seconds"]), float(t["loglik"]), float(t["tokens_per_s"])) for t in trace]
-
-
-CURVE = "run string, iteration int, seconds double, loglik double, tokens_per_s double"
-FAST = EngineOptions(strategy="kernel", trace_every=1)
-
-
-@query("workload_proposals")
-def workload_proposals(s, d):
-    """Likelihood by iteration with 1, 2 and 4 proposals: more proposals get further in as many iterations."""
-    tok = document_corpus(s, d)
-    return s.createDataFrame([r for m in (1, 2, 4) for r in _curve(s, f"m={m}", train(tok, LdaParams(k=10, m=m, iterations=4), FAST).trace)], CURVE)
-
-
-def run_baseline(s, tok, name: str, p: LdaParams, sweeps: int, **options) -> list[tuple]:
-    state, v, rows = cut(tp.init_state(tok, p)), tp.distinct_words(tok), []
-    n = tok.count()
-    for it in range(1, sweeps + 1):
-        began = time.monotonic()
-        if name == "frozen_em":
-            state = cut(frozen.frozen_em_sweep(state, p, v, it))
-        else:
-            state = cut(sequential.run_sampler(state, name, p.but(seed=p.seed + it), v, 1, "partitioned", slices=8, **options))
-        spent = time.monotonic() - began
-        rows.append((name, it, spent, ms.log_joint(state, p, v), n / spent))
-    return rows
-
-
-@query("workload_convergence")
-def workload_convergence(s, d):
-    """Likelihood by iteration and time of the sampler with 2 proposals, the main baseline with 4, and the tree sampler, both partitioned."""
-    tok, p = document_corpus(s, d), LdaParams(k=10, m=2, iterations=2)
-    rows = _curve(s, "two_phase", train(tok, p, FAST).trace)
-    rows += run_baseline(s, tok, "cycle_mh", p, 2, m=4) + run_baseline(s, tok, "tree_gibbs", p, 2)
-    return s.createDataFrame(rows, CURVE)
-
-
-@query("workload_ablation")
-def workload_ablation(s, d):
-    """The ladder from the main baseline to the sampler, one proposal each."""
-    tok, p = document_corpus(s, d), LdaParams(k=10, iterations=2)
-    rows = []
-    for step, options in sequential.LADDER.items():
-        rows += [(step, *r[1:]) for r in run_baseline(s, tok, "cycle_mh", p, 2, **options)]
-    return s.createDataFrame(rows + _curve(s, "e", train(tok, p, FAST).trace), CURVE)
-
-
-@query("workload_delay")
-def workload_delay(s, d):
-    """Exact samplers with delayed and with instant counts."""
-    tok, p = document_corpus(s, d), LdaParams(k=8, iterations=2)
-    return s.createDataFrame(run_baseline(s, tok, "frozen_em", p, 2) + run_baseline(s, tok, "collapsed_gibbs", p, 2), CURVE)
-
-
-@query("workload_short_documents")
-def workload_short_documents(s, d):
-    """Turns of conversations as short documents."""
-    turns = c.table(s, d, "conversations").select((F.col("conv_id") * 100_000 + F.col("turn")).alias("doc"), "text")
-    tok = c.tokenize(turns, "doc", "text")
-    tok = cut(c.index_positions(c.encode(tok, c.build_vocab(tok, 5))))
-    return s.createDataFrame(_curve(s, "turns", train(tok, LdaParams(k=20, m=2, iterations=2), FAST).trace), CURVE)
-
-
-@query("workload_pages")
-def workload_pages(s, d):
-    """All pages, many topics, beta 0.001."""
-    tok = page_tokens(s, d)
-    tok = cut(c.index_positions(c.encode(tok, c.build_vocab(tok, 3))))
-    return s.createDataFrame(_curve(s, "pages", train(tok, LdaParams(k=1000, beta=0.001, m=1, iterations=2), FAST).trace), CURVE)
-
-
-@query("workload_imbalance")
-def workload_imbalance(s, d):
-    """Imbalance of the three slicers against the number of slices, stop words removed."""
-    f = cut(c.term_freqs(c.drop_stopwords(tokens(s, d), 100)))
-    rows = [(name, p, float(pt.imbalance(fn(f, p, 42, "term"), p).first()["imbalance"])) for name, fn in pt.SLICERS.items() for p in (2, 16, 128)]
-    return s.createDataFrame(rows, "slicer string, p int, imbalance double")
-
-
-@query("workload_slices")
-def workload_slices(s, d):
-    """Seconds of one iteration and the share of tokens that change slices, against the number of slices."""
-    tok = cut(c.baskets(s, d))
-    p, v = LdaParams(k=20), tp.distinct_words(tok)
-    rows = []
-    for n in (1, 2, 4):
-        options = EngineOptions(strategy="kernel", slices=n)
-        state = cut(tp.bootstrap(tp.init_state(tok, p), p, v, options))
-        began = time.monotonic()
-        tp.iterate(state, p, v, 1, options).count()
-        moved = pt.exchange_bytes(pt.grid_counts(pt.with_slices(tok, n)), 1).first()
-        rows.append((n, time.monotonic() - began, moved["moved"] / moved["tokens"]))
-    return s.createDataFrame(rows, "slices int, seconds double, moved double")
+# ---- counters and recovery -----------------------------------------------------------------------
 
 
 @query("access_counted")

@@ -13,6 +13,7 @@ from topicforge.measures import ln_gamma
 from topicforge.operators.corpus_queries import CTOK, PAGES, ST0, TOKENS, documents, page_tokens, tokens
 from topicforge.operators.sampler_queries import B, K, basic, labelled
 from topicforge.plans.lineage import shared_folder
+from topicforge.plans.ordering import numbered
 from topicforge.samplers import two_phase as tp
 from topicforge.samplers.two_phase_sql import BASKETS
 from topicforge.sources import corpus as c
@@ -84,7 +85,7 @@ def register_views(s, d):
     return s.sql("SELECT count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey")
 
 
-@query("versioned_sink")
+@query("versioned_sink", f"WITH {ST0} SELECT ((z + 1) % {K})::INT AS z, count(*) AS n FROM st GROUP BY ALL")
 def versioned_sink(s, d):
     """Two versions of a state; readers find the last one that is complete."""
     p = basic()
@@ -95,7 +96,7 @@ def versioned_sink(s, d):
     return tp.Versions.latest(s, store.path)[1].groupBy("z").agg(count())
 
 
-@query("bucketed_state")
+@query("bucketed_state", f"WITH {ST0}, f AS (SELECT word, count(*) AS freq FROM st GROUP BY word) SELECT z, sum(freq)::BIGINT AS weight FROM st JOIN f USING (word) GROUP BY z")
 def bucketed_state(s, d):
     """A state bucketed by word joins its counts without an exchange of tokens."""
     name = f"bucketed_{uuid.uuid4().hex[:10]}"
@@ -107,18 +108,11 @@ def bucketed_state(s, d):
 
 @query("bow_source", f"WITH {BASKETS} SELECT doc, word, count(*) AS count FROM tok GROUP BY ALL")
 def bow_source(s, d):
-    """Triplets written as text and read through the data source."""
-    import os
-    import tempfile
-
-    from topicforge.sources.bow import TripletSource
-
-    bow = c.to_bow(c.baskets(s, d))
-    about = bow.agg(F.countDistinct("doc").alias("d"), F.countDistinct("word").alias("w"), F.count(F.lit(1)).alias("n")).first()
-    path = os.path.join(tempfile.mkdtemp(), "triplets.txt")
-    with open(path, "w") as f:
-        f.write(f"{about['d']}\n{about['w']}\n{about['n']}\n")
-        f.writelines(f"{r['doc']} {r['word']} {r['count']}\n" for r in bow.toLocalIterator())
+    """Triplets written as text by all tasks, a header in a file of its own, and read through the data source."""
+    from topicforge.sources.bow import TripletSource, write_triplets
+
+    path = new_path(s, "triplets")
+    write_triplets(c.to_bow(c.baskets(s, d)), path)
     s.dataSource.register(TripletSource)
     return s.read.format("triplets").option("path", path).load()
 
@@ -271,12 +265,46 @@ query("conditional_counts", f"WITH {BASKETS} SELECT doc, count(*) FILTER (word %
 query("doc_len_percentiles", "SELECT quantile_cont(n_chars::DOUBLE, 0.5) AS p50, quantile_cont(n_chars::DOUBLE, 0.9) AS p90, quantile_cont(n_chars::DOUBLE, 0.99) AS p99 FROM documents")(
     lambda s, d: documents(s, d).agg(*[F.percentile(F.col("n_chars").cast("double"), p).alias(n) for n, p in (("p50", 0.5), ("p90", 0.9), ("p99", 0.99))])
 )
-query("approx_percentiles")(lambda s, d: documents(s, d).agg(F.approx_percentile("n_chars", [0.5, 0.9, 0.99], 10_000).alias("p")))
-query("approx_vocab")(lambda s, d: tokens(s, d).agg(F.approx_count_distinct("term", 0.02).alias("v"), F.countDistinct("term").alias("exact")))
-query("hll_union")(
-    lambda s, d: _lang_tokens(s, d).groupBy("lang").agg(F.hll_sketch_agg("term", 14).alias("sketch")).agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("v"))
-)
-query("count_min_terms")(lambda s, d: tokens(s, d).agg(F.length(F.count_min_sketch("term", F.lit(0.001), F.lit(0.99), F.lit(7))).cast("long").alias("bytes"), count("tokens")))
+
+
+@query("approx_percentiles", "SELECT unnest([0.5, 0.9, 0.99]::DOUBLE[]) AS q, true AS within")
+def approx_percentiles(s, d):
+    """Approximate percentiles of lengths, and whether their ranks are as near as was asked for."""
+    sizes = documents(s, d).select("n_chars")
+    p = sizes.agg(F.approx_percentile("n_chars", [0.5, 0.9, 0.99], 10_000).alias("p"))
+    asked = p.select(F.explode(F.arrays_zip(F.array(*[F.lit(x) for x in (0.5, 0.9, 0.99)]).alias("q"), F.col("p"))).alias("a")).select("a.q", "a.p")
+    held = sizes.join(F.broadcast(asked)).groupBy("q").agg(  # three rows
+        F.count_if(F.col("n_chars") < F.col("p")).alias("below"), F.count_if(F.col("n_chars") <= F.col("p")).alias("upto"), count()
+    )
+    slack = F.col("n") / 10_000 + 1
+    return held.select("q", ((F.col("below") <= F.col("q") * F.col("n") + slack) & (F.col("upto") >= F.col("q") * F.col("n") - slack)).alias("within"))
+
+
+_WITHIN = f"WITH {TOKENS} SELECT count(DISTINCT term) AS exact, true AS within FROM tok"
+
+
+@query("approx_vocab", _WITHIN)
+def approx_vocab(s, d):
+    """The exact number of terms, and whether the estimate is within five times its standard error."""
+    both = tokens(s, d).agg(F.approx_count_distinct("term", 0.02).alias("v"), F.countDistinct("term").alias("exact"))
+    return both.select("exact", (F.abs(F.col("v") - F.col("exact")) <= 0.1 * F.col("exact")).alias("within"))
+
+
+@query("hll_union", _WITHIN)
+def hll_union(s, d):
+    """As approx_vocab, from the union of one sketch a language."""
+    sketches = _lang_tokens(s, d).groupBy("lang").agg(F.hll_sketch_agg("term", 14).alias("sketch"))
+    estimate = sketches.agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("v"))
+    exact = tokens(s, d).agg(F.countDistinct("term").alias("exact"))
+    return exact.join(F.broadcast(estimate)).select("exact", (F.abs(F.col("v") - F.col("exact")) <= 0.05 * F.col("exact")).alias("within"))  # a row each
+
+
+@query("count_min_terms", f"WITH {TOKENS} SELECT (20 + 7 * 8 + 7 * 2000 * 8)::BIGINT AS bytes, count(*) AS tokens FROM tok")
+def count_min_terms(s, d):
+    """Bytes of a count-min sketch: seven rows of 2 / 0.001 counts, whatever the number of terms."""
+    return tokens(s, d).agg(F.length(F.count_min_sketch("term", F.lit(0.001), F.lit(0.99), F.lit(7))).cast("long").alias("bytes"), count("tokens"))
+
+
 query("collect_doc_words", f"WITH {BASKETS} SELECT doc, array_to_string(list_sort(list(DISTINCT word)), ',') AS words FROM tok GROUP BY doc")(
     lambda s, d: c.baskets(s, d).groupBy("doc").agg(F.array_join(F.transform(F.array_sort(F.collect_set("word")), lambda x: x.cast("string")), ",").alias("words"))
 )
@@ -329,9 +357,14 @@ query("topk_terms", f"WITH {TOKENS} SELECT term, count(*) AS freq FROM tok GROUP
 query("limit_offset_terms", f"WITH {TOKENS} SELECT term, count(*) AS freq FROM tok GROUP BY term ORDER BY freq DESC, term LIMIT 50 OFFSET 100")(
     lambda s, d: c.term_freqs(tokens(s, d)).orderBy(F.col("freq").desc(), "term").offset(100).limit(50)
 )
-query("sort_nulls_last", "SELECT doc_id, (row_number() OVER (ORDER BY quality ASC NULLS LAST, doc_id))::INT AS rn FROM documents LEFT JOIN labels USING (doc_id)")(
-    lambda s, d: documents(s, d).select("doc_id").join(c.table(s, d, "labels"), "doc_id", "left").select("doc_id", F.row_number().over(Window.orderBy(F.col("quality").asc_nulls_last(), "doc_id")).alias("rn"))
-)
+
+
+@query("sort_nulls_last", "SELECT doc_id, (row_number() OVER (ORDER BY quality ASC NULLS LAST, doc_id))::INT AS rn FROM documents LEFT JOIN labels USING (doc_id)")
+def sort_nulls_last(s, d):
+    both = documents(s, d).select("doc_id").join(c.table(s, d, "labels").select("doc_id", "quality"), "doc_id", "left")
+    return numbered(both, [F.col("quality").asc_nulls_last(), F.col("doc_id")]).select("doc_id", (F.col("row") + 1).cast("int").alias("rn"))
+
+
 query("union_corpora", "SELECT 'documents' AS corpus, doc_id AS id, length(text) AS n FROM documents UNION ALL SELECT 'pages', page_id, length(html) FROM pages UNION ALL SELECT 'benchmark', item_id, length(text) FROM benchmark")(
     lambda s, d: (
         lambda f: f("documents", "doc_id", "text").unionByName(f("pages", "page_id", "html")).unionByName(f("benchmark", "item_id", "text"))

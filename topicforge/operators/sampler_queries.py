@@ -115,12 +115,12 @@ def iteration_alias_draws(s, d):
     return iterated(doc_draw="alias", word_draw="alias")(s, d)
 
 
-@query("iteration_scan_draws")
+@query("iteration_scan_draws", iterated_sql(doc_draw="scan", word_draw="scan"))
 def iteration_scan_draws(s, d):
     return iterated(doc_draw="scan", word_draw="scan")(s, d)
 
 
-@query("iteration_raw_word_proposal")
+@query("iteration_raw_word_proposal", iterated_sql(smooth_word=False))
 def iteration_raw(s, d):
     """The word's proposal without smoothing: kept as a control, its law is not the target's."""
     return iterated(smooth_word=False)(s, d)
@@ -142,15 +142,21 @@ _LL = """(
      FROM (SELECT word, z, count(*) AS c FROM {st} GROUP BY ALL) GROUP BY z), size))"""
 
 
-@query("fit_loglik_curve", trace_sql(2))
-def fit_loglik_curve(s, d):
-    p = basic()
-    state, v = started(s, d, p)
-    rows = []
-    for it in (1, 2):
-        state = tp.iterate(state, p, v, it, KERNEL)
-        rows.append((it, round(log_joint(state, p, v), 3)))
-    return s.createDataFrame(rows, "iteration int, loglik double")
+def _curve(iterations: int):
+    def run(s, d):
+        p = basic()
+        state, v = started(s, d, p)
+        rows = []
+        for it in range(1, iterations + 1):
+            state = tp.iterate(state, p, v, it, KERNEL)
+            rows.append((it, round(log_joint(state, p, v), 3)))
+        return s.createDataFrame(rows, "iteration int, loglik double")
+
+    return run
+
+
+query("fit_loglik_curve", trace_sql(2))(_curve(2))
+query("loglik_curve", trace_sql(6))(_curve(6))
 
 
 for _side in ("doc", "word"):
@@ -319,8 +325,8 @@ def _baseline(name: str, mode: str = "exact", **options):
 for _name in sequential.SWEEPS:
     query(f"{_name}_exact")(_baseline(_name))
     query(f"{_name}_partitioned")(_baseline(_name, "partitioned"))
-for _step, _options in sequential.LADDER.items():
-    query(f"cycle_variant_{_step}")(_baseline("cycle_mh", **_options))
+for _step, _options in sequential.LADDER.items():  # word counts that are frozen for a sweep are the same in any number of slices
+    query(f"cycle_variant_{_step}")(_baseline("cycle_lanes", "partitioned", **_options))
 query("stale_alias_delayed")(_baseline("stale_alias", delay=True))
 
 

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from topicforge.operators import corpus_queries, model_queries, relational, sampler_queries
+from topicforge.operators import corpus_queries, model_queries, relational, sampler_queries, workloads
 from topicforge.streaming import event_queries
 
-MODULES = (corpus_queries, sampler_queries, model_queries, relational, event_queries)
+MODULES = (corpus_queries, sampler_queries, model_queries, workloads, relational, event_queries)
 
 
 def flagship(spark, sf_dir):

@@ -20,7 +20,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from topicforge.functions.draws import TWO52, md5_uniform, mix64_column, mix64_uniform
@@ -50,8 +50,12 @@ def topic_totals(state: DataFrame) -> DataFrame:
 
 
 def totals_vector(state: DataFrame, k: int) -> list[int]:
-    """The only shared quantity: k numbers on the driver."""
+    """The only shared quantity: k numbers on the driver; a version that counted them while it was written brings them along."""
     out = [0] * k
+    if (known := getattr(state, "_topic_totals", None)) is not None:
+        for topic, n in known:
+            out[topic] += n
+        return out
     for r in topic_totals(state).collect():  # k rows
         out[r["topic"]] = r["cnt"]
     return out
@@ -394,9 +398,13 @@ class Versions:
     """
 
     KEEP = 2
+    #: Up to so many topics are counted by an exact histogram as a version is written; more, by a job of their own.
+    BINS = 1024
 
-    def __init__(self, spark, path: str | None = None):
+    def __init__(self, spark, path: str | None = None, k: int | None = None):
+        """`k`: the number of topics, if their totals are to be counted on the way."""
         self.spark = spark
+        self.k = k
         self.path = path or f"{shared_folder(spark)}/state-{uuid.uuid4().hex}"
         self.number = 0
 
@@ -406,11 +414,18 @@ class Versions:
     def keep(self, state: DataFrame) -> DataFrame:
         self.number += 1
         where = self._version(self.number)
+        seen = None
+        if self.k is not None and self.k <= self.BINS:  # as many bins as topics: each topic keeps a bin of its own
+            seen = Observation()
+            state = state.observe(seen, F.histogram_numeric("z", F.lit(max(2, self.k))).alias("bins"))
         state.write.mode("overwrite").parquet(where)
         write_text(self.spark, f"{self.path}/pointer-{self.number % 2}", str(self.number))
         if self.number > self.KEEP:
             remove(self.spark, self._version(self.number - self.KEEP))
-        return self.spark.read.schema(STATE).parquet(where)
+        kept = self.spark.read.schema(STATE).parquet(where)
+        if seen is not None:
+            kept._topic_totals = [(int(b["x"]), int(b["y"])) for b in seen.get["bins"] or []]
+        return kept
 
     @classmethod
     def latest(cls, spark, path: str) -> tuple["Versions", DataFrame]:

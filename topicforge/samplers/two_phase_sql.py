@@ -51,12 +51,15 @@ class Chain:
         p = self.p
         member = "wpos" if side == "word" else "pos"
         lengths = self._add(f"SELECT {side} AS k, count(*)::DOUBLE AS n FROM {self.state} GROUP BY ALL")
-        smooth = p.k * p.beta if side == "word" else p.alpha_sum
+        smooth = (p.k * p.beta if p.smooth_word else 0.0) if side == "word" else p.alpha_sum
+        scan = (p.word_draw if side == "word" else p.doc_draw) == "scan"
         key = lambda kind, i: u(f"{kind}{side}", p.seed, it, "s.doc", "s.pos", i + 1)
         places = ", ".join(f"floor({key('pos', i)} * l.n)::BIGINT AS at{i + 1}" for i in range(p.m))
         # one member a step, each an equi join, so that no planner multiplies members with each other
         rows = self._add(f"SELECT s.doc, s.pos, s.word, s.wpos, s.z, l.n, {places} FROM {self.state} s JOIN {lengths} l ON l.k = s.{side}")
-        members = self._add(f"SELECT {side} AS k, {member}::BIGINT AS at, z AS mz FROM {self.state}")
+        # a scan of cumulative counts ends at the same label as a place among the members in order of label
+        place = f"row_number() OVER (PARTITION BY {side} ORDER BY z) - 1" if scan else f"{member}::BIGINT"
+        members = self._add(f"SELECT {side} AS k, {place} AS at, z AS mz FROM {self.state}")
         for i in range(p.m):
             if side == "word" or p.symmetric:
                 other = f"floor({key('uni', i)} * {float(p.k)}::DOUBLE)::INT"

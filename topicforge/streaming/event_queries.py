@@ -4,10 +4,16 @@ from __future__ import annotations
 
 import uuid
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from topicforge.plans.lineage import shared_folder
+from topicforge.functions.draws import mix64_uniform
+from topicforge.model import train
+from topicforge.params import EngineOptions, LdaParams
+from topicforge.plans.lineage import cut, remove, shared_folder
+from topicforge.samplers import two_phase as tp
 from topicforge.sources import corpus as c
 
 QUERIES: dict = {}
@@ -45,16 +51,29 @@ def _folder_of(spark, path: str) -> str:
 
 
 def drained(stream: DataFrame, mode: str) -> DataFrame:
-    """What a stream has put out once all files are read: a table in the shared folder."""
+    """What a stream has put out once all files are read: a table in the shared folder.
+
+    In complete mode every batch writes the whole result and replaces the one before it.
+    """
     spark = stream.sparkSession
     where = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
-    name = f"sink_{uuid.uuid4().hex[:12]}"
+    last: list[str] = []
     if mode == "append":
         writer = stream.writeStream.format("parquet").option("path", f"{where}/out").outputMode("append")
     else:
-        writer = stream.writeStream.format("memory").queryName(name).outputMode(mode)
+
+        def replace(batch: DataFrame, number: int) -> None:
+            path = f"{where}/out-{number}"
+            batch.write.mode("overwrite").parquet(path)
+            if last and last[-1] != path:
+                remove(spark, last[-1])
+            last.append(path)
+
+        writer = stream.writeStream.foreachBatch(replace).outputMode(mode)
     writer.option("checkpointLocation", f"{where}/at").trigger(availableNow=True).start().awaitTermination()
-    return spark.read.schema(stream.schema).parquet(f"{where}/out") if mode == "append" else spark.table(name)
+    if mode == "append":
+        return spark.read.schema(stream.schema).parquet(f"{where}/out")
+    return spark.read.schema(stream.schema).parquet(last[-1]) if last else spark.createDataFrame([], stream.schema)
 
 
 @query("tumbling_events", "SELECT time_bucket(INTERVAL 1 day, ts) AS day, event_type, count(*) AS n, round(sum(value), 6) AS total FROM events GROUP BY ALL")
@@ -116,14 +135,51 @@ def foreach_batch_totals(s, d):
     return s.read.parquet(f"{folder}/parts").groupBy("event_type").agg(F.sum("n").alias("n"))
 
 
+def event_term():
+    return F.concat_ws(":", "event_type", F.get_json_object("props", "$.k"))
+
+
+def topics_of_terms(s, model, terms: DataFrame) -> DataFrame:
+    """(term, phi): the probability of a term in each topic of a model of event words."""
+    k = model.params.k
+    base = [model.params.beta / (n + model.v * model.params.beta) for n in tp.totals_vector(model.state, k)]
+    probs = model.topic_words().groupBy("word").agg(F.map_from_entries(F.collect_list(F.struct("topic", "prob"))).alias("m"))
+    phi = F.array(*[F.coalesce(F.try_element_at("m", F.lit(t)), F.lit(b)) for t, b in enumerate(base)])
+    return terms.join(probs, "word").select("term", phi.alias("phi"))
+
+
+def folding(params: LdaParams):
+    """A stateful operator: each new event of a user draws its topic from (the user's counts so far + alpha) * phi."""
+    alpha = np.array(params.alpha_vector)
+
+    def fold(key, frames, state):
+        counts = np.array(state.get[0], float) if state.exists else np.zeros(params.k)
+        for pdf in frames:
+            pdf = pdf.sort_values("event_id")
+            ids = pdf["event_id"].to_numpy()
+            u = mix64_uniform("gibbs", params.seed, 1, np.full(len(ids), key[0]), ids, 0)
+            z = np.empty(len(ids), np.int32)
+            for n, phi in enumerate(pdf["phi"]):
+                upto = np.cumsum((counts + alpha) * np.asarray(phi))
+                z[n] = min(int(np.searchsorted(upto, u[n] * upto[-1], side="right")), params.k - 1)
+                counts[z[n]] += 1
+            yield pd.DataFrame({"user_id": np.full(len(ids), key[0]), "event_id": ids, "topic": z})
+        state.update((counts.astype(np.int64).tolist(),))
+
+    return fold
+
+
 @query("stream_fold_in")
 def stream_fold_in(s, d):
-    """Running topic totals of each user, events labelled with a fixed table of topics by word as they come."""
-    words = c.event_words(s, d).select("term").distinct()
-    topic_of = words.withColumn("topic", F.pmod(F.xxhash64("term"), F.lit(8)).cast("int"))
-    coming = event_stream(s, d).withColumn("term", F.concat_ws(":", "event_type", F.get_json_object("props", "$.k")))
-    out = coming.join(topic_of, "term").groupBy("user_id", "topic").agg(F.count(F.lit(1)).alias("n"))
-    return drained(out, "complete")
+    """Events folded as they come into a model of event words trained before: a topic each, by the user's running counts, which are the stream's state."""
+    params = LdaParams(k=8, iterations=3)
+    events = c.table(s, d, "events").select(F.col("user_id").alias("doc"), F.col("event_id").alias("pos"), event_term().alias("term"))
+    vocab = cut(c.build_vocab(events))
+    model = train(cut(c.index_positions(c.encode(events, vocab))), params, EngineOptions(strategy="kernel", trace_every=100))
+    phi = cut(topics_of_terms(s, model, vocab.select("term", "word")))
+    coming = event_stream(s, d).withColumn("term", event_term()).join(phi, "term").select("user_id", "event_id", "phi")
+    out = coming.groupBy("user_id").applyInPandasWithState(folding(params), "user_id long, event_id long, topic int", "counts array<long>", "append", "NoTimeout")
+    return drained(out, "append")
 
 
 @query("stream_late_rows")
