@@ -720,3 +720,73 @@ def test_stages_keep_columns(spark, sf, docs):
     for _, stage in corpus_pipeline.STAGES[:-1]:
         frame = stage(spark, frame, sf)
         assert frame.columns == docs.columns
+
+
+def test_stages_on_odd_and_empty_tables(spark, sf, odd, empty):
+    """Nulls in every column, empty and long texts, ties, repeated rows, clashing columns; and no rows at all."""
+    nulls = spark.createDataFrame([(None,) * 5] * 3, DOCS)
+    wide = odd.unionByName(nulls.withColumns({"key": F.lit(None).cast("string"), "fp": F.lit(None).cast("int"), "dest": F.lit(None).cast("int")}))
+    wide = wide.withColumns({c: F.lit(1) for c in ("_id", "row", "id", "lead", "_row", "hash", "size", "copies", "_copy", "threshold", "print", "component_id", "fingerprint")})
+    for frame in (wide, empty):
+        n = frame.count()
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            out = stage(spark, frame, sf)
+            assert out.columns == frame.columns, name
+            rows = out.select("doc_id", "text").collect()
+            assert len(rows) <= (3 if name == "mix" else 1) * n
+            if name == "language":
+                assert all(r["text"] and any(map(str.isalpha, r["text"])) for r in rows)
+            if name == "near_duplicates":
+                own = [r["doc_id"] for r in rows if r["doc_id"] is not None]
+                assert len(own) == len(set(own))
+            if name == "decontaminate":
+                assert len(rows) == n
+            if name == "mix":
+                assert all(r["text"] for r in rows)
+        last = corpus_pipeline.STAGES[-1][1](spark, frame, sf).collect()
+        assert len(last) == n and sum(r["n_tokens"] for r in last) >= n
+    rows = [(i, t, "en", None, 1) for i, t in enumerate(["a b c", "a b c", None, "", "d e f g"])]
+    kept = corpus_pipeline.near_duplicates(spark, spark.createDataFrame(rows, DOCS), sf)
+    assert sorted(r["doc_id"] for r in kept.collect()) == [0, 2, 4]
+
+
+def test_contamination_does_not_depend_on_order_or_partitions(spark, sf, rows):
+    items = [(r["item_id"], r["text"]) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+    rnd, made = random.Random(11), []
+    for n, (_, s) in enumerate(items):
+        w = s.split()
+        for at in sorted(rnd.sample(range(len(w)), max(1, int(0.15 * len(w)))), reverse=True):
+            w[at : at + 1] = (["zzz"], ["zzz", w[at]], [])[n % 3]
+        made.append((n, " ".join(w[n % 2 :])))
+    made += [(1000 + i, t) for i, t in rows[:60]]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    results = []
+    for seed, parts in ((0, 1), (1, 1), (2, 7)):
+        order = list(made)
+        random.Random(seed).shuffle(order)
+        df = spark.createDataFrame(order, "doc_id long, text string").repartition(parts)
+        results.append(sorted((r["doc_id"], r["item_id"], r["distance"]) for r in edit_decontam.find_contamination(df, bench).collect()))
+    assert results[0] == results[1] == results[2] and len({d for d, *_ in results[0] if d < 1000}) >= 0.9 * len(items)
+
+
+def test_quality_verdict_against_brute_force(spark, sf, rows):
+    """Ratios and verdicts of the registered query, from counts of hashed n-grams made one document at a time."""
+    good = {r["doc_id"] for r in spark.read.parquet(f"{sf}/labels.parquet").filter("quality = 1").collect()}
+    grams = {}
+    for i, t in rows:
+        chunk = next(ngram_quality.text_chunks(ngram_quality.pa.array([t or ""])))
+        words = [w.lower() for w in re.findall(rb"[^\x20\x09-\x0D]+", (t or "").encode())]
+        _, buckets = ngram_quality.hashed_ngrams(chunk)
+        assert len(buckets) == max(0, 2 * len(words) - 1)
+        own = {}  # one bucket for each gram, wherever it stands
+        for w, b in zip(words + list(zip(words, words[1:], strict=False)), buckets.tolist(), strict=True):
+            assert own.setdefault(w, b) == b
+        grams[i] = buckets
+    corpus, trusted = (np.bincount(np.concatenate([b for i, b in grams.items() if k or i in good]), minlength=ngram_quality.BUCKETS) for k in (1, 0))
+    p = (corpus + 0.5) / (corpus.sum() + 0.5 * ngram_quality.BUCKETS)
+    q = (trusted + 0.5 * ngram_quality.BUCKETS * p) / (trusted.sum() + 0.5 * ngram_quality.BUCKETS)
+    got = by_id(queries.op3_quality_ratio(spark, sf))
+    for i, b in grams.items():
+        ratio = float(np.mean((np.log(q) - np.log(p))[b])) if len(b) else 0.0
+        assert got[i]["ratio"] == pytest.approx(ratio)
+        assert got[i]["kept"] == (not got[i]["base_failed"] and got[i]["ratio"] >= ngram_quality.THRESHOLD)

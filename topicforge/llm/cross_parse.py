@@ -34,6 +34,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from topicforge.llm.bytesvec import tidy
+
 CHARS = 60_000
 ROWS = 120
 SEGMENT = 256
@@ -230,6 +232,7 @@ def identify_language(docs: DataFrame, parser: CrossParser | None) -> DataFrame:
         return rows.select("doc_id", "held_out", F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(1.0).alias("rate"))
     shared = docs.sparkSession.sparkContext.broadcast(parser)
 
+    @tidy
     def predict(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             lang, score, rate = shared.value.classify([t if isinstance(t, str) else None for t in pdf.pop("text")])
@@ -250,6 +253,7 @@ def keep_identified(docs: DataFrame, parser: CrossParser | None, worst_rate: flo
     shared = docs.sparkSession.sparkContext.broadcast(parser)
 
     @F.pandas_udf("boolean")
+    @tidy
     def known(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in batches:
             lang, _, rate, chars = shared.value.judged([t if isinstance(t, str) else None for t in texts])

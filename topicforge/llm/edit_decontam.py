@@ -39,7 +39,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from topicforge.llm.bytesvec import U64, RangeHash, TextChunk, mix, text_chunks
+from topicforge.llm.bytesvec import U64, RangeHash, TextChunk, mix, text_chunks, tidy
 
 SIMILARITY = 0.8
 PLACES = 4
@@ -252,6 +252,7 @@ def find_contamination(
         index = ItemIndex([(r["item_id"], r["text"]) for r in block.collect()], similarity, recall, edited)
         shared = spark.sparkContext.broadcast(index)
 
+        @tidy
         def scan(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             index = shared.value
             for batch in batches:
@@ -272,6 +273,7 @@ def find_contamination(
 
 def _leak_test(shared):
     @F.pandas_udf("boolean")
+    @tidy
     def leaks(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         for texts in batches:
             out = np.zeros(len(texts), bool)

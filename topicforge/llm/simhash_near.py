@@ -30,6 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from topicforge.llm.bytesvec import tidy
 from topicforge.plans.components import connected_components
 from topicforge.plans.lineage import cut
 
@@ -63,6 +64,7 @@ def fingerprint(text: str | None, size: int = SHINGLE) -> int:
 def fingerprints(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", size: int = SHINGLE) -> DataFrame:
     """doc_id, fp (the fingerprint as a signed long)."""
 
+    @tidy
     def hashed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             values = np.array([fingerprint(t if isinstance(t, str) else None, size) for t in pdf["text"]], np.uint64).view(np.int64)

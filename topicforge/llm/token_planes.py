@@ -30,8 +30,8 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topicforge.llm.bytesvec import RangeHash, TextChunk, text_chunks
-from topicforge.plans.lineage import cut, shared_folder
+from topicforge.llm.bytesvec import RangeHash, TextChunk, text_chunks, tidy
+from topicforge.plans.lineage import cut, remove, shared_folder
 
 MAGIC = b"TFP1"
 BLOCK = 1 << 14
@@ -239,6 +239,7 @@ def write_token_planes(
     rows = rows.repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
     rows = rows.withColumn("shard", F.spark_partition_id())
 
+    @tidy
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = tokenizer_at(tokenizer)
         segment = size = 0
@@ -273,6 +274,7 @@ def read_token_planes(spark: SparkSession, path: str) -> DataFrame:
     """doc_id, shard, segment, place in it, its ids: decoded from what was written."""
     stored = spark.read.schema(SEGMENTS).parquet(path)
 
+    @tidy
     def decode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             for r in pdf.itertuples():
@@ -305,6 +307,7 @@ def stored_documents(spark: SparkSession, path: str) -> DataFrame:
     starts = stored.select("shard", "segment", inside.alias("inside")).join(base, "shard")
     starts = starts.select("shard", "segment", (F.col("inside") + F.col("shard_start")).alias("segment_start"))
 
+    @tidy
     def checks(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             for r in pdf.itertuples():
@@ -325,9 +328,13 @@ def stored_documents(spark: SparkSession, path: str) -> DataFrame:
 
 
 def export_tokens(docs: DataFrame, tokenizer: str, end_id: int = END_ID, planes: str = "byte", out: str | None = None) -> DataFrame:
-    """Writes docs to `out` (by default a new folder in the shared one) and returns what the files hold."""
+    """Writes docs to `out` and returns what the files hold; without `out`, to a folder in the shared one that goes once it has been read back."""
     spark = docs.sparkSession
     path = out or f"{shared_folder(spark)}/token-planes-{uuid.uuid4().hex}"
     write_token_planes(docs, path, tokenizer, end_id, planes)
     result = stored_documents(spark, path)
-    return result if out else cut(result)
+    if out:
+        return result
+    result = cut(result)
+    remove(spark, path)
+    return result
