@@ -177,10 +177,6 @@ def averaged_counts(models_states: list[DataFrame], side: str) -> DataFrame:
     return out.groupBy(side, F.col("z").alias("topic")).agg((F.count(F.lit(1)) / len(models_states)).alias("cnt"))
 
 
-#: Cells of tokens x topics that a fold-in weighs together.
-FOLD_CELLS = 4_000_000
-
-
 def fold_in(tokens: DataFrame, model: TopicModel, sweeps: int = 1, seed_kind: str = "gibbs") -> DataFrame:
     """(doc, pos, word, z): labels of new documents with the topics held fixed: each sweep draws all tokens from (document count + alpha) phi.
 
@@ -191,10 +187,8 @@ def fold_in(tokens: DataFrame, model: TopicModel, sweeps: int = 1, seed_kind: st
     p, k = model.params, model.params.k
     ck = np.array(tp.totals_vector(model.state, k), float)
     alpha, beta, bar = np.array(p.alpha_vector), p.beta, model.v * p.beta
-    held = F.collect_list(F.struct("topic", "cnt")).alias("held")
-    words = tp.word_topic_counts(model.state).groupBy("word").agg(held).select("word", F.col("held.topic").alias("topics"), F.col("held.cnt").alias("counts"))
-    known = tokens.select("doc", "pos", "word").join(words, "word").select("doc", "pos", "word", "topics", "counts")
-    rows = max(1, FOLD_CELLS // k)
+    known = tokens.select("doc", "pos", "word").join(tp.topic_lists(model.state), "word").select("doc", "pos", "word", "topics", "counts")
+    rows = max(1, tp.WEIGHED_CELLS // k)
 
     def fold(part: pa.Table) -> pa.Table:
         doc, pos = part["doc"].to_numpy(), part["pos"].to_numpy()
@@ -211,9 +205,7 @@ def fold_in(tokens: DataFrame, model: TopicModel, sweeps: int = 1, seed_kind: st
                 if z is not None:
                     mine = np.isin(group, docs)
                     np.add.at(cd, (np.searchsorted(docs, group[mine]), z[mine]), 1)
-                cw = np.zeros((len(at), k))
-                t, c = topics.slice(a, len(at)), counts.slice(a, len(at))
-                cw[np.repeat(np.arange(len(at)), t.value_lengths().to_numpy()), t.flatten().to_numpy()] = c.flatten().to_numpy()
+                cw = tp.dense_rows(topics.slice(a, len(at)), counts.slice(a, len(at)), k)
                 upto = np.cumsum((cd[np.searchsorted(docs, at)] + alpha) * ((cw + beta) / (ck + bar)), 1)
                 new[own] = (upto[:, :-1] <= (u[own] * upto[:, -1])[:, None]).sum(1)
             z = new

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -449,20 +450,51 @@ query("embedding_norms", "SELECT vec_id, round(sqrt(list_sum(list_transform(embe
 )
 def embedding_knn(s, d):
     """Exact neighbours of a stated set of queries (every hundredth vector) against all rows, the queries going out in blocks."""
-    e = c.table(s, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
-    e = e.withColumn("norm", F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x)))
-    q = e.filter("vec_id % 100 = 0").select(F.col("vec_id").alias("q"), F.col("v").alias("qv"), F.col("norm").alias("qn"))
-    blocks = max(1, -(-q.count() // 10_000))
+    vectors = c.table(s, d, "embeddings").select("vec_id", "embedding").filter("embedding is not null")
+    asked = vectors.filter("vec_id % 100 = 0")
+    blocks = max(1, -(-asked.count() // KNN_BLOCK))
     out = None
     for b in range(blocks):
-        own = F.broadcast(q.filter(F.pmod(F.xxhash64("q"), F.lit(blocks)) == b))  # about 10,000 vectors
-        dot = F.aggregate(F.zip_with("v", "qv", lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
-        pairs = e.join(own, F.col("vec_id") != F.col("q")).select("q", F.col("vec_id").alias("near"), F.round(dot / (F.col("norm") * F.col("qn")), 6).alias("sim"))
-        out = pairs if out is None else out.unionByName(pairs)
+        own = asked.filter(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).collect()  # about KNN_BLOCK vectors
+        best = vectors.mapInArrow(_nearest(np.array([r["vec_id"] for r in own], np.int64), np.array([r["embedding"] for r in own], float), 5), "q long, near long, sim double")
+        out = best if out is None else out.unionByName(best)
     rank = F.row_number().over(part("q").orderBy(F.col("sim").desc(), "near"))
     return out.withColumn("rank", rank).filter("rank <= 5").select(F.col("q").alias("vec_id"), "near", "sim", "rank")
 
 
+KNN_BLOCK = 10_000
+
+
+def _nearest(ids: np.ndarray, queries: np.ndarray, n: int):
+    """A scan that keeps each query's n best of a batch by one matrix product; ties by the lower id."""
+    import pyarrow as pa
+
+    unit = queries / np.maximum(np.linalg.norm(queries, axis=1, keepdims=True), 1e-300) if len(queries) else queries
+
+    def scan(batches):
+        for batch in batches:
+            near = batch.column(0).to_numpy()
+            rows = np.asarray(batch.column(1).flatten(), float).reshape(len(near), -1)
+            found: list[tuple[np.ndarray, ...]] = []
+            for a in range(0, len(near) if len(ids) else 0, 1000):
+                block = rows[a : a + 1000]
+                sim = np.round(block @ unit.T / np.maximum(np.linalg.norm(block, axis=1), 1e-300)[:, None], 6)
+                sim[near[a : a + 1000][:, None] == ids[None, :]] = -np.inf
+                least = np.partition(sim, -min(n, len(sim)), axis=0)[-min(n, len(sim))]
+                r, q = np.nonzero((sim >= least) & (sim > -np.inf))
+                found.append((ids[q], near[a + r], sim[r, q]))
+            if found:
+                q, e, sim = (np.concatenate(x) for x in zip(*found, strict=True))
+                order = np.lexsort((e, -sim, q))
+                q, e, sim = q[order], e[order], sim[order]
+                first = np.flatnonzero(np.append(True, q[1:] != q[:-1])) if len(q) else np.empty(0, np.int64)
+                place = np.arange(len(q)) - np.repeat(first, np.diff(np.append(first, len(q))))
+                keep = place < n
+                yield pa.RecordBatch.from_arrays([pa.array(x[keep]) for x in (q, e, sim)], ["q", "near", "sim"])
+
+    return scan
+
+
 query("dedup_exact", "SELECT doc_id FROM (SELECT doc_id, row_number() OVER (PARTITION BY md5(text) ORDER BY doc_id) AS rn FROM documents) WHERE rn = 1")(
     lambda s, d: documents(s, d).groupBy(F.md5("text").alias("h")).agg(F.min("doc_id").alias("doc_id")).select("doc_id")
 )

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from topicforge.functions.draws import md5_uniform
 from topicforge.params import LdaParams
+from topicforge.samplers import two_phase as tp
 from topicforge.samplers.two_phase import _count_arrays, totals_vector
 
 
@@ -39,27 +42,46 @@ def conditional(state: DataFrame, params: LdaParams, v: int) -> DataFrame:
 def frozen_em_sweep(state: DataFrame, params: LdaParams, v: int, it: int = 1) -> DataFrame:
     """Every token drawn afresh from the target with frozen counts: the first topic whose cumulative weight passes u times the total.
 
-    Tokens of one (doc, word) share their weights: they are gathered first, so counts
-    meet cells and not tokens, and a cell's weights are made once.
+    Tokens of one (doc, word) share their weights: they are gathered first and bring
+    their word's topics, as many as there are; a document's cells are weighed
+    together, its own counts being in its labels.
     """
     k = params.k
-    ck = totals_vector(state, k)
-    cells = state.groupBy("doc", "word").agg(F.collect_list(F.struct("pos", "wpos")).alias("tokens"))
-    cd = _count_arrays(state, "doc", k).select("doc", F.col("counts").alias("cd"))
-    cw = _count_arrays(state, "word", k).select("word", F.col("counts").alias("cw"))
-    weights = F.transform(F.sequence(F.lit(0), F.lit(k - 1)), lambda t: _target(params, v, ck, t))
-    rows = cells.join(cd, "doc").join(cw, "word").select("doc", "word", "tokens", weights.alias("weights"))
-    rows = rows.withColumn("total", F.aggregate("weights", F.lit(0.0), lambda a, w: a + w))
-
-    def draw(token: Column) -> Column:
-        bar = md5_uniform("gibbs", params.seed, it, F.col("doc"), token["pos"], 0) * F.col("total")
-        start = F.struct(F.lit(0.0).alias("upto"), F.lit(0).alias("at"))
-        step = lambda a, w: F.struct((a["upto"] + w).alias("upto"), (a["at"] + F.when(a["upto"] + w <= bar, 1).otherwise(0)).alias("at"))
-        return F.least(F.aggregate("weights", start, step)["at"], F.lit(k - 1))
-
-    drawn = F.transform("tokens", lambda x: F.struct(x["pos"].alias("pos"), x["wpos"].alias("wpos"), draw(x).alias("z")))
-    out = rows.select("doc", "word", F.explode(drawn).alias("t"))
-    return out.select("doc", "t.pos", "word", "t.wpos", "t.z", F.array().cast("array<int>").alias("prop"))
+    alpha, under = np.array(params.alpha_vector), np.array(totals_vector(state, k), float) + v * params.beta
+    cells = state.groupBy("doc", "word").agg(F.collect_list(F.struct("pos", "wpos", "z")).alias("tokens"))
+    rows = cells.join(tp.topic_lists(state), "word").repartition("doc").sortWithinPartitions("doc")
+    step = max(1, tp.WEIGHED_CELLS // k)
+
+    def draw(part: pa.Table) -> pa.Table:
+        group = np.unique(part["doc"].to_numpy(), return_inverse=True)[1]
+        tokens, topics, counts = (part[c].combine_chunks() for c in ("tokens", "topics", "counts"))
+        cell = np.repeat(np.arange(len(part)), tokens.value_lengths().to_numpy())
+        flat = tokens.flatten()
+        pos, wpos, z = (flat.field(c).to_numpy() for c in ("pos", "wpos", "z"))
+        doc, word = part["doc"].to_numpy()[cell], part["word"].to_numpy()[cell]
+        u = tp.uniform(params, "gibbs", it, doc, pos, 0)
+        new = np.empty(len(z), np.int32)
+        for a in range(0, len(part), step):
+            b = min(a + step, len(part))
+            docs, at = np.unique(group[a:b], return_inverse=True)
+            mine = np.isin(group[cell], docs)
+            cd = np.zeros((len(docs), k))
+            np.add.at(cd, (np.searchsorted(docs, group[cell[mine]]), z[mine]), 1)
+            cw = tp.dense_rows(topics.slice(a, b - a), counts.slice(a, b - a), k)
+            upto = np.cumsum((cd[at] + alpha) * (cw + params.beta) / under, 1)
+            lo, hi = np.searchsorted(cell, [a, b])
+            for c in range(lo, hi, step):
+                d = min(c + step, hi)
+                of = cell[c:d] - a
+                new[c:d] = (upto[of, :-1] <= (u[c:d] * upto[of, -1])[:, None]).sum(1)
+        return pa.table({"doc": doc, "pos": pos.astype(np.int32), "word": word.astype(np.int32), "wpos": wpos, "z": new})
+
+    def run(batches):
+        for part in tp.whole_groups(batches, "doc", step):
+            yield from draw(part).to_batches()
+
+    out = rows.select("doc", "word", "tokens", "topics", "counts").mapInArrow(run, "doc long, pos int, word int, wpos long, z int")
+    return out.withColumn("prop", F.array().cast("array<int>"))
 
 
 def frozen_em(state: DataFrame, params: LdaParams, v: int, sweeps: int, keep) -> DataFrame:

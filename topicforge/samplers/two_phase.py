@@ -32,6 +32,8 @@ STATE = "doc long, pos int, word int, wpos long, z int, prop array<int>"
 #: Rows gathered before whole rows or columns of the matrix are handled together.
 SLAB_ROWS = 200_000
 DENSE_CELLS = 8_000_000
+#: Cells of tokens x topics that samplers over all topics weigh together.
+WEIGHED_CELLS = 4_000_000
 
 
 # ---- counts as views ---------------------------------------------------------------
@@ -61,6 +63,20 @@ def totals_vector(state: DataFrame, k: int) -> list[int]:
     return out
 
 
+def topic_lists(state: DataFrame, key: str = "word") -> DataFrame:
+    """(key, topics, counts): the counts of a word or document as two lists of as many entries as it has topics."""
+    counts = state.groupBy(key, F.col("z").alias("topic")).agg(F.count(F.lit(1)).alias("cnt"))
+    held = counts.groupBy(key).agg(F.collect_list(F.struct("topic", F.col("cnt").cast("int").alias("cnt"))).alias("held"))
+    return held.select(key, F.col("held.topic").alias("topics"), F.col("held.cnt").alias("counts"))
+
+
+def dense_rows(topics: pa.ListArray, counts: pa.ListArray, k: int) -> np.ndarray:
+    """Such lists as rows of k counts."""
+    out = np.zeros((len(topics), k))
+    out[np.repeat(np.arange(len(topics)), topics.value_lengths().to_numpy()), topics.flatten().to_numpy()] = counts.flatten().to_numpy()
+    return out
+
+
 # ---- draws in both forms -------------------------------------------------------------
 
 
