@@ -318,25 +318,31 @@ def _exact(state: DataFrame, kernel, by: str, params: LdaParams, v: int, sweeps:
 
 
 def _sliced(state: DataFrame, counts: DataFrame, kernel, by: str, params: LdaParams, v: int, slices: int, sweep: int, options: dict) -> DataFrame:
-    """Every slice with the counts of its own words (all slices together): a co-grouped visit, no broadcast."""
-    key = F.pmod(F.xxhash64(by), F.lit(slices)).cast("int")
-    cut_state = state.withColumn("slice", key)
-    words = cut_state.select("slice", "word").distinct()
-    need = words.join(counts, "word").select(F.col("slice").alias("part"), F.col("word").alias("base_word"), F.col("z").alias("base_z"), F.col("n").alias("base_n"))
-
-    def run(tokens: pa.Table, base: pa.Table) -> pa.Table:
-        col = {x: tokens[x].to_numpy() for x in ("doc", "pos", "word", "wpos", "z")}
-        names, at = np.unique(col["word"], return_inverse=True)
+    """Every slice with the counts of its own words (all slices together), one slice a task, no broadcast."""
+    tokens = state.withColumn("slice", F.pmod(F.xxhash64(by), F.lit(slices)).cast("int"))
+    zero = F.lit(0).cast("long")
+    need = tokens.select("slice", "word").distinct().join(counts, "word")
+    base = need.select("slice", F.lit(False).alias("own"), zero.alias("doc"), F.lit(0).alias("pos"), "word", zero.alias("wpos"), "z", "n")
+    rows = tokens.select("slice", F.lit(True).alias("own"), "doc", "pos", "word", "wpos", "z", zero.alias("n")).unionByName(base)
+
+    def run(batches):
+        held = [b for b in batches if len(b)]
+        if not held:
+            return
+        whole = pa.Table.from_batches(held)
+        own = whole["own"].to_numpy()
+        col = {x: whole[x].to_numpy()[own] for x in ("doc", "pos", "word", "wpos", "z")}
+        names = np.unique(col["word"])
         cw = np.zeros((len(names), params.k))
-        cw[np.searchsorted(names, base["base_word"].to_numpy()), base["base_z"].to_numpy()] = base["base_n"].to_numpy()
+        cw[np.searchsorted(names, whole["word"].to_numpy()[~own]), whole["z"].to_numpy()[~own]] = whole["n"].to_numpy()[~own]
         c = Corpus(col["doc"], col["pos"], col["word"], col["z"].astype(np.int64), params, v, cw, totals)
-        kernel(c, np.random.default_rng([params.seed, 8, sweep, int(tokens["slice"][0].as_py())]), visit_order(c, by), **options)
-        return _table(c, col["word"], col["wpos"])
+        kernel(c, np.random.default_rng([params.seed, 8, sweep, int(whole["slice"][0].as_py())]), visit_order(c, by), **options)
+        yield from _table(c, col["word"], col["wpos"]).to_batches()
 
     totals = np.zeros(params.k)
     for r in counts.groupBy("z").agg(F.sum("n").alias("n")).collect():
         totals[r["z"]] = r["n"]
-    return cut_state.groupBy("slice").cogroup(need.groupBy("part")).applyInArrow(run, OUT)
+    return rows.repartitionById(slices, "slice").mapInArrow(run, OUT)
 
 
 def counters(doc, pos, word, z, name: str, params: LdaParams, v: int, **options) -> dict[str, float]:
