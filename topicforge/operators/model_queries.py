@@ -303,16 +303,16 @@ query(
 @query(
     "pipeline_makespan",
     f"""WITH {_GRID}, loads AS (SELECT row_slice, sum(tokens)::DOUBLE AS n FROM grid GROUP BY row_slice), b AS (SELECT unnest([1, 2, 4, 8])::INT AS blocks)
-    SELECT blocks, round(max(n / 1e6::DOUBLE + n / (blocks * 2e6::DOUBLE)), 6) AS seconds FROM loads, b GROUP BY blocks""",
+    SELECT blocks, round(max(n / 1e6::DOUBLE + n / (blocks * 2e6::DOUBLE)) * 1e12)::BIGINT AS picoseconds FROM loads, b GROUP BY blocks""",
 )
 def pipeline_makespan(s, d):
-    """Seconds of a visit against the number of blocks, by the overlap model, for the grid's row slices.
+    """Time of a visit against the number of blocks, by the overlap model, for the grid's row slices.
 
     Blocks of one size that are sent faster than computed wait for the last one only: n / rate + n / (blocks * bandwidth).
     """
     loads = [r["tokens"] for r in pt.grid_counts(sliced(s, d)).groupBy("row_slice").agg(F.sum("tokens").alias("tokens")).collect()]
-    rows = [(b, round(pt.pipeline_makespan([[n / b] * b for n in loads], 1e6, 2e6), 6)) for b in (1, 2, 4, 8)]
-    return s.createDataFrame(rows, "blocks int, seconds double")
+    rows = [(b, round(pt.pipeline_makespan([[n / b] * b for n in loads], 1e6, 2e6) * 1e12)) for b in (1, 2, 4, 8)]
+    return s.createDataFrame(rows, "blocks int, picoseconds long")
 
 
 # ---- counters and recovery -----------------------------------------------------------------------
