@@ -121,7 +121,11 @@ def drop_stopwords(tokens: DataFrame, top_n: int) -> DataFrame:
 
 def encode(tokens: DataFrame, vocab: DataFrame) -> DataFrame:
     """(doc, pos, word); terms outside the vocabulary go."""
-    return tokens.join(vocab.select("term", "word"), "term").select("doc", "pos", "word")
+    return tokens.join(vocab, "term").select("doc", "pos", "word")
+
+
+#: A vocabulary of at most so many terms is broadcast; a larger one meets the tokens by term.
+BROADCAST_TERMS = 500_000
 
 
 def prepared(tokens: DataFrame, stop: int = 100, min_count: int = 5) -> DataFrame:
@@ -133,6 +137,8 @@ def prepared(tokens: DataFrame, stop: int = 100, min_count: int = 5) -> DataFram
     freqs = cut(term_freqs(tokens))
     top = freqs.orderBy(F.col("freq").desc(), "term").limit(stop).select("term")
     vocab = cut(vocab_of(freqs.join(F.broadcast(top), "term", "left_anti"), min_count))  # stop rows
+    if vocab.count() <= BROADCAST_TERMS:  # then no term of a text is ever exchanged
+        return cut(index_positions(encode(tokens, F.broadcast(vocab))))
     return cut(index_positions(encode(tokens.join(F.broadcast(top), "term", "left_anti"), vocab)))
 
 
