@@ -12,7 +12,7 @@ from topicforge.functions.draws import md5_uniform
 from topicforge.plans.lineage import cut
 from topicforge.plans.ordering import numbered
 
-#: Words of one frequency that are placed one by one; more of one frequency take the same places, in runs.
+#: Words of one frequency whose places are listed; more of one frequency take the same places, told by cycles.
 ONE_BY_ONE = 10_000
 
 
@@ -30,12 +30,35 @@ def _level(loads: np.ndarray, weight: int, count: int) -> np.ndarray:
     return got
 
 
+def _cycles(loads: np.ndarray, weight: int, count: int) -> list[tuple[int, list[int]]]:
+    """(start, order): from item `start` on the slices of `order` take the items in turns, if every item goes to the least load, ties to the lower number.
+
+    A slice joins in when the loads of those before it have reached its own; between
+    two such moments the next loads of all that take part lie within one weight, so
+    their order stays.  There are as many entries as slices at most.
+    """
+    number = np.arange(len(loads))
+    ranked = np.lexsort((number, loads))
+    out: list[tuple[int, list[int]]] = []
+    for n, s in enumerate(ranked, 1):
+        active = ranked[:n]
+        gap = loads[s] - loads[active]
+        took = np.where(active < s, gap // weight + 1, -(-gap // weight))
+        start = int(took.sum())
+        if start >= count:
+            break
+        if out and out[-1][0] == start:
+            out.pop()
+        out.append((start, active[np.lexsort((active, loads[active] + took * weight))].tolist()))
+    return out
+
+
 def slice_greedy(freqs: DataFrame, p: int, key: str = "word", one_by_one: int = ONE_BY_ONE) -> DataFrame:
     """(key, freq, slice): in falling order of frequency each goes to the slice with the least load, ties to the lower number.
 
     Words of one frequency weigh alike, so the driver only sees how many there are
-    of each frequency (at most the root of twice the tokens) and decides how many
-    of them each slice takes; words find their places by their number in the order.
+    of each frequency (at most the root of twice the tokens) and decides in which
+    turns the slices take them; words find their places by their number in the order.
     """
     if p < 1:
         raise ValueError("p must be at least 1")
@@ -56,14 +79,15 @@ def slice_greedy(freqs: DataFrame, p: int, key: str = "word", one_by_one: int =
             np.add.at(loads, places, weight)
         else:
             got = _level(loads, weight, n)
-            plan.append((weight, above, None, np.cumsum(got).tolist()))
+            plan.append((weight, above, None, _cycles(loads, weight, n)))
             loads += got * weight
         above += n
-    table = spark.createDataFrame(plan, "_freq long, _above long, _places array<int>, _upto array<long>")
+    table = spark.createDataFrame(plan, "_freq long, _above long, _places array<int>, _cycles array<struct<start: long, slices: array<int>>>")
     rows = numbered(freqs, [F.col("freq").desc(), F.col(key)]).join(table, F.col("freq") == F.col("_freq"))
     at = F.col("row") - F.col("_above")
-    run = F.size(F.filter("_upto", lambda u: u <= at))
-    return rows.select(key, "freq", F.coalesce(F.get("_places", at.cast("int")), run).cast("int").alias("slice"))
+    last = F.element_at(F.filter("_cycles", lambda c: c["start"] <= at), -1)
+    turn = F.get(last["slices"], F.pmod(at - last["start"], F.size(last["slices"])).cast("int"))
+    return rows.select(key, "freq", F.coalesce(F.get("_places", at.cast("int")), turn).cast("int").alias("slice"))
 
 
 def shuffle_order(key: str, seed: int):
