@@ -122,3 +122,20 @@ def test_vocabulary_has_no_cap_of_its_own(spark):
     whole = c.build_vocab(tokens).collect()
     assert sorted((r["word"], r["term"], r["freq"]) for r in whole) == sorted((r["word"], r["term"], r["freq"]) for r in c.build_vocab(tokens, 1, 10_000).collect())
     assert [r["word"] for r in sorted(whole, key=lambda r: (-r["freq"], r["term"]))] == list(range(len(whole)))
+
+
+def test_cache_replay_in_pieces():
+    """Addresses come in pieces of bounded size, and the misses are those of a plain replay of all of them."""
+    from topicforge import cache_sim as cs
+
+    rng = np.random.default_rng(6)
+    n, k = 20_000, 64
+    doc, word, z, prop = (rng.integers(0, top, n) for top in (300, 500, k, k))
+    for method in ("cycle_mh", "tree_gibbs", "two_phase"):
+        pieces = list(cs.address_chunks(method, doc, word, z, prop, k))
+        assert len(pieces) > 1 and max(map(len, pieces)) <= cs.CHUNK * k
+        held, missed = [], 0
+        for a in (np.concatenate(pieces) // 64).tolist():
+            missed += a not in held
+            held = [*[x for x in held if x != a], a][-32:]
+        assert cs.replay_cache(iter(pieces), 32 * 64) == (missed, sum(map(len, pieces)))

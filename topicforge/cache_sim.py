@@ -3,40 +3,73 @@
 from __future__ import annotations
 
 from collections import OrderedDict
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 
+#: Tokens whose addresses are made at once; a token may have as many as there are topics.
+CHUNK = 8192
 
-def simulate_cache(addresses: np.ndarray, size: int, line: int = 64) -> float:
-    """Share of accesses that miss an LRU cache of `size` bytes with lines of `line` bytes."""
+
+def replay_cache(chunks: Iterable[np.ndarray], size: int, line: int = 64) -> tuple[int, int]:
+    """(misses, accesses) of addresses that come in pieces, on an LRU cache of `size` bytes with lines of `line` bytes.
+
+    An access to the line of the access before it hits and changes no order, so only the others are replayed.
+    """
     room = max(1, size // line)
     held: OrderedDict[int, None] = OrderedDict()
-    missed = 0
-    for a in (np.asarray(addresses) // line).tolist():
-        if a in held:
-            held.move_to_end(a)
-        else:
-            missed += 1
-            held[a] = None
-            if len(held) > room:
-                held.popitem(last=False)
-    return missed / max(1, len(addresses))
+    missed = accesses = 0
+    last = None
+    for chunk in chunks:
+        if not len(chunk):
+            continue
+        lines = np.asarray(chunk) // line
+        accesses += len(lines)
+        other = np.append(last is None or lines[0] != last, lines[1:] != lines[:-1])
+        last = lines[-1]
+        for a in lines[other].tolist():
+            if a in held:
+                held.move_to_end(a)
+            else:
+                missed += 1
+                held[a] = None
+                if len(held) > room:
+                    held.popitem(last=False)
+    return missed, accesses
 
 
-def address_trace(method: str, doc: np.ndarray, word: np.ndarray, z: np.ndarray, prop: np.ndarray, k: int) -> np.ndarray:
-    """Byte addresses (4 a cell) of the count cells that one sweep reads at random; matrices lie apart from each other."""
+def simulate_cache(addresses: np.ndarray, size: int, line: int = 64) -> float:
+    """Share of accesses that miss an LRU cache of `size` bytes with lines of `line` bytes."""
+    missed, accesses = replay_cache([np.asarray(addresses)], size, line)
+    return missed / max(1, accesses)
+
+
+def address_chunks(method: str, doc: np.ndarray, word: np.ndarray, z: np.ndarray, prop: np.ndarray, k: int) -> Iterator[np.ndarray]:
+    """Byte addresses (4 a cell) of the count cells that one sweep reads at random, in order and in pieces; matrices lie apart from each other."""
+    if method not in ("two_phase", "cycle_mh", "tree_gibbs"):
+        raise ValueError(method)
     d = np.unique(doc, return_inverse=True)[1].astype(np.int64)
     w = np.unique(word, return_inverse=True)[1].astype(np.int64)
-    cell_d, cell_w = 4 * d * k, (1 << 40) + 4 * w * k
+    pieces = lambda order: (order[a : a + CHUNK] for a in range(0, len(order), CHUNK))
+    by_word, by_doc = (lambda: np.lexsort((doc, word))), (lambda: np.lexsort((word, doc)))
     if method == "two_phase":  # two visits, each over one live row of k cells
-        by_word, by_doc = np.lexsort((doc, word)), np.lexsort((word, doc))
-        at = lambda order: np.stack([4 * z[order], 4 * prop[order]], 1).reshape(-1)
-        return np.concatenate([at(by_word), (1 << 40) + at(by_doc)])
-    if method == "cycle_mh":  # document order; its own row and a random row of the word matrix
-        order = np.lexsort((word, doc))
-        return np.stack([cell_d[order] + 4 * z[order], cell_w[order] + 4 * prop[order], cell_w[order] + 4 * z[order]], 1).reshape(-1)
-    if method == "tree_gibbs":  # word order; all topics of the token's document
-        order = np.lexsort((doc, word))
-        topics = [np.unique(z[d == i]) for i in range(d.max() + 1)] if len(d) else []
-        return np.concatenate([cell_d[i] + 4 * topics[d[i]] for i in order]) if len(d) else np.empty(0, np.int64)
-    raise ValueError(method)
+        for base, order in ((0, by_word), (1 << 40, by_doc)):
+            for at in pieces(order()):
+                yield base + np.stack([4 * z[at], 4 * prop[at]], 1).reshape(-1)
+    elif method == "cycle_mh":  # document order; its own row and a random row of the word matrix
+        for at in pieces(by_doc()):
+            cell_d, cell_w = 4 * d[at] * k, (1 << 40) + 4 * w[at] * k
+            yield np.stack([cell_d + 4 * z[at], cell_w + 4 * prop[at], cell_w + 4 * z[at]], 1).reshape(-1)
+    else:  # word order; all topics of the token's document
+        cells = np.unique(d * k + z)
+        size = np.bincount(cells // k, minlength=int(d.max()) + 1 if len(d) else 0)
+        start = np.cumsum(size) - size
+        for at in pieces(by_word()):
+            n = size[d[at]]
+            inside = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+            yield 4 * cells[np.repeat(start[d[at]], n) + inside]
+
+
+def address_trace(method: str, doc: np.ndarray, word: np.ndarray, z: np.ndarray, prop: np.ndarray, k: int) -> np.ndarray:
+    """All of `address_chunks` at once."""
+    return np.concatenate([np.empty(0, np.int64), *address_chunks(method, doc, word, z, prop, k)])
