@@ -146,6 +146,14 @@ def exchange_bytes(grid: DataFrame, m: int, key_bytes: int = 16) -> DataFrame:
     return grid.agg(F.sum("tokens").alias("tokens"), moved.alias("moved"), (moved * (4 * (m + 1) + key_bytes)).alias("bytes"))
 
 
+def moved_tokens(state: DataFrame, ps: list[int]) -> DataFrame:
+    """(p, tokens, moved): what `exchange_bytes` says of the grid of p slices, for all p in one pass with one draw a document and word."""
+    u = state.select(md5_uniform("row", 42, F.col("doc")).alias("r"), md5_uniform("col", 42, F.col("word")).alias("c"))
+    sliced = lambda x, p: F.floor(F.col(x) * F.lit(float(p)))
+    one = u.agg(F.count(F.lit(1)).alias("tokens"), *[F.sum((sliced("r", p) != sliced("c", p)).cast("long")).alias(f"m{p}") for p in ps])
+    return one.select(F.explode(F.array(*[F.struct(F.lit(p).alias("p"), "tokens", F.col(f"m{p}").alias("moved")) for p in ps])).alias("x")).select("x.*")
+
+
 def block_counts(state: DataFrame, b: int) -> DataFrame:
     """(row_slice, col_slice, row_block, col_block, tokens): each cell of the grid in b x b blocks."""
     fine = lambda key, kind: F.floor(md5_uniform(kind, 43, F.col(key)) * F.lit(float(b))).cast("int")
