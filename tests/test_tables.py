@@ -139,3 +139,21 @@ def test_cache_replay_in_pieces():
             missed += a not in held
             held = [*[x for x in held if x != a], a][-32:]
         assert cs.replay_cache(iter(pieces), 32 * 64) == (missed, sum(map(len, pieces)))
+
+
+def test_cache_replay_of_joined_pieces():
+    """Pieces replayed from empty caches and joined miss what one replay of the whole trace misses."""
+    from topicforge import cache_sim as cs
+
+    rng = np.random.default_rng(3)
+    for room in (1, 4, 32):
+        for span in (3, 40, 400):
+            lines = np.repeat(rng.integers(0, span, 3000) ** 2 // span, rng.integers(1, 3, 3000))
+            ends = np.append(np.sort(rng.integers(0, len(lines), 40)), len(lines))
+            parts = np.split(lines, ends)
+            assert cs.joined([cs.replay_lines(x, room) for x in parts], room) == cs.replay_cache([lines * 64], room * 64)
+            sizes = rng.integers(1, 7, span)
+            first = np.cumsum(sizes) - sizes
+            whole = np.concatenate([first[g] + np.arange(sizes[g]) for g in lines])
+            made = [cs.replay_groups(x, sizes[x], room, int(sizes[x].sum())) for x in parts]
+            assert cs.joined(made, room) == cs.replay_cache([whole * 64], room * 64)
